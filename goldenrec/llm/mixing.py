@@ -105,7 +105,7 @@ def _with_cuts(rows: DataFrame, cuts: DataFrame, left: str, right: str, inner: b
         return rows.join(F.broadcast(cuts), rows[left].eqNullSafe(cuts[right]), how).drop(right)
     salt, other = fresh([*rows.columns, *cuts.columns], "salt", "salt2")
     salted = rows.withColumn(salt, F.pmod(F.xxhash64(*rows.columns), F.lit(SALTS)))
-    spread = cuts.withColumn(other, F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).cast("long"))
+    spread = cuts.withColumn(other, F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
     return salted.join(spread, salted[left].eqNullSafe(spread[right]) & (salted[salt] == spread[other]), how).drop(right, salt, other)
 
 
