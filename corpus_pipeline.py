@@ -1,25 +1,60 @@
-"""A training-data pipeline over ``documents``: each stage reads what its predecessor kept."""
+"""A training-data pipeline over ``documents``: each stage reads what its predecessor kept.
+
+Toxic documents go, then those of low quality, then all but one of each group of near duplicates; what is left is mixed
+to the sources' target weights (a document taken more than once becomes that many rows) and encoded.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from goldenrec.llm import mixing, quality, sentencepiece_fst, simhash, toxicity
+from goldenrec.llm.common import fresh, materialise, table
+
+#: Toxicity score from which a document is rejected.
+TOXIC = 0.7
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    sample = toxicity.labelled_sample(docs, table(spark, sf_dir, "labels"))
+    model = toxicity.fit([t for t, _ in sample], [y for _, y in sample])
+    name = fresh(docs.columns, "score")[0]
+    return toxicity.score(docs, model).where(F.col(name) < TOXIC).select(*docs.columns)
 
-from goldenrec.llm import mixing
-from goldenrec.llm.common import materialise, table
+
+def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    model, _ = quality.learn(docs)
+    name = fresh(docs.columns, "score")[0]
+    return quality.score(docs, model).where(quality.kept(F.col(name))).select(*docs.columns)
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return simhash.drop_near_duplicates(docs, words=5, similarity=0.8)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return mixing.epochs(docs)
 
 
-STAGES = [("mixing sources to target weights", mix_sources)]
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return sentencepiece_fst.encode(docs)
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("quality classifier", drop_low_quality),
+    ("SimHash near-dedup", drop_near_copies),
+    ("mixing sources to target weights", mix_sources),
+    ("SentencePiece encoding", encode),
+]
 
-#: Learned models, similarity joins and tokenising have no SQL form.
+#: Learned models, similarity joins and tokenising have no SQL form; tests/llm holds the stages against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    for name, stage in STAGES:
-        docs = materialise(stage(spark, docs, sf_dir), name.split()[0])
-    return docs
+    for name, stage in STAGES[:-1]:
+        docs = materialise(stage(spark, docs, sf_dir), name.split()[0].lower())
+    return STAGES[-1][1](spark, docs, sf_dir)
