@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES = ("quality", "sentencepiece_fst", "toxicity", "warc", "ann", "simhash", "mixing", "url_filters")
+MODULES = ("quality", "fingerprints", "sentencepiece_fst", "toxicity", "warc", "chat", "ann", "simhash", "mixing", "url_filters")
 
 
 def queries() -> dict:
