@@ -37,6 +37,10 @@ def _tests(text: str) -> Callable[[Column], Column]:
     return holds
 
 
+def _field(name: str) -> Callable[[Column], Column]:
+    return lambda x: x[name]
+
+
 def attribute_path(df: DataFrame, path: str) -> Column:
     """The Column that a path names in ``df``."""
     column: Column | None = None
@@ -53,7 +57,7 @@ def attribute_path(df: DataFrame, path: str) -> Column:
         if column is None:
             column, kind = F.col(name), field
         elif isinstance(kind, T.ArrayType):
-            column = F.transform(column, lambda x, n=name: x[n])
+            column = F.transform(column, _field(name))
             kind = T.ArrayType(field)
             if isinstance(field, T.ArrayType):
                 column, kind = F.flatten(column), field

@@ -95,7 +95,7 @@ def jaccard(a: Column, b: Column) -> Column:
     return both / (F.size(a) + F.size(b) - both)
 
 
-def match_text(records: DataFrame, text: str = "text", threshold: float = 0.7, words: int = 5, bands: int = 16, rows: int = 4) -> DataFrame:
+def match_text(records: DataFrame, text: str = "text", threshold: float = 0.7, words: int = 5, bands: int = 32, rows: int = 3) -> DataFrame:
     """Links of texts whose shingle sets have Jaccard similarity of ``threshold``: MinHash bands find, exact sets verify.
 
     Equal texts are one node: pairs among them come from the exact match, so groups of copies don't square. A band key
@@ -188,7 +188,7 @@ class MatchModel:
     def fit(self, pairs: DataFrame, label: str = "label") -> MatchModel:
         from pyspark.ml.classification import LogisticRegression, RandomForestClassifier
 
-        learner = LogisticRegression(featuresCol="features_", labelCol=label, regParam=0.01) if self.kind == "logistic" else RandomForestClassifier(featuresCol="features_", labelCol=label, numTrees=30, seed=self.seed)
+        learner = LogisticRegression(featuresCol="features_", labelCol=label, regParam=1e-4) if self.kind == "logistic" else RandomForestClassifier(featuresCol="features_", labelCol=label, numTrees=30, seed=self.seed)
         self.model = learner.fit(self._assembled(pairs))
         return self
 

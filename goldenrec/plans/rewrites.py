@@ -43,9 +43,9 @@ def in_time_buckets(v: DataFrame, resolve: Callable[[DataFrame], DataFrame], yea
     low, high = F.lit(first).cast("date"), F.lit(last).cast("date")
     inner = F.sequence(low, high, step)
     begin = F.filter(F.concat(F.array(F.lit("0001-01-01").cast("date")), inner), lambda b: b < F.col("valid_to"))
-    own = F.filter(begin, lambda b: F.coalesce(F.element_at(F.filter(inner, lambda c: c > b), 1), F.lit("9999-12-31").cast("date")) > F.col("valid_from"))
+    own = F.filter(begin, lambda b: F.coalesce(F.get(F.filter(inner, lambda c: c > b), F.lit(0)), F.lit("9999-12-31").cast("date")) > F.col("valid_from"))
     cut = heavy.withColumn("bucket_", F.explode(own))
-    stop = F.coalesce(F.element_at(F.filter(inner, lambda c: c > F.col("bucket_")), 1), F.lit("9999-12-31").cast("date"))
+    stop = F.coalesce(F.get(F.filter(inner, lambda c: c > F.col("bucket_")), F.lit(0)), F.lit("9999-12-31").cast("date"))
     clipped = cut.withColumns({"valid_from": F.greatest("valid_from", "bucket_"), "valid_to": F.least("valid_to", stop), "golden_id": F.struct("golden_id", "bucket_")}).drop("bucket_")
     solved = resolve(clipped).withColumn("golden_id", F.col("golden_id.golden_id"))
     ends = heavy.where("status <> 'MERGED'").select("golden_id", F.explode(F.array("valid_from", "valid_to")).alias("valid_from")).distinct().withColumn("real_", F.lit(True))
