@@ -80,34 +80,59 @@ def match_rules(records: DataFrame, rules: dict[str, list[str]], **options) -> D
 
 def shingles(text: Column, words: int = 5) -> Column:
     """Distinct hashes of the word shingles of a normalised text; shorter texts are one shingle, empty ones none."""
-    parts = F.filter(F.split(text, " "), lambda w: w != "")
-    n = F.size(parts)
-    runs = F.when(n >= words, F.transform(F.sequence(F.lit(1), n - words + 1), lambda i: F.xxhash64(F.slice(parts, i, words)))).when(n > 0, F.array(F.xxhash64(parts))).otherwise(F.array().cast("array<bigint>"))
-    return F.array_distinct(runs)
+    empty = F.array().cast("array<bigint>")
+
+    def runs(parts: Column) -> Column:
+        n = F.size(parts)
+        return F.when(n >= words, F.transform(F.sequence(F.lit(1), F.greatest(n - words + 1, F.lit(1))), lambda i: F.xxhash64(F.slice(parts, i, words)))).when(n > 0, F.array(F.xxhash64(parts))).otherwise(empty)
+
+    # the one-element array names the words, so that they are split once and not for each shingle
+    named = F.transform(F.array(F.filter(F.split(text, " "), lambda w: w != "")), runs)
+    return F.array_distinct(F.element_at(named, 1))
 
 
 def _minhash(h: Column, k: int) -> Column:
-    return F.array_min(F.transform(h, lambda x: F.xxhash64(x, F.lit(k))))
+    """The element of a set of random hashes that is nearest to a fixed point: equal for two sets with probability of their Jaccard similarity."""
+    point = F.xxhash64(F.lit(k), F.lit("point"))
+    return F.array_min(F.transform(h, lambda x: x.bitwiseXOR(point)))
 
 
-def jaccard(a: Column, b: Column) -> Column:
-    both = F.size(F.array_intersect(a, b))
-    return both / (F.size(a) + F.size(b) - both)
+def shingle_sets(records: DataFrame, text: str = "text", words: int = 5) -> DataFrame:
+    """(record_id, h): shingle sets of the different normalised texts, under the smallest id of each; equal texts are the exact match's."""
+    texts = records.select("record_id", normalised(F.col(text)).alias("t_")).groupBy("t_").agg(F.min("record_id").alias("record_id")).where("t_ <> ''")
+    return texts.select("record_id", shingles(F.col("t_"), words).alias("h"))
+
 
+def _pairs_on(keyed: DataFrame, key: str) -> DataFrame:
+    a, b = keyed.alias("a"), keyed.alias("b")
+    return a.join(b, (F.col(f"a.{key}") == F.col(f"b.{key}")) & (F.col("a.record_id") < F.col("b.record_id"))).select(F.col("a.record_id").alias("left_id"), F.col("b.record_id").alias("right_id")).distinct()
 
-def match_text(records: DataFrame, text: str = "text", threshold: float = 0.7, words: int = 5, bands: int = 32, rows: int = 3) -> DataFrame:
-    """Links of texts whose shingle sets have Jaccard similarity of ``threshold``: MinHash bands find, exact sets verify.
 
-    Equal texts are one node: pairs among them come from the exact match, so groups of copies don't square. A band key
-    that very many distinct texts share links each of them to the three smallest, and verification drops false ones.
+def match_text(records: DataFrame, text: str = "text", threshold: float = 0.7, words: int = 5) -> DataFrame:
+    """All links of texts whose shingle sets have Jaccard similarity of ``threshold``, exactly, by prefix filtering.
+
+    With each set in order of rarity, two sets of that similarity share one of the first n - ceil(threshold n) + 1 elements.
+    Rare shingles come first, so what many documents share is a candidate only for texts made of nothing else.
     """
-    texts = records.select("record_id", normalised(F.col(text)).alias("t_")).groupBy("t_").agg(F.min("record_id").alias("record_id")).where("t_ <> ''")
-    sets = texts.select("record_id", shingles(F.col("t_"), words).alias("h"))
+    sets = shingle_sets(records, text, words)
+    rows = sets.select("record_id", F.size("h").alias("n"), F.explode("h").alias("g"))
+    common = rows.groupBy("g").agg(F.count(F.lit(1)).alias("df")).where("df > 1").select(F.col("g").alias("of_"), "df")
+    ranked = rows.join(common, F.col("g") == F.col("of_"), "left").groupBy("record_id").agg(F.first("n").alias("n"), F.count_if(F.col("df").isNull()).alias("single"), F.array_sort(F.collect_list(F.when(F.col("df").isNotNull(), F.struct("df", "g")))).alias("shared"))
+    left = F.greatest(F.col("n") - F.ceil(F.col("n") * threshold) + 1 - F.col("single"), F.lit(0)).cast("int")
+    prefix = ranked.select("record_id", F.explode(F.slice("shared", F.lit(1), left)).alias("x")).select("record_id", F.col("x.g").alias("g"))
+    return verify_text(_pairs_on(prefix, "g"), sets, threshold)
+
+
+def match_text_lsh(records: DataFrame, text: str = "text", threshold: float = 0.7, words: int = 5, bands: int = 24, rows: int = 4) -> DataFrame:
+    """The same links by MinHash bands: finds most pairs, for less work on sets with many common elements."""
+    sets = shingle_sets(records, text, words)
     keys = F.array(*[F.xxhash64(F.lit(b), *[_minhash(F.col("h"), b * rows + r) for r in range(rows)]) for b in range(bands)])
-    banded = sets.select("record_id", F.explode(keys).alias("band"))
-    a, b = banded.alias("a"), banded.alias("b")
-    pairs = a.join(b, (F.col("a.band") == F.col("b.band")) & (F.col("a.record_id") < F.col("b.record_id"))).select(F.col("a.record_id").alias("left_id"), F.col("b.record_id").alias("right_id")).distinct()
-    return verify_text(pairs, sets, threshold)
+    return verify_text(_pairs_on(sets.select("record_id", F.explode(keys).alias("band")), "band"), sets, threshold)
+
+
+def jaccard(a: Column, b: Column) -> Column:
+    both = F.size(F.array_intersect(a, b))
+    return both / (F.size(a) + F.size(b) - both)
 
 
 def verify_text(pairs: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:

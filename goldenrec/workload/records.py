@@ -267,6 +267,10 @@ def match_text_near(spark, d):
     return mt.match_text(_docs(spark, d), "text", 0.7).select("left_id", "right_id")
 
 
+def match_text_lsh(spark, d):
+    return mt.match_text_lsh(_docs(spark, d), "text", 0.7).select("left_id", "right_id")
+
+
 def match_components(spark, d):
     docs = _docs(spark, d)
     exact = mt.star_links(mt.match_exact(docs, ["text"], mt.normalised))
@@ -332,6 +336,7 @@ MATCHING = {
     "match_exact_documents": (lambda p, d: mt.match_exact(_docs(p, d), ["text"]), "SELECT record_id, cluster_id FROM (SELECT doc_id AS record_id, min(doc_id) OVER o AS cluster_id, count(*) OVER o AS n FROM documents WINDOW o AS (PARTITION BY text)) WHERE n > 1"),
     "match_normalised_documents": (lambda p, d: mt.match_exact(_docs(p, d), ["text"], mt.normalised), f"WITH {_NORM} SELECT record_id, cluster_id FROM (SELECT doc_id AS record_id, min(doc_id) OVER o AS cluster_id, count(*) OVER o AS k FROM n WINDOW o AS (PARTITION BY t)) WHERE k > 1"),
     "match_text_near": (match_text_near, f"WITH {_SH} SELECT * FROM near"),
+    "match_text_lsh": (match_text_lsh, None),
     "match_components": (match_components, _LINKS),
     "match_vectors": (match_vectors, _COS),
     "match_vectors_lsh": (match_vectors_lsh, None),
