@@ -24,7 +24,7 @@ SALTS = 64
 def quality_weight(text: Column) -> Column:
     """Weight of a document in the draw, 0.1 to 1: the share of its characters that are not mark-up or shouting symbols."""
     marks = F.regexp_count(text, F.lit(r"[|$#%&*!<>{}]"))
-    return F.coalesce(F.greatest(F.lit(0.1), 1 - 2 * marks / F.length(text)), F.lit(0.1)).cast("double")
+    return F.coalesce(F.greatest(F.lit(0.1), 1 - F.try_divide(2 * marks, F.length(text))), F.lit(0.1)).cast("double")
 
 
 def water_fill(sources: DataFrame, weights: tuple[float, ...] = (5, 2, 1), cap: float = 3) -> DataFrame:
