@@ -3,8 +3,8 @@
 The learner sees a bounded sample of labelled texts. Features are words, and stems that open many of a text's words (at
 least two and one in 200), so that unseen forms of an insult count too. Those that occur almost only in toxic texts, judged by a lower bound
 that heeds how many different texts carry them, enter a logistic model; identity terms always enter it. For each text that
-names an identity group a counterfactual is made by swapping the term for another group's, and the squared change of the
-score is a penalty of the fit, so the weights of group terms shrink to one value and a neutral mention moves no score.
+names an identity group counterfactuals are made by swapping the term for another group's and by naming none, and the
+squared change of the score is a penalty of the fit, so group terms weigh alike and a neutral mention moves no score.
 
 Scores are sums of the weights of a text's distinct features, so they don't grow with length; texts stream through
 Arrow batches and the model, a few hundred weights, travels with the task.
@@ -103,8 +103,8 @@ def informative_terms(texts: list[set[str]], toxic: np.ndarray, least: int = 5,
         df.update(t)
     seen: dict[tuple, int] = {}
     for i, t in enumerate(texts):
-        mark = tuple(sorted((w for w in t if 2 <= df[w] <= 40), key=lambda w: (df[w], w))[:3]) or (i,)
-        seen.setdefault(mark, i)
+        rare = sorted((w for w in t if 2 <= df[w] <= 40), key=lambda w: (df[w], w))[:4]
+        seen.setdefault(tuple(rare) if len(rare) == 4 else (i,), i)
     chosen = sorted(seen.values())
     n, k = Counter(), Counter()
     for i in chosen:
@@ -140,6 +140,7 @@ def fit(texts: list[str | None], toxic: list[int], families=IDENTITY_TERMS, fair
     named = [t for f in families for t in f]
     present = set().union(*bags)
     swapped = [(i, c) for i, b in enumerate(bags) if (c := counterfactual(b, families)) is not None]
+    swapped += [(i, bags[i] - set(named)) for i, _ in swapped]  # and the sentence that names no group
     terms = sorted({*informative_terms(bags, y > 0), *(t for t in named if t in present or swapped)})
     at = {t: j for j, t in enumerate(terms)}
 
