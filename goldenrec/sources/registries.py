@@ -67,12 +67,13 @@ def offers(spark: SparkSession, sf_dir: str, dense: bool = False) -> DataFrame:
         link = F.concat_ws("-", F.col("l_partkey").cast("string"), F.col("l_suppkey").cast("string"))
         order = ["o_orderdate", "l_orderkey", "l_linenumber", *tail]
         start, closed = shipped, F.date_add(shipped, (30 + 10 * F.col("l_quantity")).cast("int"))
-    keyed = lines.withColumns({"link": link, "system": system})
-    revision = F.row_number().over(Window.partitionBy("l_partkey", "link").orderBy(*order))
+    # golden_id is named below the window, so that a filter on it passes the window and reaches the scan
+    keyed = lines.withColumns({"golden_id": F.col("l_partkey"), "link": link, "system": system})
+    revision = F.row_number().over(Window.partitionBy("golden_id", "link").orderBy(*order))
     is_open = (F.col("l_linestatus") == "O") & (F.col("l_linenumber") == 1)
     status = F.when(F.col("l_linenumber") == 7, MERGED).when((F.col("l_returnflag") == "R") & (F.col("l_quantity") <= 10), INACTIVE).otherwise(ACTIVE)
     return keyed.select(
-        F.col("l_partkey").alias("golden_id"),
+        "golden_id",
         F.col("link").alias("source_record_id"),
         F.col("system").alias("source_system"),
         revision.alias("revision"),

@@ -32,26 +32,31 @@ def append_batches(stream: DataFrame, store: str, checkpoint: str, on_batch: Cal
     return stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def _timed(events: DataFrame, late: str) -> DataFrame:
+    """With a watermark on ``ts``, which has to be a timestamp with time zone for that."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
+
+
 def window_report(events: DataFrame, late: str = "1 hour", width: str = "1 day", slide: str | None = None) -> DataFrame:
     """(start, end, event_type, n, value_cents) per tumbling or sliding window; rows later than ``late`` are not reported."""
     w = F.window("ts", width, slide) if slide else F.window("ts", width)
-    out = events.withWatermark("ts", late).groupBy(w, "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum(F.floor(F.col("value") * 100 + 0.5).cast("long")).alias("value_cents"))
+    out = _timed(events, late).groupBy(w, "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum(F.floor(F.col("value") * 100 + 0.5).cast("long")).alias("value_cents"))
     return out.select(F.col("window.start").alias("start"), F.col("window.end").alias("end"), "event_type", "n", "value_cents")
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
-    out = events.withWatermark("ts", late).groupBy(F.session_window("ts", gap), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    out = _timed(events, late).groupBy(F.session_window("ts", gap), "user_id").agg(F.count(F.lit(1)).alias("n"))
     return out.select("user_id", F.col("session_window.start").alias("start"), F.col("session_window.end").alias("end"), "n")
 
 
 def once(events: DataFrame, key: str = "event_id", late: str = "1 hour") -> DataFrame:
     """Each key once within the watermark."""
-    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
+    return _timed(events, late).dropDuplicatesWithinWatermark([key])
 
 
 def attributed(purchases: DataFrame, clicks: DataFrame, within: str = "1 hour") -> DataFrame:
     """Purchases with the user's clicks shortly before: a stream-stream interval join with bounded state."""
-    p, c = purchases.withWatermark("ts", within).alias("p"), clicks.withWatermark("ts", within).alias("c")
+    p, c = _timed(purchases, within).alias("p"), _timed(clicks, within).alias("c")
     near = (F.col("p.user_id") == F.col("c.user_id")) & (F.col("c.ts") <= F.col("p.ts")) & (F.col("c.ts") >= F.col("p.ts") - F.expr(f"interval {within}"))
     return p.join(c, near).select(F.col("p.user_id"), F.col("p.event_id").alias("purchase_id"), F.col("c.event_id").alias("click_id"))
 
