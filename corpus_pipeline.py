@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from goldenrec.llm import mixing, quality, sentencepiece_fst, simhash, toxicity
-from goldenrec.llm.common import fresh, materialise, table
+from goldenrec.llm.common import fresh, materialise, shipped, table
 
 #: Toxicity score from which a document is rejected.
 TOXIC = 0.7
@@ -42,11 +42,11 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 STAGES = [
-    ("toxicity", drop_toxic),
-    ("quality classifier", drop_low_quality),
-    ("SimHash near-dedup", drop_near_copies),
-    ("mixing sources to target weights", mix_sources),
-    ("SentencePiece encoding", encode),
+    ("toxicity", shipped(drop_toxic)),
+    ("quality classifier", shipped(drop_low_quality)),
+    ("SimHash near-dedup", shipped(drop_near_copies)),
+    ("mixing sources to target weights", shipped(mix_sources)),
+    ("SentencePiece encoding", shipped(encode)),
 ]
 
 #: Learned models, similarity joins and tokenising have no SQL form; tests/llm holds the stages against brute force.
