@@ -116,8 +116,8 @@ def _ranged(docs: DataFrame) -> DataFrame:
     return docs.withColumn("range", F.when(F.col("doc_id").isNull(), F.lit(last) + F.pmod(F.xxhash64("text"), F.lit(QUANTILES * fine))).otherwise(F.lit(last) - place))
 
 
-def with_next(docs: DataFrame) -> DataFrame:
-    """``docs`` (doc_id, text, fingerprint) with next_text and next_fingerprint, in descending doc_id; the next of the last is the first.
+def with_next(docs: DataFrame, bitmap: bytes) -> DataFrame:
+    """``docs`` (doc_id, text) with fingerprint, next_text and next_fingerprint, in descending doc_id; the next of the last is the first.
 
     Each range of ids is ordered by itself; only its last row looks across, to the first row of the next range that has
     rows, found by the ranges' largest ids. Ties go by text, null ids come last in an order of their own; a single row
@@ -125,23 +125,23 @@ def with_next(docs: DataFrame) -> DataFrame:
     """
     ranged = _ranged(docs)
     inside = Window.partitionBy("range").orderBy(F.col("doc_id").desc_nulls_last(), "text")
-    rows = ranged.withColumns({"inner_text": F.lead("text").over(inside), "inner_print": F.lead("fingerprint").over(inside)})
+    prints = as_string(fingerprint_array(F.col("text"), bitmap))
+    rows = ranged.withColumn("fingerprint", prints).withColumns({"inner_text": F.lead("text").over(inside), "inner_print": F.lead("fingerprint").over(inside)})
     tops = ranged.groupBy("range").agg(F.max("doc_id").alias("top"))  # a row a range
     across = Window.orderBy("range")
     tops = tops.withColumn("before", F.coalesce(F.lag("range").over(across), F.max("range").over(Window.partitionBy())))
     firsts = ranged.alias("r").join(F.broadcast(tops.alias("t")), (F.col("r.range") == F.col("t.range")) & F.col("r.doc_id").eqNullSafe(F.col("t.top")))
-    heads = firsts.groupBy(F.col("t.before").alias("before")).agg(F.min(F.struct("r.text", "r.fingerprint")).alias("head"))
+    heads = firsts.groupBy(F.col("t.before").alias("before")).agg(F.min("r.text").alias("text")).withColumn("fingerprint", prints).select("before", F.struct("text", "fingerprint").alias("head"))
     joined = rows.join(heads, (rows["range"] == heads["before"]) & rows["inner_text"].isNull(), "left")
     return joined.select("doc_id", "text", "fingerprint", F.coalesce("inner_text", "head.text").alias("next_text"), F.coalesce("inner_print", "head.fingerprint").alias("next_fingerprint"))
 
 
 def edited(docs: DataFrame, bitmap: bytes) -> DataFrame:
     """Fingerprints of ``docs`` (doc_id, text) and of their edited texts, whose second half is the start of the next document."""
-    prints = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("fingerprint", as_string(fingerprint_array(F.col("text"), bitmap)))
     n = F.length("text")
     half = F.floor(n / 2).cast("int")
     new = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("next_text"), F.lit(1), half))
-    both = with_next(prints).withColumn("edited", new)
+    both = with_next(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")), bitmap).withColumn("edited", new)
     both = both.withColumn("edited_fingerprint", as_string(fingerprint_array(F.col("edited"), bitmap)))
     return both.select("doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), "fingerprint", "edited_fingerprint", likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"), likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"))
 
