@@ -21,22 +21,28 @@ from goldenrec.llm.common import fresh, table
 
 #: The band of document frequencies as shares of all documents, and the least documents a lexicon term has.
 LOW, HIGH, LEAST = 0.004, 0.25, 2
-#: Subsets: the first is the whole lexicon, the others keep shares of it of these negated binary logarithms, in turn.
-SUBSETS, SHARES = 31, (5, 6, 7, 8, 9, 10)
-#: Slots of the lexicon's bitmap, seven to a byte of an ASCII string.
-SLOTS = 7 << 17
+#: Subsets: the whole lexicon, and in each of some draws those that keep shares of it of these negated binary logarithms.
+DRAWS, SHARES = 10, (5, 6, 7, 8, 9, 10)
+SUBSETS = 1 + DRAWS * len(SHARES)
+#: Bytes of the lexicon's bitmap: seven slots to a byte of an ASCII string.
+BYTES = 1 << 17
 #: Fewest lexicon terms of a text; texts with fewer use all their terms.
 FEW = 3
 #: Ids are cut at so many quantiles, and between them evenly, into ranges of about so many rows.
 QUANTILES, RANGE_ROWS = 128, 4000
 #: Hex digits of a subset's hash in the fingerprint.
-HEX = 8
+HEX = 6
 
 
 def terms(text: Column) -> Column:
-    """Hashes of the distinct terms: lower-case words without leading and trailing punctuation."""
-    words = F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit(r"[\p{L}\p{N}]+(?:['’-][\p{L}\p{N}]+)*"), F.lit(0))
-    return F.array_distinct(F.transform(words, lambda w: F.xxhash64(w)))
+    """Hashes of the distinct terms: lower-case runs of anything but blanks and ASCII punctuation."""
+    words = F.split(F.lower(F.coalesce(text, F.lit(""))), r"[\s\p{Punct}]+")
+    return F.array_remove(F.array_distinct(F.transform(words, lambda w: F.xxhash64(w))), F.xxhash64(F.lit("")))
+
+
+def _place(term: Column) -> tuple[Column, Column]:
+    """Byte and bit of a term's slot."""
+    return F.pmod(term, F.lit(BYTES)), F.pmod(F.shiftright(term, 20), F.lit(7))
 
 
 def frequencies(docs: DataFrame, text: str = "text") -> DataFrame:
@@ -45,43 +51,46 @@ def frequencies(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH, text: str = "text") -> bytes:
-    """The band's terms as a bitmap of ``SLOTS`` bits; a term outside the band that shares a slot counts as in it, in every text alike.
+    """The band's terms as a bitmap of seven slots a byte; a term outside the band that shares a slot counts as in it, in every text alike.
 
     At most (mean distinct terms) / ``low`` slots are set, so what reaches the driver does not grow with the corpus.
     """
     n = docs.count()
-    slots = frequencies(docs, text).where((F.col("df") >= F.lit(max(LEAST, low * n))) & (F.col("df") <= F.lit(high * n))).select(F.pmod("term", F.lit(SLOTS)).cast("int").alias("slot")).distinct()
-    bitmap = np.zeros(SLOTS // 7, dtype=np.uint8)
-    at = np.array([r["slot"] for r in slots.collect()], dtype=np.int64)
-    np.bitwise_or.at(bitmap, at // 7, (1 << (at % 7)).astype(np.uint8))
+    byte, bit = _place(F.col("term"))
+    band = frequencies(docs, text).where((F.col("df") >= F.lit(max(LEAST, low * n))) & (F.col("df") <= F.lit(high * n)))
+    slots = band.select(byte.cast("int").alias("byte"), bit.cast("int").alias("bit")).distinct().collect()
+    bitmap = np.zeros(BYTES, dtype=np.uint8)
+    for r in slots:
+        bitmap[r["byte"]] |= 1 << r["bit"]
     return bitmap.tobytes()
 
 
 def _member(term: Column, bitmap: Column) -> Column:
-    slot = F.pmod(term, F.lit(SLOTS))
-    byte = F.ascii(F.substring(bitmap, (slot / 7).cast("int") + 1, F.lit(1)).cast("string"))
-    return F.pmod(F.floor(byte / F.element_at(F.array(*[F.lit(1 << b) for b in range(7)]), (slot % 7).cast("int") + 1)), F.lit(2)) == 1
+    byte, bit = _place(term)
+    return F.bit_get(F.ascii(F.substring(bitmap, byte.cast("int") + 1, F.lit(1)).cast("string")), bit.cast("int")) == 1
 
 
-def fingerprint_array(text: Column, bitmap: bytes, subsets: int = SUBSETS) -> Column:
+def fingerprint_array(text: Column, bitmap: bytes) -> Column:
     """A hash a subset; null where the subset holds none of the text's terms."""
     word = F.lit(bytearray(bitmap))
-
-    def of(all_terms: Column) -> Column:
-        in_band = F.filter(all_terms, lambda t: _member(t, word))
-        return F.array_sort(F.when(F.size(in_band) >= FEW, in_band).otherwise(all_terms))
-
     # one-element arrays give each step a name, so that it is evaluated once
-    sorted_ = F.transform(F.array(terms(text)), of)
-    return F.element_at(F.transform(sorted_, lambda own: F.array(*[_subset(own, k) for k in range(subsets)])), 1)
+    in_band = lambda own: F.array_sort(F.transform(F.array(F.filter(own, lambda t: _member(t, word))), lambda b: F.when(F.size(b) >= FEW, b).otherwise(own))[0])
+    sorted_ = F.transform(F.array(terms(text)), in_band)
+    return F.transform(sorted_, lambda own: F.concat(F.array(_hash(own)), *[_draw(own, k) for k in range(DRAWS)]))[0]
 
 
-def _subset(own: Column, k: int) -> Column:
-    """Hash of the sorted terms that subset ``k`` keeps: those for which a hash of term and ``k`` has its low bits clear."""
-    kept = F.filter(own, lambda t: F.pmod(F.xxhash64(F.lit(k), t), F.lit(1 << SHARES[k % len(SHARES)])) == 0) if k else own
+def _hash(kept: Column) -> Column:
     return F.when(F.size(kept) > 0, F.xxhash64(kept))
 
 
+def _draw(own: Column, k: int) -> Column:
+    """Hashes of the sorted terms in the subsets of draw ``k``: a term is in those of its shares whose low bits of a hash of
+    term and draw are all clear. The largest subset is filtered first, the smaller ones lie within it."""
+    low = lambda t, share: F.pmod(F.xxhash64(F.lit(k), t), F.lit(1 << share)) == 0
+    largest = F.filter(own, lambda t: low(t, SHARES[0]))
+    return F.transform(F.array(largest), lambda b: F.array(_hash(b), *[_hash(F.filter(b, lambda t: low(t, share))) for share in SHARES[1:]]))[0]
+
+
 def as_string(prints: Column) -> Column:
     """``HEX`` hex digits a subset, dashes for an empty one."""
     return F.concat_ws("", F.transform(prints, lambda h: F.coalesce(F.substring(F.lpad(F.lower(F.hex(h)), 16, "0"), 1, HEX), F.lit("-" * HEX))))
@@ -89,11 +98,11 @@ def as_string(prints: Column) -> Column:
 
 def likeness(a: Column, b: Column, subsets: int = SUBSETS) -> Column:
     """Share of equal hashes among the subsets that hold terms of either; 1 for equal fingerprints, also of empty texts."""
-    pieces = [(F.substring(a, 1 + HEX * k, HEX), F.substring(b, 1 + HEX * k, HEX)) for k in range(subsets)]
-    none = "-" * HEX
-    same = sum((F.when((x == y) & (x != none), 1).otherwise(0) for x, y in pieces), F.lit(0))
-    held = sum((F.when((x == none) & (y == none), 0).otherwise(1) for x, y in pieces), F.lit(0))
-    return F.when(a == b, 1.0).otherwise(same / F.greatest(held, F.lit(1))).cast("double")
+    piece = lambda c, k: F.substring(c, k * HEX + 1, F.lit(HEX))
+    each, none = F.sequence(F.lit(0), F.lit(subsets - 1)), "-" * HEX
+    held = F.filter(each, lambda k: (piece(a, k) != none) | (piece(b, k) != none))
+    same = F.size(F.filter(held, lambda k: piece(a, k) == piece(b, k)))
+    return F.when(a == b, 1.0).otherwise(same / F.greatest(F.size(held), F.lit(1))).cast("double")
 
 
 def fingerprint(docs: DataFrame, bitmap: bytes | None = None, text: str = "text") -> DataFrame:
