@@ -9,6 +9,7 @@ plus threshold. Codes over 64 bits would have balls of thousands, so the bits ar
 * :func:`golay_anchors`, for the loose thresholds of similarity 0.8: many tables over a 512-bit fingerprint, each of some
   23-bit lanes and free bits. The binary Golay code is perfect with covering radius 3, so a lane has one anchor within
   radius 3 + 0 (a free bit is its own anchor); the table's key is the tuple of them. What meets is compared on all bits.
+  These tables miss some pairs, so :func:`near_duplicates` adds the pairs that share a rare shingle and checks all exactly.
 
 Equal fingerprints are one node before any replication, pairs are compared inside the anchor's partition, and an anchor
 passes on at most a spanning forest of its links, so groups of copies cost no more than their distinct fingerprints.
@@ -28,6 +29,7 @@ from pyspark.sql import functions as F
 
 from goldenrec.llm.common import fresh, materialise, skew_lookup, table
 from goldenrec.llm.components import connected_components
+from goldenrec.operators.match import jaccard
 
 SEED = 42
 #: Shingle hashes turned into bits at a time, to bound a worker's memory.
@@ -311,6 +313,12 @@ def near_components(docs: DataFrame, words: int = 3, threshold: int = 2, text: s
 # -- one document of each group, for similarity 0.8 of five-word shingles --------------------------------------------
 
 WIDE = 8
+#: One document in so many shows which shingles are common, and so many of them at most are ranked: that orders the work, never the result.
+RANK_SHARE, RANKED = 16, 1 << 17
+#: Nodes up to which those of candidate pairs are broadcast to pick their texts.
+FEW = 1_000_000
+#: Candidate pairs handed on at a time.
+FLUSH = 500_000
 
 
 def bits_for(jaccard: float, wide: int = WIDE) -> int:
@@ -318,27 +326,147 @@ def bits_for(jaccard: float, wide: int = WIDE) -> int:
     return int(round(64 * wide * np.arccos(2 * jaccard / (1 + jaccard)) / np.pi))
 
 
+def shingle_set(text: bytes | None, words: int) -> np.ndarray:
+    return np.unique(np.array(shingle_hashes(text, words), dtype=np.uint64))
+
+
+def _sets(batches: Iterator[pa.RecordBatch], words: int) -> Iterator[pa.RecordBatch]:
+    for whole in batches:
+        for at in range(0, whole.num_rows, 512):
+            batch = whole.slice(at, 512)
+            sets = [shingle_set(t.as_py(), words) for t in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), _lists(sets)], ["doc_id", "hashes"])
+
+
+def _lists(values: list[np.ndarray]) -> pa.Array:
+    ends = np.cumsum([0, *map(len, values)]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([*values, np.empty(0, np.uint64)]).view(np.int64)))
+
+
+def common_shingles(docs: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted hashes of shingles common in a sample of ``docs`` (doc_id, text: binary), and how many texts of it have them."""
+    some = docs.where(F.pmod(F.xxhash64(F.lit("rank"), "doc_id"), F.lit(RANK_SHARE)) == 0)
+    seen = some.mapInArrow(lambda it: _sets(it, words), "doc_id long, hashes array<long>").select(F.explode("hashes").alias("h")).groupBy("h").agg(F.count(F.lit(1)).alias("df"))
+    rows = seen.where("df > 2").orderBy(F.desc("df"), "h").limit(RANKED).collect()
+    h, df = np.array([r["h"] for r in rows], dtype=np.int64).view(np.uint64), np.array([r["df"] for r in rows], dtype=np.int64)
+    order = np.argsort(h)
+    return h[order], df[order]
+
+
+def rare_prefix(own: np.ndarray, common: tuple[np.ndarray, np.ndarray], similarity: float) -> np.ndarray:
+    """The rarest n - ceil(similarity n) + 1 of a set of n, in one order for all sets: two sets of that similarity share one of them."""
+    if not len(own):
+        return own
+    h, df = common
+    rank = np.zeros(len(own), dtype=np.int64)
+    if len(h):
+        at = np.minimum(np.searchsorted(h, own), len(h) - 1)
+        rank = np.where(h[at] == own, df[at], 0)
+    most = len(own) - int(np.ceil(similarity * len(own) - 1e-6)) + 1
+    return own[np.lexsort((own, rank))[:most]]
+
+
+def _wide_prints(batches: Iterator[pa.RecordBatch], words: int, common: tuple[np.ndarray, np.ndarray], similarity: float) -> Iterator[pa.RecordBatch]:
+    """A document's set (by a 128-bit digest), its size, its rare prefix and the wide fingerprint of its distinct shingles."""
+    for whole in batches:
+        for at in range(0, whole.num_rows, 256):
+            batch = whole.slice(at, 256)
+            sets = [shingle_set(t.as_py(), words) for t in batch.column(1)]
+            lengths = np.array([len(x) for x in sets], dtype=np.int64)
+            bits = np.ascontiguousarray(majority_bits(np.concatenate(sets), lengths, WIDE))
+            columns = [batch.column(0), pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in sets], pa.binary()), pa.array([x.tobytes() for x in bits], pa.binary()), pa.array(lengths), _lists([rare_prefix(x, common, similarity) for x in sets])]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "digest", "fp", "n", "prefix"])
+
+
+def _prefix_pairs(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+    """Pairs of nodes of different components that share a rare shingle and whose sizes and places in the order allow the similarity.
+
+    A place bounds the overlap if the shingle is the first that both have; where it is not, the first one yields the pair.
+    """
+    parts = [tuple(c.to_numpy(zero_copy_only=False) for c in b.columns) for b in batches if b.num_rows]
+    if not parts:
+        return
+    key, node, n, place, comp = (np.concatenate(x) for x in zip(*parts, strict=True))
+    order = np.lexsort((node, n, key))
+    key, node, n, place, comp = key[order], node[order], n[order], place[order], comp[order]
+    starts, sizes = _group_bounds(key)
+    mixed = np.minimum.reduceat(comp, starts) != np.maximum.reduceat(comp, starts)
+    rest = n - place  # elements from the shared one on
+
+    def fit(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        return (comp[x] != comp[y]) & (np.minimum(rest[x], rest[y]) * (1 + similarity) >= similarity * (n[x] + n[y]) - 1e-6)
+
+    def found() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        at = np.flatnonzero(np.repeat(mixed & (sizes <= GROUP), sizes))
+        k, shift, live = key[at], 1, np.arange(len(at))
+        while len(live):
+            live = live[live + shift < len(k)]
+            live = live[k[live] == k[live + shift]]
+            x, y = at[live], at[live + shift]
+            near = fit(x, y)
+            yield x[near], y[near]
+            shift += 1
+        for b, size in zip(starts[mixed & (sizes > GROUP)], sizes[mixed & (sizes > GROUP)], strict=True):
+            own = np.arange(b, b + size)
+            names, counts = np.unique(comp[own], return_counts=True)
+            largest = comp[own] == names[counts.argmax()]
+            for x in own[~largest]:  # members of the largest component never meet each other
+                y = own[largest | (own > x)]
+                y = y[fit(np.full(len(y), x), y)]
+                yield np.full(len(y), x), y
+
+    held, many = [], 0
+    for x, y in found():
+        if len(x):
+            held.append(np.stack([np.minimum(node[x], node[y]), np.maximum(node[x], node[y])]))
+            many += len(x)
+        if many >= FLUSH:
+            yield _pair_batch(held)
+            held, many = [], 0
+    if held:
+        yield _pair_batch(held)
+
+
+def _pair_batch(held: list[np.ndarray]) -> pa.RecordBatch:
+    a, b = np.unique(np.concatenate(held, axis=1), axis=1)
+    return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+
+def similar_pairs(pairs: DataFrame, docs: DataFrame, words: int, similarity: float) -> DataFrame:
+    """Those (a, b) of ``pairs`` whose distinct shingles (of ``docs``: doc_id, text: binary) have at least that Jaccard similarity, exactly."""
+    pairs = materialise(pairs.where("a <> b").distinct(), "simhash-pairs")
+    ends = materialise(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "simhash-ends")
+    texts = docs.join(F.broadcast(ends) if ends.count() <= FEW else ends, "doc_id", "left_semi")
+    sets = materialise(texts.mapInArrow(lambda it: _sets(it, words), "doc_id long, hashes array<long>"), "simhash-sets")
+    x, y = sets.select(F.col("doc_id").alias("a"), F.col("hashes").alias("x")), sets.select(F.col("doc_id").alias("b"), F.col("hashes").alias("y"))
+    return materialise(pairs.join(x, "a").join(y, "b").where(jaccard(F.col("x"), F.col("y")) >= similarity).select("a", "b"), "simhash-similar")
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, tables: int = 64, lanes: int = 1, free: int = 6, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """(doc_id, component_id) for documents in groups of similar texts (similarity by 512-bit SimHash of word shingles).
+    """(doc_id, component_id) for documents in groups of similar texts, linked by chains of pairs whose distinct word
+    shingles have Jaccard similarity ``similarity`` at least: all such pairs, and no others.
 
-    Only documents with a partner appear. The wide fingerprint estimates the shingles' similarity to about 0.02, and
-    one standard deviation is allowed for, so that pairs of just that similarity are seldom missed. ``tables``,
-    ``lanes`` and ``free`` set recall against candidates: the defaults find 96 % of pairs at 0.8 and all at 0.9 and
-    suit some 10^7 distinct texts; two lanes and 256 tables suit 10^9.
+    Only documents with a partner appear. Anchors of the wide fingerprint join most groups; what they miss is found among
+    nodes still apart that share one of their rarest shingles, of which two similar sets cannot fail to share one. Every
+    link is checked on the whole sets. ``tables``, ``lanes`` and ``free`` only move work between the two.
     Texts without words are alike; null ids are left out; an empty table gives an empty result.
     """
-    prints = materialise(fingerprints(docs.where(F.col(doc_id).isNotNull()), words, WIDE, text, doc_id), "simhash-wide")
-    nodes = materialise(prints.groupBy("fp").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies")), "simhash-wide-nodes")
+    docs = docs.where(F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("doc_id"), F.col(text).cast("binary").alias("text"))
+    common = common_shingles(docs, words)
+    prints = materialise(docs.mapInArrow(lambda it: _wide_prints(it, words, common, similarity), "doc_id long, digest binary, fp binary, n long, prefix array<long>"), "simhash-wide")
+    nodes = materialise(prints.groupBy("digest").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"), *[F.first(c).alias(c) for c in ("fp", "n", "prefix")]), "simhash-wide-nodes")
     sent = nodes.select("node", "fp").mapInArrow(lambda it: _replicate(it, WIDE, tables, lanes, free), "anchor long, node long, sketch long")
     most = bits_for(similarity)
-    most += int(round(np.sqrt(most * (1 - most / (64 * WIDE)))))
-    rough = int(most / WIDE + 4 * np.sqrt(most / WIDE * (1 - most / (64 * WIDE))))  # a true pair's first word differs in more bits once in 30,000
+    rough = int(most / WIDE + 4 * np.sqrt(most / WIDE * (1 - most / (64 * WIDE))))
     met = sent.repartition("anchor").mapInArrow(lambda it: _meet(it, rough), "anchor long, node long")
     whole = met.join(nodes.select("node", "fp"), "node").select("anchor", "node", "fp")
-    close = whole.repartition("anchor").mapInArrow(lambda it: _compare(it, most), "a long, b long")
-    groups = connected_components(close)
-    classes = nodes.join(groups, "node", "left").where((F.col("copies") > 1) | F.col("component").isNotNull()).select("fp", F.coalesce("component", "node").alias("component_id"))
-    return skew_lookup(prints, materialise(classes, "simhash-classes"), "fp").where(F.col("component_id").isNotNull()).select("doc_id", "component_id")
+    close = similar_pairs(whole.repartition("anchor").mapInArrow(lambda it: _compare(it, most), "a long, b long"), docs, words, similarity)
+    joined = connected_components(close)
+    keys = nodes.join(joined, "node", "left").select("node", "n", F.coalesce("component", "node").alias("comp"), F.posexplode("prefix").alias("place", "key")).select("key", "node", "n", "place", "comp")
+    apart = keys.repartition("key").mapInArrow(lambda it: _prefix_pairs(it, similarity), "a long, b long")
+    groups = connected_components(close.unionByName(similar_pairs(apart, docs, words, similarity)))
+    classes = nodes.join(groups, "node", "left").where((F.col("copies") > 1) | F.col("component").isNotNull()).select("digest", F.coalesce("component", "node").alias("component_id"))
+    return skew_lookup(prints.select("doc_id", "digest"), materialise(classes, "simhash-classes"), "digest").where(F.col("component_id").isNotNull()).select("doc_id", "component_id")
 
 
 def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", **options) -> DataFrame:

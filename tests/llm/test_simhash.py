@@ -119,3 +119,24 @@ def test_repeated_ids_and_odd_tables(spark):
     assert out.count() == 4
     empty = spark.createDataFrame([], DOC)
     assert sh.near_components(empty).count() == 0 and sh.drop_near_duplicates(empty).count() == 0
+
+
+def shingle_jaccard(a: str, b: str, words: int = 5) -> float:
+    x, y = ({tuple(t.split()[i : i + words]) for i in range(max(1, len(t.split()) - words + 1))} for t in (a, b))
+    return len(x & y) / len(x | y)
+
+
+def edited(base: list[str], at: list[int]) -> str:
+    return " ".join("changed" if i in at else w for i, w in enumerate(base))
+
+
+def test_every_pair_from_08_to_085_is_found(spark):
+    rows = []
+    for g in range(150):
+        base = prose(g, 204)
+        rows += [(2 * g, " ".join(base)), (2 * g + 1, edited(base, [20, 60, 100, 140] + [180] * (g % 2)) if g % 3 else " ".join(base[:160]))]
+    text = dict(rows)
+    near = [g for g in range(150) if shingle_jaccard(text[2 * g], text[2 * g + 1]) >= 0.8]
+    assert near and all(shingle_jaccard(text[2 * g], text[2 * g + 1]) < 0.85 for g in near)
+    found = {r["doc_id"]: r["component_id"] for r in sh.near_duplicates(spark.createDataFrame(rows, DOC)).collect()}
+    assert found == {i: 2 * g for g in near for i in (2 * g, 2 * g + 1)}
