@@ -1,7 +1,8 @@
 """A training-data pipeline over ``documents``: each stage reads what its predecessor kept.
 
 Toxic documents go, then those of low quality, then all but one of each group of near duplicates; what is left is mixed
-to the sources' target weights (a document taken more than once becomes that many rows) and encoded.
+to the sources' target weights (a document taken more than once becomes that many rows), encoded, and decoded to tell in
+``round_trip`` whether the tokens give the text back.
 """
 
 from __future__ import annotations
@@ -38,7 +39,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return sentencepiece_fst.encode(docs)
+    return sentencepiece_fst.encode(docs, check=True)
 
 
 STAGES = [
@@ -46,7 +47,7 @@ STAGES = [
     ("quality classifier", shipped(drop_low_quality)),
     ("SimHash near-dedup", shipped(drop_near_copies)),
     ("mixing sources to target weights", shipped(mix_sources)),
-    ("SentencePiece encoding", shipped(encode)),
+    ("SentencePiece encoding and decoding", shipped(encode)),
 ]
 
 #: Learned models, similarity joins and tokenising have no SQL form; tests/llm holds the stages against brute force.

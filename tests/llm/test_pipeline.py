@@ -48,3 +48,9 @@ def test_stages_survive_odd_documents(spark):
             docs = materialise(stage(spark, docs, SF), "test")
             assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars", "score"]
         assert cp.STAGES[-1][1](spark, docs, SF).count() <= 3 * len(data)
+
+
+def test_the_last_stage_decodes_what_it_encoded(spark):
+    docs = spark.createDataFrame([(1, "Some words,  and more of them."), (2, None)], "doc_id long, text string")
+    name, stage = cp.STAGES[-1]
+    assert "decoding" in name and {r["doc_id"]: r["round_trip"] for r in stage(spark, docs, SF).collect()} == {1: True, 2: True}
