@@ -6,7 +6,7 @@ come from inner products, |q - x|^2 = |q|^2 - 2 q.x + |x|^2 with exact norms kep
 serve maximum inner product and Euclidean search.
 
 The query set meets all codes in a grid of cells, a block of queries by a slice of the index: each cell scans its codes by
-table lookups, reranks its best exactly on the original vectors, and passes on k rows a query. Cells have bounded size.
+table lookups, reranks its best and whatever their error bounds leave open exactly on the original vectors, and passes on k rows a query. Cells have bounded size.
 """
 
 from __future__ import annotations
@@ -114,15 +114,17 @@ def unpack(packed: np.ndarray, m: int) -> np.ndarray:
 
 
 def nearest(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, vectors: np.ndarray, packed: np.ndarray, book: Codebook, k: int = 10, rerank: int = 60, metric: str = "euclidean") -> list[tuple[int, int, float]]:
-    """(query, vector, score) for each query's ``k`` nearest of a slice: table scan for ``rerank`` candidates, exact scores for those.
-
-    Equal approximate scores go by id, so of many equal vectors the smallest ids are reranked.
+    """(query, vector, score) for each query's ``k`` nearest of a slice, none missed: the table scan's best ``rerank`` get exact
+    scores, then all rows that their code and its error still allow to be as near as the k-th of those. Ties go to the smaller id.
     """
     order = np.argsort(ids, kind="stable")
     ids, vectors, codes = ids[order], vectors[order], unpack(packed[order], len(book.centroids))
     norms = (vectors**2).sum(axis=1) if metric == "euclidean" else np.zeros(len(ids))
     q = _pad(queries, book.centroids.shape[2]).reshape(len(queries), len(book.centroids), -1)
     tables = np.einsum("qmw,mcw->qmc", q, book.centroids)
+    coded = book.centroids[np.arange(codes.shape[1])[None], codes].reshape(len(ids), -1)[:, : vectors.shape[1]]
+    error, coded_norms = np.sqrt(((vectors - coded) ** 2).sum(axis=1)), (coded**2).sum(axis=1)
+    score = lambda x, y: np.sqrt(((x - y) ** 2).sum(axis=1)) if metric == "euclidean" else -(x @ y)
     out: list[tuple[int, int, float]] = []
     for i in range(len(queries)):
         guess = norms.copy()
@@ -135,8 +137,20 @@ def nearest(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, vectors
             some = np.concatenate([sure, tied[: rerank - len(sure)]])
         else:
             some = np.arange(len(guess))
-        some = some[ids[some] != query_ids[i]]
-        exact = np.sqrt(((vectors[some] - queries[i]) ** 2).sum(axis=1)) if metric == "euclidean" else -(vectors[some] @ queries[i])
+        others = ids != query_ids[i]
+        some = some[others[some]]
+        exact = score(vectors[some], queries[i])
+        if len(exact) >= k:
+            dots, size = (norms - guess) / 2 if metric == "euclidean" else -guess / 2, np.sqrt((queries[i] ** 2).sum())
+            # triangle inequality, Cauchy's for inner products; the slack is for rounding
+            least = np.sqrt(np.maximum(size**2 - 2 * dots + coded_norms, 0)) - error if metric == "euclidean" else -dots - size * error
+            slack = 1e-6 * (1 + size + np.sqrt(coded_norms) + error) * (1 if metric == "euclidean" else 1 + size)
+            others[some] = False
+            more = np.flatnonzero(others & (least - slack <= np.partition(exact, k - 1)[k - 1]))
+            some, exact = np.concatenate([some, more]), np.concatenate([exact, score(vectors[more], queries[i])])
+        else:
+            some = np.flatnonzero(others)
+            exact = score(vectors[some], queries[i])
         best = np.lexsort((ids[some], exact))[:k]
         out += [(int(query_ids[i]), int(v), float(s)) for v, s in zip(ids[some[best]], exact[best], strict=True)]
     return out

@@ -129,3 +129,18 @@ def test_lexicon_is_the_band(spark):
     assert sum(b.bit_count() for b in bitmap) == 1  # "half" alone
     empty = docs.limit(0)
     assert sum(fp.lexicon(empty)) == 0 and fp.fingerprint(empty).count() == 0 and fp.edited(empty, fp.lexicon(empty)).count() == 0
+
+
+def test_a_tight_cluster_larger_than_the_rerank_is_searched_whole():
+    r = np.random.default_rng(8)
+    x = r.standard_normal((3000, 64))
+    x[:1000] = x[0] + 0.05 * r.standard_normal((1000, 64))
+    book, ids = ann.fit(x[::3], rounds=2), np.arange(len(x))
+    packed = ann.pack(ann.encode(x, book))
+    asked = np.arange(0, 3000, 150)
+    for metric in ("euclidean", "inner"):
+        found = ann.nearest(asked, x[asked], ids, x, packed, book, metric=metric)
+        for q in asked:
+            score = np.sqrt(((x - x[q]) ** 2).sum(axis=1)) if metric == "euclidean" else -(x @ x[q])
+            score[q] = np.inf
+            assert [v for i, v, _ in found if i == q] == np.argsort(score, kind="stable")[:10].tolist()
