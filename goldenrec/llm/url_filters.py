@@ -16,6 +16,8 @@ from goldenrec.llm.common import ascii_lower, fresh, table
 #: (verdict, host, path), fixed values of the query's contract.
 LISTED = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
 BAD = "label=bad"
+#: Rules up to which their index is a literal of the plan; that of more is a broadcast row.
+IN_PLAN = 512
 
 
 def host_of(url: Column) -> Column:
@@ -44,23 +46,34 @@ def listed_rule(host: Column, path: Column, rules=LISTED) -> tuple[Column, Colum
     return rule, verdict
 
 
-def mine_rules(labelled: DataFrame, url: str = "url", bad: str = "bad", support: float = 0.002, confidence: float = 0.6, max_rules: int = 512, partitions: int | None = None) -> list[tuple[tuple[str, ...], float, float]]:
+def mine_rules(labelled: DataFrame, url: str = "url", bad: str = "bad", support: float = 0.002, confidence: float = 0.6, partitions: int | None = None) -> list[tuple[tuple[str, ...], float, float]]:
     """Rules (tokens, confidence, support) that conclude ``bad``, strongest first.
 
     Support is relative, so the number of frequent tokens is at most tokens per URL / ``support`` whatever the input,
-    and the rules that reach the driver are at most ``max_rules``. Null URLs give empty baskets; no labels, no rules.
+    and rules that a token, a pair or a set of one token less already covers are pruned before any reach the driver; no
+    other rule is left out. Null URLs give empty baskets; no labels, no rules.
     """
     baskets = labelled.select(F.array_distinct(F.concat(tokens_of(F.col(url)), F.when(F.col(bad), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>")))).alias("items"))
     if baskets.isEmpty():
         return []
     learner = FPGrowth(itemsCol="items", minSupport=support, minConfidence=confidence, **({"numPartitions": partitions} if partitions else {}))
     found = learner.fit(baskets).associationRules.where(F.col("consequent") == F.array(F.lit(BAD)))
-    rows = found.orderBy(F.size("antecedent"), F.desc("confidence"), F.array_join(F.array_sort("antecedent"), " ")).limit(max_rules).collect()
+    found = found.select(F.array_sort("antecedent").alias("items"), "confidence", "support").persist()
+    one = F.transform("items", lambda t: F.array(t))
+    two = F.flatten(F.transform("items", lambda t: F.transform(F.filter("items", lambda u: u > t), lambda u: F.array(t, u))))
+    less = F.transform("items", lambda t: F.array_remove("items", t))
+    parts = found.where(F.size("items") > 1).select("items", "confidence", F.explode(F.concat(one, two, less)).alias("part")).where(F.size("part") < F.size("items"))
+    known = found.select(F.col("items").alias("part"), F.col("confidence").alias("sure"))
+    covered = parts.join(known, "part").where(F.col("sure") >= F.col("confidence")).select("items").distinct()
+    rows = sorted(found.join(covered, "items", "left_anti").collect(), key=lambda r: (len(r["items"]), r["items"]))
+    found.unpersist()
     kept: list[tuple[frozenset, float, float]] = []
+    of: dict[str, list[tuple[frozenset, float]]] = {}  # kept rules by their first token
     for r in rows:  # shorter ones come first; a longer one stays only if it is surer than all it contains
-        items = frozenset(r["antecedent"])
-        if all(not k <= items or c < r["confidence"] for k, c, _ in kept):
+        items = frozenset(r["items"])
+        if all(not k <= items or c < r["confidence"] for t in items for k, c in of.get(t, ())):
             kept.append((items, r["confidence"], r["support"]))
+            of.setdefault(min(items), []).append((items, r["confidence"]))
     return sorted(((tuple(sorted(k)), c, s) for k, c, s in kept), key=lambda x: (-x[1], x[0]))
 
 
@@ -68,12 +81,20 @@ def matched_rules(tokens: Column, rules: list[tuple[tuple[str, ...], float, floa
     """Ids of the rules all of whose tokens occur, found through an inverted index from token to rule ids."""
     if not rules:
         return F.array().cast("array<int>")
+    index = rule_index(rules)
+    posting = F.create_map(*[c for t, ids in sorted(index.items()) for c in (F.lit(t), F.array(*[F.lit(i) for i in ids]))])
+    return _all_tokens_hit(tokens, posting, F.array(*[F.lit(len(items)) for items, _, _ in rules]))
+
+
+def rule_index(rules: list[tuple[tuple[str, ...], float, float]]) -> dict[str, list[int]]:
     index: dict[str, list[int]] = {}
     for n, (items, _, _) in enumerate(rules):
         for t in items:
             index.setdefault(t, []).append(n)
-    posting = F.create_map(*[c for t, ids in sorted(index.items()) for c in (F.lit(t), F.array(*[F.lit(i) for i in ids]))])
-    lengths = F.array(*[F.lit(len(items)) for items, _, _ in rules])
+    return index
+
+
+def _all_tokens_hit(tokens: Column, posting: Column, lengths: Column) -> Column:
     hits = F.flatten(F.filter(F.transform(tokens, lambda t: F.try_element_at(posting, t)), lambda x: x.isNotNull()))
     return F.filter(F.array_distinct(hits), lambda i: F.size(F.filter(hits, lambda j: j == i)) == F.get(lengths, i))
 
@@ -85,7 +106,13 @@ def judge_urls(pages: DataFrame, rules, listed=LISTED, url: str = "url") -> Data
     path and are allowed; repeated rows are judged alike. Clashing names get an underscore.
     """
     host, path, rule, verdict, mined = fresh(pages.columns, "host", "path", "rule", "verdict", "mined")
-    out = pages.withColumns({host: host_of(F.col(url)), path: path_of(F.col(url)), mined: matched_rules(tokens_of(F.col(url)), rules)})
+    if len(rules) <= IN_PLAN:
+        out = pages.withColumn(mined, matched_rules(tokens_of(F.col(url)), rules))
+    else:
+        posting, lengths = fresh([*pages.columns, mined], "posting", "lengths")
+        index = pages.sparkSession.createDataFrame([(rule_index(rules), [len(items) for items, _, _ in rules])], f"{posting} map<string, array<int>>, {lengths} array<int>")
+        out = pages.crossJoin(F.broadcast(index)).withColumn(mined, _all_tokens_hit(tokens_of(F.col(url)), F.col(posting), F.col(lengths))).drop(posting, lengths)
+    out = out.select(*pages.columns, host_of(F.col(url)).alias(host), path_of(F.col(url)).alias(path), mined)
     named, said = listed_rule(F.col(host), F.col(path), listed)
     return out.withColumns({rule: named, verdict: F.coalesce(said, F.when(F.size(mined) > 0, "block").otherwise("allow"))})
 

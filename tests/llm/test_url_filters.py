@@ -53,3 +53,20 @@ def test_no_labels_no_rules(spark):
     empty = spark.createDataFrame([], "url string, bad boolean")
     assert uf.mine_rules(empty) == []
     assert uf.judge_urls(empty, []).count() == 0
+
+
+def test_redundant_rules_do_not_crowd_out_others(spark):
+    words = [f"w{i}x{j}" for i in range(3) for j in range(10)]
+    rows = [(f"http://{'/'.join(words[10 * i : 10 * i + 10])}/{n}", True) for i in range(3) for n in range(10)]
+    rows += [(f"http://{u}", bad) for u, bad in (("p/q/r", True), ("p/q", False), ("p/r", False), ("q/r", False)) for _ in range(10)]
+    labelled = spark.createDataFrame(rows, "url string, bad boolean")
+    rules = uf.mine_rules(labelled, support=0.1, confidence=0.6, partitions=4)
+    assert {items for items, _, _ in rules} == {(w,) for w in words} | {("p", "q", "r")}
+    verdicts = {r["url"]: r["verdict"] for r in uf.judge_urls(labelled, rules, listed=()).collect()}
+    assert all((verdicts[u] == "block") == bad for u, bad in rows)
+
+
+def test_more_rules_than_a_plan_holds(spark):
+    rules = [((f"t{i}", "a"), 0.9, 0.1) for i in range(uf.IN_PLAN + 1)]
+    pages = spark.createDataFrame([("http://a/t0",), ("http://a/t512/t7",), ("http://t3",), (None,)], "url string")
+    assert [sorted(r["mined"]) for r in uf.judge_urls(pages, rules, listed=()).collect()] == [[0], [7, 512], [], []]
