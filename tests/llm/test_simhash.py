@@ -140,3 +140,12 @@ def test_every_pair_from_08_to_085_is_found(spark):
     assert near and all(shingle_jaccard(text[2 * g], text[2 * g + 1]) < 0.85 for g in near)
     found = {r["doc_id"]: r["component_id"] for r in sh.near_duplicates(spark.createDataFrame(rows, DOC)).collect()}
     assert found == {i: 2 * g for g in near for i in (2 * g, 2 * g + 1)}
+
+
+def test_a_repeated_line_or_a_short_text_below_08_is_no_copy(spark):
+    line = " ".join(prose(7, 8)) + " "
+    rows = [(1, line * 50 + " ".join(prose(1))), (2, line * 50 + " ".join(prose(2)))]
+    for g in range(10):
+        base = prose(100 + g, 10)
+        rows += [(10 + 2 * g, " ".join(base)), (11 + 2 * g, " ".join([*base[:-1], "other"]))]  # 5 of 7 shingles
+    assert sh.near_duplicates(spark.createDataFrame(rows, DOC)).count() == 0
