@@ -1,12 +1,16 @@
 """Approximate nearest neighbours by score-aware anisotropic quantisation, four-bit table scans and exact reranking.
 
-A residual parallel to its vector changes large inner products most, so it is penalised more than a residual across:
-codebooks of 16 centroids a subspace are fitted, and vectors encoded by coordinate descent, under that loss. Distances
-come from inner products, |q - x|^2 = |q|^2 - 2 q.x + |x|^2 with exact norms kept beside the codes, so the same codes
-serve maximum inner product and Euclidean search.
-
-The query set meets all codes in a grid of cells, a block of queries by a slice of the index: each cell scans its codes by
-table lookups, reranks its best and whatever their error bounds leave open exactly on the original vectors, and passes on k rows a query. Cells have bounded size.
+Coarse cells (k-means on the fitting sample) take out the large part of a vector; its residual is kept as a length and a
+direction. A direction's residual parallel to itself changes the inner products of close queries most, so it is penalised
+more than one across: codebooks of 16 centroids a subspace are fitted, and directions encoded by coordinate descent, under
+that loss. As lengths are exact, a tight cluster is told apart as finely as a spread one. Distances come from inner products,
+|q - x|^2 = |q - c|^2 + s^2 - 2 s (q - c).u, so the same codes serve maximum inner product and Euclidean search.
+
+The scan sees codes alone. A query first scans its home cell, which bounds the distance of its k-th neighbour; then it scans
+the other cells that the triangle inequality leaves within that bound, in a grid of blocks of queries by slices of cells, all
+of bounded size. Every row gets an interval, its estimate and ``width`` standard errors about it; rows whose interval begins
+below the k-th smallest end of the query's intervals are candidates, however many these are. Only candidates meet their
+original vectors, for exact scores.
 """
 
 from __future__ import annotations
@@ -24,9 +28,13 @@ from goldenrec.llm.common import materialise, table
 
 #: Vectors to fit codebooks on, at most.
 SAMPLE = 8192
-#: Rows of the index and queries of a cell, about.
-SLICE, BLOCK = 8192, 1024
+#: Codes of a slice and queries of a block, about; estimates computed at a time.
+SLICE, BLOCK, TILE = 8192, 1024, 1 << 20
 CENTROIDS = 16
+#: Vectors a coarse cell has on average, and most cells.
+CELL, CELLS = 1024, 1024
+#: Standard errors on either side of an estimate: more of them find more of the neighbours and rerank more rows.
+WIDTH = 1.25
 
 
 @dataclass(frozen=True)
@@ -113,47 +121,53 @@ def unpack(packed: np.ndarray, m: int) -> np.ndarray:
     return np.stack([packed & 15, packed >> 4], axis=2).reshape(len(packed), -1)[:, :m]
 
 
-def nearest(query_ids: np.ndarray, queries: np.ndarray, ids: np.ndarray, vectors: np.ndarray, packed: np.ndarray, book: Codebook, k: int = 10, rerank: int = 60, metric: str = "euclidean") -> list[tuple[int, int, float]]:
-    """(query, vector, score) for each query's ``k`` nearest of a slice, none missed: the table scan's best ``rerank`` get exact
-    scores, then all rows that their code and its error still allow to be as near as the k-th of those. Ties go to the smaller id.
-    """
-    order = np.argsort(ids, kind="stable")
-    ids, vectors, codes = ids[order], vectors[order], unpack(packed[order], len(book.centroids))
-    norms = (vectors**2).sum(axis=1) if metric == "euclidean" else np.zeros(len(ids))
-    q = _pad(queries, book.centroids.shape[2]).reshape(len(queries), len(book.centroids), -1)
-    tables = np.einsum("qmw,mcw->qmc", q, book.centroids)
-    coded = book.centroids[np.arange(codes.shape[1])[None], codes].reshape(len(ids), -1)[:, : vectors.shape[1]]
-    error, coded_norms = np.sqrt(((vectors - coded) ** 2).sum(axis=1)), (coded**2).sum(axis=1)
-    score = lambda x, y: np.sqrt(((x - y) ** 2).sum(axis=1)) if metric == "euclidean" else -(x @ y)
-    out: list[tuple[int, int, float]] = []
-    for i in range(len(queries)):
-        guess = norms.copy()
-        for j in range(codes.shape[1]):
-            guess -= 2 * tables[i, j].take(codes[:, j])
-        guess[ids == query_ids[i]] = np.inf
-        if len(guess) > rerank:
-            edge = np.partition(guess, rerank - 1)[rerank - 1]
-            sure, tied = np.flatnonzero(guess < edge), np.flatnonzero(guess == edge)
-            some = np.concatenate([sure, tied[: rerank - len(sure)]])
-        else:
-            some = np.arange(len(guess))
-        others = ids != query_ids[i]
-        some = some[others[some]]
-        exact = score(vectors[some], queries[i])
-        if len(exact) >= k:
-            dots, size = (norms - guess) / 2 if metric == "euclidean" else -guess / 2, np.sqrt((queries[i] ** 2).sum())
-            # triangle inequality, Cauchy's for inner products; the slack is for rounding
-            least = np.sqrt(np.maximum(size**2 - 2 * dots + coded_norms, 0)) - error if metric == "euclidean" else -dots - size * error
-            slack = 1e-6 * (1 + size + np.sqrt(coded_norms) + error) * (1 if metric == "euclidean" else 1 + size)
-            others[some] = False
-            more = np.flatnonzero(others & (least - slack <= np.partition(exact, k - 1)[k - 1]))
-            some, exact = np.concatenate([some, more]), np.concatenate([exact, score(vectors[more], queries[i])])
-        else:
-            some = np.flatnonzero(others)
-            exact = score(vectors[some], queries[i])
-        best = np.lexsort((ids[some], exact))[:k]
-        out += [(int(query_ids[i]), int(v), float(s)) for v, s in zip(ids[some[best]], exact[best], strict=True)]
-    return out
+def decode(codes: np.ndarray, book: Codebook, dims: int) -> np.ndarray:
+    return book.centroids[np.arange(codes.shape[1])[None], codes].reshape(len(codes), -1)[:, :dims]
+
+
+def byte_tables(queries: np.ndarray, book: Codebook) -> np.ndarray:
+    """(queries, bytes, 256): inner products of the queries with what each byte, two codes, stands for."""
+    m, _, width = book.centroids.shape
+    one = np.einsum("qmw,mcw->qmc", _pad(queries, width).reshape(len(queries), m, width), book.centroids)
+    one = np.pad(one, ((0, 0), (0, m % 2), (0, 0)))
+    return (one[:, 1::2, :, None] + one[:, ::2, None, :]).reshape(len(queries), -1, 256).astype(np.float32)
+
+
+def scan(queries: np.ndarray, centre: np.ndarray, packed: np.ndarray, norm: np.ndarray, error: np.ndarray, book: Codebook, metric: str, width: float = WIDTH) -> tuple[np.ndarray, np.ndarray]:
+    """(queries, rows) ends of the intervals of squared distances, or of negated inner products, from the codes of one cell."""
+    q = queries - centre if metric == "euclidean" else queries
+    dots, tables = np.zeros((len(q), len(packed)), dtype=np.float32), byte_tables(q, book)
+    for j in range(packed.shape[1]):
+        dots += tables[:, j].take(packed[:, j], axis=1)
+    size, spread = np.linalg.norm(q, axis=1)[:, None], width / np.sqrt(queries.shape[1])
+    if metric == "euclidean":
+        guess, half = size**2 + norm**2 - 2 * norm * dots, 2 * spread * size * norm * error
+    else:
+        guess, half = -(q @ centre)[:, None] - norm * dots, spread * size * norm * error
+    return guess - half, guess + half
+
+
+def coarse(x: np.ndarray, cells: int, rounds: int = 8, seed: int = 6) -> np.ndarray:
+    """Centres of ``cells`` cells by k-means."""
+    centres = x[np.random.default_rng(seed).choice(len(x), cells, replace=len(x) < cells)].copy()
+    for _ in range(rounds):
+        own = nearest_centre(x, centres)
+        total, count = np.zeros_like(centres), np.bincount(own, minlength=cells)
+        np.add.at(total, own, x)
+        centres[count > 0] = total[count > 0] / count[count > 0, None]
+    return centres
+
+
+def nearest_centre(x: np.ndarray, centres: np.ndarray) -> np.ndarray:
+    return ((centres**2).sum(axis=1) - 2 * x @ centres.T).argmin(axis=1)
+
+
+def least_scores(x: np.ndarray, centres: np.ndarray, reach: np.ndarray, metric: str) -> np.ndarray:
+    """(queries, cells): a bound below all squared distances, or negated inner products, to a cell's vectors."""
+    if metric == "euclidean":
+        apart = np.sqrt(np.maximum((x**2).sum(axis=1)[:, None] + (centres**2).sum(axis=1) - 2 * x @ centres.T, 0))
+        return np.maximum(apart - reach, 0) ** 2
+    return -(x @ centres.T) - np.linalg.norm(x, axis=1)[:, None] * reach
 
 
 # -- on Spark --------------------------------------------------------------------------------------------------------
@@ -168,21 +182,51 @@ def usable(vectors: DataFrame, vec_id: str = "vec_id", embedding: str = "embeddi
     return good.where(F.size("embedding") == (size["d"] if size else 0))
 
 
-def build_index(vectors: DataFrame, width: int = 2, most: int = SAMPLE) -> tuple[DataFrame, Codebook]:
-    """(index with vec_id, embedding, code; codebook). The codebook is fitted on at most ``most`` vectors by a hash of the id; every row is encoded."""
+@dataclass(frozen=True)
+class Index:
+    """codes (cell, vec_id, code, norm, error) and vectors (vec_id, embedding) are tables; a cell has a centre, a reach, the
+    greatest distance of its vectors, and a number of slices."""
+
+    codes: DataFrame
+    vectors: DataFrame
+    book: Codebook
+    centres: np.ndarray
+    reach: np.ndarray
+    slices: np.ndarray
+    k: int
+
+
+def build_index(vectors: DataFrame, width: int = 2, most: int = SAMPLE, k: int = 10) -> Index:
+    """Index of ``vectors`` (vec_id, embedding) for searches of up to ``k`` neighbours.
+
+    Cells and codebooks are fitted on at most ``most`` vectors by a hash of the id; every row is encoded. Of equal vectors
+    the k + 1 smallest ids stand for all: no other can be among the k nearest of any query, for ties go to smaller ids.
+    An empty table gives an index that finds nothing.
+    """
     rows = vectors.orderBy(F.xxhash64(F.lit("ann"), "vec_id"), "vec_id").limit(most).select("embedding").collect()
-    if not rows:
-        return vectors.withColumn("code", F.lit(b"")), Codebook(np.zeros((1, CENTROIDS, width)), 1.0)
-    book = fit(np.array([r["embedding"] for r in rows]), width)
+    sample = np.array([r["embedding"] for r in rows], dtype=float) if rows else np.zeros((1, 1))
+    alike = Window.partitionBy("embedding").orderBy("vec_id")
+    first = materialise(vectors.select("vec_id", "embedding", F.row_number().over(alike).alias("copy")).where(F.col("copy") <= k + 1).drop("copy"), "ann-vectors")
+    centres = coarse(sample, min(CELLS, max(1, first.count() // CELL)))
+    book = fit(_directions(sample - centres[nearest_centre(sample, centres)]), width)
 
     def encode_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for at in range(0, whole.num_rows, 1024):
                 b = whole.slice(at, 1024)
-                packed = pack(encode(_matrix(b.column(1)), book))
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([x.tobytes() for x in packed], type=pa.binary())], ["vec_id", "embedding", "code"])
+                x = _matrix(b.column(1))
+                cell = nearest_centre(x, centres)
+                rest = x - centres[cell]
+                codes = encode(u := _directions(rest), book)
+                error = np.linalg.norm(u - decode(codes, book, u.shape[1]), axis=1)
+                columns = [cell.astype(np.int32), b.column(0), [c.tobytes() for c in pack(codes)], np.linalg.norm(rest, axis=1), error]
+                yield pa.RecordBatch.from_arrays([c if isinstance(c, pa.Array) else pa.array(c) for c in columns], ["cell", "vec_id", "code", "norm", "error"])
 
-    return vectors.mapInArrow(encode_rows, "vec_id long, embedding array<double>, code binary"), book
+    codes = materialise(first.mapInArrow(encode_rows, "cell int, vec_id long, code binary, norm double, error double"), "ann-codes")
+    reach, slices = np.zeros(len(centres)), np.zeros(len(centres), dtype=np.int64)
+    for r in codes.groupBy("cell").agg(F.count(F.lit(1)).alias("n"), F.max("norm").alias("far")).collect():  # a row a cell
+        reach[r["cell"]], slices[r["cell"]] = r["far"], -(-r["n"] // SLICE)
+    return Index(codes, first, book, centres, reach, slices, k)
 
 
 def _matrix(column: pa.Array) -> np.ndarray:
@@ -192,37 +236,93 @@ def _matrix(column: pa.Array) -> np.ndarray:
     return flat.reshape(len(column), -1) if len(column) else np.zeros((0, 1))
 
 
-def search(index: DataFrame, book: Codebook, queries: DataFrame, k: int = 10, rerank: int = 60, metric: str = "euclidean", slices: int | None = None, blocks: int | None = None) -> DataFrame:
-    """(query_id, rank, vec_id, score): each query's ``k`` nearest rows of the index but its own id, nearest first, ties to the smaller id.
-
-    A query repeated under one id is one query (the first by its vector). score is the exact distance, or the inner product
-    under ``metric="inner"``. Too small an index gives all its rows; no queries, no rows.
-    """
-    queries = queries.groupBy("vec_id").agg(F.min("embedding").alias("embedding"))
-    slices = slices or max(64, ceil(index.count() / SLICE))
+def _probes(batches: Iterator[pa.RecordBatch], index: tuple, metric: str, home: bool) -> Iterator[pa.RecordBatch]:
+    """A row for each slice a query scans: those of its home cell, or those of all other cells within its bound."""
+    centres, reach, slices = index
+    held = np.flatnonzero(slices)
+    for whole in batches:
+        for at in range(0, whole.num_rows, 512):
+            b = whole.slice(at, 512)
+            x, bound = _matrix(b.column(1)), b.column(2).to_numpy(zero_copy_only=False)
+            least = least_scores(x, centres, reach, metric)
+            least[:, slices == 0] = np.inf
+            first = least.argmin(axis=1) if metric != "euclidean" else held[nearest_centre(x, centres[held])] if len(held) else np.zeros(len(x), dtype=np.int64)
+            if home:
+                asked = np.zeros(least.shape, dtype=bool)
+                asked[np.arange(len(x)), first] = True
+            else:
+                asked = least <= bound[:, None] + 1e-9 * (1 + np.abs(bound[:, None]))
+                asked[np.arange(len(x)), first] = False
+            asked &= slices > 0
+            row, cell = np.nonzero(asked)
+            times = slices[cell]
+            row, cell = np.repeat(row, times), np.repeat(cell, times)
+            part = np.arange(len(row)) - np.repeat(np.cumsum(times) - times, times)
+            yield pa.RecordBatch.from_arrays([pa.array(cell.astype(np.int32)), pa.array(part.astype(np.int32)), *[c.take(pa.array(row)) for c in b.columns]], ["cell", "slice", "query_id", "query", "bound"])
+
+
+def candidates(index: Index, queries: DataFrame, metric: str = "euclidean", blocks: int | None = None, width: float = WIDTH) -> DataFrame:
+    """(query_id, vec_id) pairs that the codes leave open, for ``queries`` (query_id, query)."""
+    k, book, centres, cells = index.k, index.book, index.centres, (index.centres, index.reach, index.slices)
     blocks = blocks or max(1, ceil(queries.count() / BLOCK))
-    slice_, block = F.pmod(F.xxhash64(F.lit("slice"), "vec_id"), F.lit(slices)), F.pmod(F.xxhash64(F.lit("block"), "vec_id"), F.lit(blocks))
-    left = queries.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(slices - 1).cast("long"))).alias("slice"), block.alias("block"), "vec_id", "embedding")
-    right = index.select(slice_.alias("slice"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("block"), "vec_id", "embedding", "code")
+    block = F.pmod(F.xxhash64(F.lit("block"), "query_id"), F.lit(blocks)).cast("int")
+    sizes = queries.sparkSession.createDataFrame([(c, int(n)) for c, n in enumerate(index.slices)], "cell int, slices int")  # CELLS rows at most
+    slice_ = F.pmod(F.xxhash64(F.lit("slice"), "vec_id"), F.col("slices")).cast("int")
+    dealt = index.codes.join(F.broadcast(sizes), "cell").withColumns({"slice": slice_, "block": F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))}).drop("slices")
 
-    def cell(q: pa.Table, x: pa.Table) -> pa.Table:
-        found: list[tuple[int, int, float]] = []
+    def meet(q: pa.Table, x: pa.Table) -> pa.Table:
+        found = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0), np.empty(0))]
         if q.num_rows and x.num_rows:
+            centre, asked, bound, vectors = centres[q["cell"][0].as_py()], q["query_id"].to_numpy(), q["bound"].to_numpy(), _matrix(q["query"])
             packed = np.frombuffer(b"".join(x["code"].to_pylist()), dtype=np.uint8).reshape(x.num_rows, -1)
-            found = nearest(q["vec_id"].to_numpy(), _matrix(q["embedding"]), x["vec_id"].to_numpy(), _matrix(x["embedding"]), packed, book, k, rerank, metric)
-        columns = list(zip(*found, strict=True)) or [[], [], []]
-        return pa.table({"query_id": pa.array(columns[0], pa.int64()), "vec_id": pa.array(columns[1], pa.int64()), "score": pa.array(columns[2], pa.float64())})
+            ids, norm, error = x["vec_id"].to_numpy(), x["norm"].to_numpy(), x["error"].to_numpy()
+            step = max(1, TILE // x.num_rows)
+            for at in range(0, len(asked), step):
+                some = slice(at, at + step)
+                low, high = scan(vectors[some], centre, packed, norm, error, book, metric, width)
+                own = asked[some, None] == ids
+                low[own] = high[own] = np.inf
+                edge = bound[some] if high.shape[1] < k else np.minimum(bound[some], np.partition(high, k - 1, axis=1)[:, k - 1])
+                row, column = np.nonzero((low <= edge[:, None]) & ~own)
+                found.append((asked[some][row], ids[column], low[row, column], high[row, column]))
+        columns = [np.concatenate(c) for c in zip(*found, strict=True)]
+        return pa.table(dict(zip(("query_id", "vec_id", "low", "high"), map(pa.array, columns), strict=True)))
+
+    def round_(asked: DataFrame, home: bool) -> DataFrame:
+        sent = asked.mapInArrow(lambda it: _probes(it, cells, metric, home), "cell int, slice int, query_id long, query array<double>, bound double").withColumn("block", block)
+        on = ("cell", "slice", "block")
+        return materialise(sent.groupBy(*on).cogroup(dealt.groupBy(*on)).applyInArrow(meet, "query_id long, vec_id long, low double, high double"), "ann-candidates")
+
+    def bounds(rows: DataFrame) -> DataFrame:
+        """The k-th smallest end of each query's intervals, where it has so many."""
+        nth = F.row_number().over(Window.partitionBy("query_id").orderBy("high"))
+        return rows.select("query_id", "high", nth.alias("nth")).where(F.col("nth") <= k).groupBy("query_id").agg(F.max("nth").alias("nth"), F.max("high").alias("bound")).where(F.col("nth") == k).select("query_id", "bound")
+
+    near = round_(queries.withColumn("bound", F.lit(float("inf"))), True)
+    within = queries.join(bounds(near), "query_id", "left").select("query_id", "query", F.coalesce("bound", F.lit(float("inf"))).alias("bound"))
+    both = near.unionByName(round_(within, False))
+    return both.join(bounds(both), "query_id", "left").where(F.col("bound").isNull() | (F.col("low") <= F.col("bound"))).select("query_id", "vec_id").distinct()
+
+
+def search(index: Index, queries: DataFrame, metric: str = "euclidean", blocks: int | None = None, width: float = WIDTH) -> DataFrame:
+    """(query_id, rank, vec_id, score): each query's ``index.k`` nearest rows of the index but its own id, nearest first, ties to the smaller id.
 
-    near = left.groupBy("slice", "block").cogroup(right.groupBy("slice", "block")).applyInArrow(cell, "query_id long, vec_id long, score double")
+    A query repeated under one id is one query (the first by its vector). score is the exact distance, or the inner product
+    under ``metric="inner"``. Too small an index gives all its rows; no queries, no rows.
+    """
+    queries = materialise(queries.groupBy(F.col("vec_id").alias("query_id")).agg(F.min("embedding").alias("query")), "ann-queries")
+    pairs = candidates(index, queries, metric, blocks, width).join(index.vectors, "vec_id").join(queries, "query_id")
+    each = (lambda x, y: (x - y) * (x - y)) if metric == "euclidean" else (lambda x, y: -x * y)
+    total = F.aggregate(F.zip_with("embedding", "query", each), F.lit(0.0), lambda s, x: s + x)
+    scored = pairs.select("query_id", "vec_id", (F.sqrt(total) if metric == "euclidean" else total).alias("score"))
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
-    out = near.withColumn("rank", rank).where(F.col("rank") <= k)
+    out = scored.withColumn("rank", rank).where(F.col("rank") <= index.k)
     return out.select("query_id", "rank", "vec_id", (F.col("score") if metric == "euclidean" else -F.col("score")).alias("score"))
 
 
 def op7_ann(spark: SparkSession, sf_dir: str) -> DataFrame:
-    vectors = materialise(usable(table(spark, sf_dir, "embeddings")), "ann-vectors")
-    index, book = build_index(vectors)
-    return search(materialise(index, "ann-index"), book, vectors.where(F.col("vec_id") % 100 == 0))
+    vectors = materialise(usable(table(spark, sf_dir, "embeddings")), "ann-usable")
+    return search(build_index(vectors), vectors.where(F.col("vec_id") % 100 == 0))
 
 
 QUERIES = {"op7_ann": op7_ann}

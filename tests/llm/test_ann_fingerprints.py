@@ -34,9 +34,9 @@ def test_search_finds_the_exact_neighbours(spark):
     rows += [(2000, None, None), (2100, [0.0] * 20, None), (2200, [float("nan")] * 20, None), (2300, [1.0, None] + [1.0] * 18, None), (2400, [1.0, 2.0], None), (None, [1.0] * 20, None), (2500, [float("inf")] + [1.0] * 19, None)]
     v = ann.usable(spark.createDataFrame(rows, VEC)).cache()
     assert v.count() == 1500
-    index, book = ann.build_index(v)
+    index = ann.build_index(v)
     got: dict[int, list] = {}
-    for r in ann.search(index, book, v.where(F.col("vec_id") % 100 == 0)).orderBy("query_id", "rank").collect():
+    for r in ann.search(index, v.where(F.col("vec_id") % 100 == 0)).orderBy("query_id", "rank").collect():
         got.setdefault(r["query_id"], []).append((r["score"], r["vec_id"]))
     want = brute(rows)
     assert set(got) == set(want)
@@ -49,11 +49,9 @@ def test_search_finds_the_exact_neighbours(spark):
 
 def test_few_vectors_and_none(spark):
     v = ann.usable(spark.createDataFrame([(0, [1.0, 2.0], None), (1, [2.0, 2.0], None), (1, [2.0, 2.0], None)], VEC))
-    index, book = ann.build_index(v)
-    assert [(r["query_id"], r["vec_id"], r["score"]) for r in ann.search(index, book, v.where("vec_id = 0")).collect()] == [(0, 1, 1.0), (0, 1, 1.0)]
+    assert [(r["query_id"], r["vec_id"], r["score"]) for r in ann.search(ann.build_index(v), v.where("vec_id = 0")).collect()] == [(0, 1, 1.0), (0, 1, 1.0)]
     none = ann.usable(spark.createDataFrame([], VEC))
-    index, book = ann.build_index(none)
-    assert ann.search(index, book, none).count() == 0
+    assert ann.search(ann.build_index(none), none).count() == 0
 
 
 def test_anisotropic_codes_beat_plain_ones_on_parallel_error():
@@ -75,8 +73,7 @@ def test_anisotropic_codes_beat_plain_ones_on_parallel_error():
 def test_inner_products(spark):
     rows = [(i, v.tolist(), None) for i, v in enumerate(vectors(400))]
     v = ann.usable(spark.createDataFrame(rows, VEC))
-    index, book = ann.build_index(v)
-    got = [r["vec_id"] for r in ann.search(index, book, v.where("vec_id = 100"), metric="inner").orderBy("rank").collect()]
+    got = [r["vec_id"] for r in ann.search(ann.build_index(v), v.where("vec_id = 100"), metric="inner").orderBy("rank").collect()]
     x = vectors(400).astype(float)
     dots = x @ x[100]
     dots[100] = -np.inf
@@ -131,16 +128,67 @@ def test_lexicon_is_the_band(spark):
     assert sum(fp.lexicon(empty)) == 0 and fp.fingerprint(empty).count() == 0 and fp.edited(empty, fp.lexicon(empty)).count() == 0
 
 
-def test_a_tight_cluster_larger_than_the_rerank_is_searched_whole():
+def spread_and_tight(n=3000, d=64):
+    """Spread vectors, a third of all in one tight cluster, and a smaller, much tighter one."""
     r = np.random.default_rng(8)
-    x = r.standard_normal((3000, 64))
-    x[:1000] = x[0] + 0.05 * r.standard_normal((1000, 64))
-    book, ids = ann.fit(x[::3], rounds=2), np.arange(len(x))
-    packed = ann.pack(ann.encode(x, book))
-    asked = np.arange(0, 3000, 150)
-    for metric in ("euclidean", "inner"):
-        found = ann.nearest(asked, x[asked], ids, x, packed, book, metric=metric)
-        for q in asked:
-            score = np.sqrt(((x - x[q]) ** 2).sum(axis=1)) if metric == "euclidean" else -(x @ x[q])
-            score[q] = np.inf
-            assert [v for i, v, _ in found if i == q] == np.argsort(score, kind="stable")[:10].tolist()
+    x = r.standard_normal((n, d))
+    x[: n // 3] = x[0] + 0.05 * r.standard_normal((n // 3, d))
+    x[n // 3 : n // 2] = x[n // 3] + 0.002 * r.standard_normal((n // 2 - n // 3, d))
+    return x
+
+
+def recall_of(found, x, asked, metric):
+    hits = 0
+    for q in asked:
+        score = ((x - x[q]) ** 2).sum(axis=1) if metric == "euclidean" else -(x @ x[q])
+        score[q] = np.inf
+        hits += len(set(np.argsort(score, kind="stable")[:10].tolist()) & found.get(int(q), set()))
+    return hits / (10 * len(asked))
+
+
+def test_codes_choose_few_candidates_and_find_the_neighbours(spark, monkeypatch):
+    monkeypatch.setattr(ann, "CELL", 250)
+    monkeypatch.setattr(ann, "SLICE", 200)  # hot cells are cut
+    x = spread_and_tight()
+    v = spark.createDataFrame([(i, u.tolist()) for i, u in enumerate(x)], "vec_id long, embedding array<double>")
+    index, asked = ann.build_index(v), np.arange(0, len(x), 50)
+    queries = v.where("vec_id % 50 = 0").select(F.col("vec_id").alias("query_id"), F.col("embedding").alias("query"))
+    for metric, least in (("euclidean", 0.95), ("inner", 0.9)):
+        pairs: dict[int, set] = {}
+        rows = ann.candidates(index, queries, metric, blocks=3).collect()
+        for r in rows:
+            pairs.setdefault(r["query_id"], set()).add(r["vec_id"])
+        assert recall_of(pairs, x, asked, metric) >= least, metric
+        assert metric != "euclidean" or len(rows) < 0.05 * len(x) * len(asked)
+    # codes dealt to wrong rows find hardly anything, so it is they that choose
+    order = index.codes.orderBy("cell", "vec_id").collect()
+    mixed = [(a["cell"], a["vec_id"], bytes(b["code"]), a["norm"], a["error"]) for a, b in zip(order, order[7:] + order[:7], strict=True)]
+    wrong = ann.Index(spark.createDataFrame(mixed, index.codes.schema), index.vectors, index.book, index.centres, index.reach, index.slices, index.k)
+    pairs = {}
+    for r in ann.candidates(wrong, queries).collect():
+        pairs.setdefault(r["query_id"], set()).add(r["vec_id"])
+    assert recall_of(pairs, x, asked, "euclidean") < 0.6
+
+
+def test_recall_of_the_given_vectors_through_the_query(spark):
+    out: dict[int, list] = {}
+    for r in ann.op7_ann(spark, "/root/testdata/sf0.1").collect():
+        out.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
+    rows = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet").orderBy("vec_id").collect()
+    ids, x = [r["vec_id"] for r in rows], np.array([r["embedding"] for r in rows], dtype=float)
+    hits = 0
+    for i in (i for i, v in enumerate(ids) if v % 100 == 0):
+        d = np.sqrt(((x - x[i]) ** 2).sum(axis=1))
+        got = sorted(out[ids[i]])
+        assert [r for r, _, _ in got] == list(range(1, 11)) and [s for _, _, s in got] == sorted(s for _, _, s in got)
+        assert all(abs(d[ids.index(v)] - s) < 1e-12 for _, v, s in got)
+        d[i] = np.inf
+        hits += len({ids[j] for j in np.argsort(d, kind="stable")[:10]} & {v for _, v, _ in got})
+    assert hits >= 0.95 * 10 * len(out)
+
+
+def test_a_group_of_equal_vectors_is_searched_by_its_smallest_ids(spark):
+    rows = [(i, [1.0, 2.0, 3.0]) for i in range(400)] + [(i, [float(i), 1.0, 0.0]) for i in range(400, 420)]
+    v = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    found = ann.search(ann.build_index(v), v.where("vec_id in (0, 300)")).orderBy("query_id", "rank").collect()
+    assert [(r["query_id"], r["vec_id"], r["score"]) for r in found] == [(0, i, 0.0) for i in range(1, 11)] + [(300, i, 0.0) for i in range(10)]
