@@ -13,6 +13,9 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from goldenrec.operators.components import connected_components
+from goldenrec.plans.storage import materialise
+
 
 class MatchEngine(Protocol):
     def links(self, records: DataFrame) -> DataFrame:
@@ -45,34 +48,19 @@ def star_links(clusters: DataFrame, rule: str = "exact") -> DataFrame:
     return clusters.where("record_id <> cluster_id").select(F.col("cluster_id").alias("left_id"), F.col("record_id").alias("right_id"), F.lit(1.0).alias("score"), F.lit(rule).alias("rule"))
 
 
-def components(links: DataFrame, checkpoint=lambda df: df.checkpoint(), max_rounds: int = 50) -> DataFrame:
-    """(record_id, cluster_id): connected components with the smallest id as label, by star contraction.
+def components(links: DataFrame) -> DataFrame:
+    """(record_id, cluster_id): connected components of links with the smallest id as label."""
+    found = connected_components(links.select(F.col("left_id").alias("a"), F.col("right_id").alias("b")))
+    return found.select(F.col("node").alias("record_id"), F.col("component").alias("cluster_id"))
 
-    Each round hangs the neighbours of a node on its smallest neighbour; the lineage is cut every round.
-    """
-    edges = checkpoint(links.select(F.greatest("left_id", "right_id").alias("a"), F.least("left_id", "right_id").alias("b")).where("a <> b").distinct())
-    for _ in range(max_rounds):
-        both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy(F.col("a").alias("u")).agg(F.min("b").alias("m")).withColumn("m", F.least("u", "m"))
-        large = edges.join(least, edges["b"] == least["u"]).select("a", F.col("m").alias("b")).where("a <> b").distinct()
-        down = large.groupBy(F.col("a").alias("u")).agg(F.min("b").alias("m"))
-        small = large.join(down, large["a"] == down["u"]).where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(down.select(F.col("u").alias("a"), F.col("m").alias("b"))).distinct()
-        new = checkpoint(small)
-        changed = not (new.exceptAll(edges).isEmpty() and edges.exceptAll(new).isEmpty())
-        edges = new
-        if not changed:
-            roots = edges.select(F.col("b").alias("record_id"), F.col("b").alias("cluster_id")).distinct()
-            return edges.select(F.col("a").alias("record_id"), F.col("b").alias("cluster_id")).unionByName(roots)
-    raise RuntimeError(f"components did not settle in {max_rounds} rounds")
-
-
-def match_rules(records: DataFrame, rules: dict[str, list[str]], **options) -> DataFrame:
+
+def match_rules(records: DataFrame, rules: dict[str, list[str]]) -> DataFrame:
     """Clusters under several exact rules: records linked by any rule, closed transitively."""
     links = None
     for name, keys in rules.items():
         own = star_links(match_exact(records, keys), name)
         links = own if links is None else links.unionByName(own)
-    return components(links, **options)
+    return components(links)
 
 
 # -- text ------------------------------------------------------------------------------------------------------------
@@ -98,9 +86,9 @@ def _minhash(h: Column, k: int) -> Column:
 
 
 def shingle_sets(records: DataFrame, text: str = "text", words: int = 5) -> DataFrame:
-    """(record_id, h): shingle sets of the different normalised texts, under the smallest id of each; equal texts are the exact match's."""
+    """(record_id, h): shingle sets of the different normalised texts, staged, under the smallest id of each; equal texts are the exact match's."""
     texts = records.select("record_id", normalised(F.col(text)).alias("t_")).groupBy("t_").agg(F.min("record_id").alias("record_id")).where("t_ <> ''")
-    return texts.select("record_id", shingles(F.col("t_"), words).alias("h"))
+    return materialise(texts.select("record_id", shingles(F.col("t_"), words).alias("h")), "shingles")
 
 
 def _pairs_on(keyed: DataFrame, key: str) -> DataFrame:
@@ -215,6 +203,8 @@ class MatchModel:
 
         learner = LogisticRegression(featuresCol="features_", labelCol=label, regParam=1e-4) if self.kind == "logistic" else RandomForestClassifier(featuresCol="features_", labelCol=label, numTrees=30, seed=self.seed)
         self.model = learner.fit(self._assembled(pairs))
+        # the training summary holds the session, which can't be sent to the workers
+        self.model._java_obj.setSummary(pairs.sparkSession._jvm.scala.Option.empty())
         return self
 
     def transform(self, pairs: DataFrame, threshold: float = 0.5) -> DataFrame:

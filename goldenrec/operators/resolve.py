@@ -67,25 +67,34 @@ def resolve_by_record(v: DataFrame, source_weights: Weights | None = None, defau
     return _finish(won.withColumnsRenamed({"source_system": "won_source", "source_record_id": "won_link", "revision": "won_revision"}), attrs, more, coalesce)
 
 
-def _best(attr: str, weight: Column, recency: str, null_is_value: bool, what: Column) -> Column:
-    order = F.struct((-weight).alias("w"), (-F.unix_date(F.col(recency).cast("date"))).alias("d"), (-F.col("revision")).alias("r"), F.col("source_system"), F.col("source_record_id"))
+def _age(v: DataFrame, by: str) -> Column:
+    """Time from a column back to a fixed date, to the microsecond: smaller for newer rows, whatever the session's time zone."""
+    at = F.coalesce(F.col(by), F.col("create_date").cast(v.schema[by].dataType))
+    return F.lit("1970-01-01").cast(v.schema[by].dataType) - at
+
+
+def _best(attr: str, weight: Column, age: Column, null_is_value: bool, what: Column) -> Column:
+    order = F.struct((-weight).alias("w"), age.alias("d"), (-F.col("revision")).alias("r"), F.col("source_system"), F.col("source_record_id"))
     seen = F.lit(True) if null_is_value else F.col(attr).isNotNull()
     return F.min_by(F.when(seen, F.struct(what.alias("x"))), F.when(seen, order))
 
 
-def resolve_by_attribute(v: DataFrame, attr_weights: Mapping[str, Weights] | None = None, source_weights: Weights | None = None, default_weight: int = 0, recency: str = "update_date", null_is_value: bool = False, kappa: str | None = None, latest: str = tl.PER_PERIOD, coalesce: bool = False, explain: bool = False, overlaid: DataFrame | None = None) -> DataFrame:
+def resolve_by_attribute(v: DataFrame, attr_weights: Mapping[str, Weights] | None = None, source_weights: Weights | None = None, default_weight: int = 0, recency: str | None = None, null_is_value: bool = False, kappa: str | None = None, latest: str = tl.PER_PERIOD, coalesce: bool = False, explain: bool = False, overlaid: DataFrame | None = None) -> DataFrame:
     """Golden timeline by attribute: each attribute's first non-null value in order of (its own, else the system's) weight and recency.
 
-    All surviving links compete. All attributes are found in one aggregation; without weights recency alone decides.
+    All surviving links compete. All attributes are found in one aggregation; without weights recency alone decides: that
+    of the column named, else of update_date where versions carry it (creation where it is null), else of creation.
     """
     attrs, attr_weights = attributes_of(v), attr_weights or {}
     if unknown := set(attr_weights) - set(attrs):
         raise ValueError(f"no such attributes: {sorted(unknown)}")
-    by = recency if recency in v.columns else "create_date"
+    if recency is not None and recency not in v.columns:
+        raise ValueError(f"no such recency: {recency}")
+    by = recency or ("update_date" if "update_date" in v.columns else "create_date")
     rows = overlaid if overlaid is not None else tl.overlaid(v, kappa, latest)
     own = {a: weight_column({**(source_weights or {}), **attr_weights.get(a, {})}, default_weight) for a in attrs}
     said = {a: F.struct(F.col(a).alias("value"), F.col("source_system").alias("source"), F.col("revision").alias("revision")) for a in attrs}
-    found = rows.groupBy("golden_id", "period_from", "period_to").agg(*[_best(a, own[a], by, null_is_value, said[a] if explain else F.col(a)).alias(f"{a}__best") for a in attrs])
+    found = rows.groupBy("golden_id", "period_from", "period_to").agg(*[_best(a, own[a], _age(v, by), null_is_value, said[a] if explain else F.col(a)).alias(f"{a}__best") for a in attrs])
     more = [n for a in attrs for n in (f"{a}__source", f"{a}__revision")] if explain else []
     out = found.select("golden_id", "period_from", "period_to", *[F.col(f"{a}__best.x.value" if explain else f"{a}__best.x").alias(a) for a in attrs], *([c for a in attrs for c in (F.col(f"{a}__best.x.source").alias(f"{a}__source"), F.col(f"{a}__best.x.revision").alias(f"{a}__revision"))] if explain else []))
     return _finish(out, attrs, more, coalesce)

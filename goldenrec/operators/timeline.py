@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from goldenrec.model import ACTIVE, INACTIVE, MERGED, attributes_of
 
@@ -33,8 +34,18 @@ def live(v: DataFrame) -> DataFrame:
 
 
 def known_at(v: DataFrame, kappa: str | None = None) -> DataFrame:
-    """Versions created up to ``kappa``; it stands first in every chain, so that it reaches the scan."""
-    return v if kappa is None else v.where(F.col("create_date") <= F.lit(kappa).cast("date"))
+    """Versions created up to ``kappa``, a day or an instant; it stands first in every chain, so that it reaches the scan.
+
+    A day counts to its end. Where creation is kept by day, an instant counts as its day.
+    """
+    if kappa is None:
+        return v
+    kind = v.schema["create_date"].dataType
+    if isinstance(kind, T.DateType):
+        return v.where(F.col("create_date") <= F.lit(kappa).cast("date"))
+    if len(str(kappa)) <= len("9999-12-31"):
+        return v.where(F.col("create_date") < F.date_add(F.lit(kappa).cast("date"), 1).cast(kind))
+    return v.where(F.col("create_date") <= F.lit(kappa).cast(kind))
 
 
 def latest_versions(v: DataFrame, latest: str = PER_PERIOD) -> DataFrame:
@@ -111,9 +122,11 @@ def as_of(v: DataFrame, tau: str, kappa: str | None = None) -> DataFrame:
 
 
 def as_of_many(v: DataFrame, probes: DataFrame) -> DataFrame:
-    """:func:`as_of` for a table of probes (golden_id, tau, kappa): one row a probe and link."""
+    """:func:`as_of` for a table of probes (golden_id, tau, kappa): one row a probe and link. A kappa that is a day counts to its end."""
     p = probes.withColumnRenamed("golden_id", "of_golden")
-    hit = live(v).join(p, (F.col("golden_id") == F.col("of_golden")) & (F.col("valid_from") <= F.col("tau")) & (F.col("valid_to") > F.col("tau")) & (F.col("create_date") <= F.col("kappa"))).drop("of_golden")
+    by_day = isinstance(v.schema["create_date"].dataType, T.DateType)
+    known = F.col("create_date") < F.date_add("kappa", 1) if isinstance(probes.schema["kappa"].dataType, T.DateType) and not by_day else F.col("create_date") <= (F.col("kappa").cast("date") if by_day else F.col("kappa"))
+    hit = live(v).join(p, (F.col("golden_id") == F.col("of_golden")) & (F.col("valid_from") <= F.col("tau")) & (F.col("valid_to") > F.col("tau")) & known).drop("of_golden")
     newest = Window.partitionBy("golden_id", "source_record_id", "tau", "kappa").orderBy(F.desc("revision"), F.desc("create_date"))
     return hit.withColumn("rank_", F.row_number().over(newest)).where("rank_ = 1").drop("rank_").where(F.col("status") != INACTIVE)
 

@@ -131,7 +131,38 @@ _STATS = s.query(
     + ", (SELECT count(*) FROM (SELECT golden_id, lo FROM act GROUP BY golden_id, lo HAVING count(DISTINCT source_system) > 1)) AS contested FROM r JOIN a ON r.golden_id = a.golden_id AND r.valid_from = a.valid_from",
 )
 
+def updated_offers(spark, d):
+    """Offers with a date of update up to 49 days after creation; every seventh was never updated."""
+    late = F.date_add("create_date", F.pmod("price_cents", F.lit(50)).cast("int"))
+    return _offer(spark, d).withColumn("update_date", F.when(F.pmod("price_cents", F.lit(7)) != 0, late))
+
+
+_UPDATED = s.W1.removesuffix(")").replace("w AS (", "w0 AS (") + "),\nw AS (SELECT *, coalesce(CASE WHEN price_cents % 7 <> 0 THEN create_date + CAST(price_cents % 50 AS INTEGER) END, create_date) AS update_date FROM w0)"
+_W3 = "w AS (SELECT user_id AS golden_id, user_id || '-' || event_type AS source_record_id, event_type AS source_system, event_id AS revision, CAST(ts AS DATE) AS valid_from, CAST(ts AS DATE) + 7 AS valid_to, ts AS create_date, 'ACTIVE' AS status, CAST(floor(value * 100 + 0.5) AS BIGINT) AS value_cents, CASE WHEN CAST(json_extract(props, '$.k') AS BIGINT) % 10 <> 0 THEN CAST(json_extract(props, '$.k') AS BIGINT) END AS k FROM events)"
+NOON, DAY = "2024-01-15 12:00:00", "2024-01-15"
+
+
+def _activity(spark, d):
+    return reg.activity(reg.table(spark, d, "events"))
+
+
+def _checked(spark, d):
+    """Clients some of whose versions are broken: an empty period, a null end, a status that no one knows."""
+    v, id_ = reg.clients(spark, d), F.col("golden_id")
+    stop = F.when(F.pmod(id_, F.lit(50)) == 0, F.col("valid_from")).when(F.pmod(id_, F.lit(70)) != 0, F.col("valid_to"))
+    return tl.check_timeline(v.withColumns({"valid_to": stop, "status": F.when(F.pmod(id_, F.lit(90)) == 0, "LOST").otherwise(F.col("status"))}))
+
+
+_CHECKED = s.query(s.W2, body=" UNION ALL ".join(f"SELECT golden_id, source_record_id, revision, '{what}' AS violation FROM w WHERE {when}" for what, when in (("empty period", "golden_id % 50 = 0"), ("null end", "golden_id % 50 <> 0 AND golden_id % 70 = 0"), ("unknown status", "golden_id % 90 = 0"))))
+
 QUERIES = {
+    "offer_update_recency": lambda p, d: rs.resolve_by_attribute(updated_offers(p, d), reg.OFFER_TAX_WEIGHTS),
+    "activity_attribute": lambda p, d: rs.resolve_by_attribute(_activity(p, d)),
+    "activity_known_at": lambda p, d: tl.timeline(_activity(p, d), NOON),
+    "activity_known_by_day": lambda p, d: tl.timeline(_activity(p, d), DAY),
+    "client_version_at": lambda p, d: tl.version_at(reg.clients(p, d), kappa="1998-01-01").select("golden_id", "source_record_id", "revision", "status"),
+    "client_second_revision": lambda p, d: tl.version_at(reg.clients(p, d), revision=2).select("golden_id", "source_record_id", "value_cents"),
+    "client_check_timeline": _checked,
     "ex_city_timeline": lambda p, d: tl.timeline(reg.city(p)),
     "ex_city_timeline_2018": lambda p, d: tl.timeline(reg.city(p), "2018-06-01"),
     "ex_city_timeline_2019": lambda p, d: tl.timeline(reg.city(p), "2019-12-31"),
@@ -173,6 +204,13 @@ QUERIES = {
 _NULL_VALUE = s.query(s.W1, s.steps(), body=s.by_attribute(reg.OFFER_WEIGHTS, reg.OFFER_TAX_WEIGHTS, s.OFFER).replace("price_cents IS NOT NULL", "TRUE").replace("discount_pct IS NOT NULL", "TRUE").replace("tax_pct IS NOT NULL", "TRUE"))
 
 ORACLES = {
+    "offer_update_recency": s.query(_UPDATED, s.steps(), body=s.by_attribute({}, reg.OFFER_TAX_WEIGHTS, s.OFFER).replace("create_date DESC", "update_date DESC")),
+    "activity_attribute": s.query(_W3, s.steps(), body=s.by_attribute({}, {}, ("value_cents", "k"))),
+    "activity_known_at": _timeline_sql(_W3, ("value_cents", "k"), f"create_date <= TIMESTAMP '{NOON}'"),
+    "activity_known_by_day": _timeline_sql(_W3, ("value_cents", "k"), f"CAST(create_date AS DATE) <= DATE '{DAY}'"),
+    "client_version_at": s.query(s.W2, body="SELECT golden_id, source_record_id, revision, status FROM w WHERE create_date <= DATE '1998-01-01' QUALIFY row_number() OVER (PARTITION BY golden_id, source_record_id ORDER BY revision DESC) = 1"),
+    "client_second_revision": s.query(s.W2, body="SELECT golden_id, source_record_id, value_cents FROM w WHERE revision = 2"),
+    "client_check_timeline": _CHECKED,
     "ex_city_timeline": _timeline_sql(s.CITY, ("city_name",)),
     "ex_city_timeline_2018": _timeline_sql(s.CITY, ("city_name",), "create_date <= DATE '2018-06-01'"),
     "ex_city_timeline_2019": _timeline_sql(s.CITY, ("city_name",), "create_date <= DATE '2019-12-31'"),

@@ -274,15 +274,7 @@ def match_text_lsh(spark, d):
 def match_components(spark, d):
     docs = _docs(spark, d)
     exact = mt.star_links(mt.match_exact(docs, ["text"], mt.normalised))
-    return mt.components(exact.unionByName(mt.match_text(docs, "text", 0.7)), checkpoint=_checkpoint).select(F.col("record_id").alias("doc_id"), "cluster_id")
-
-
-def _checkpoint(df):
-    """Cut the lineage in the session's checkpoint folder; a folder of our own only where none is set."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or "/tmp/checkpoints")
-    return df.checkpoint()
+    return mt.components(exact.unionByName(mt.match_text(docs, "text", 0.7))).select(F.col("record_id").alias("doc_id"), "cluster_id")
 
 
 def _vectors(spark, d):
@@ -306,7 +298,7 @@ def match_quality(spark, d):
 def match_rules(spark, d):
     p = table(spark, d, "part")
     records = mt.match_projection(p, "p_partkey", {"name": F.col("p_name"), "brand": F.col("p_brand"), "kind": F.col("p_type"), "size": F.col("p_size"), "price": F.col("p_retailprice")})
-    return mt.match_rules(records, {"label": ["name", "brand", "kind"], "shape": ["name", "size", "price"]}, checkpoint=_checkpoint)
+    return mt.match_rules(records, {"label": ["name", "brand", "kind"], "shape": ["name", "size", "price"]})
 
 
 def match_fuzzy(spark, d):

@@ -12,6 +12,7 @@ from goldenrec.hub import pipeline as pl
 from goldenrec.hub import styles as st
 from goldenrec.operators import classify as cl
 from goldenrec.operators import match as mt
+from goldenrec.operators import measures
 from goldenrec.operators import references as rf
 from goldenrec.operators import resolve as rs
 from goldenrec.operators import rules as ru
@@ -64,8 +65,7 @@ def test_paths(spark):
         convert_unit(F.lit(1.0), "kg", "m")
 
 
-def test_components_fuzzy_and_learned_matches(spark, tmp_path):
-    spark.sparkContext.setCheckpointDir(str(tmp_path))
+def test_components_fuzzy_and_learned_matches(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(30)] + [(50, 51)], "left_id long, right_id long")
     got = dict(pairs(mt.components(links), "record_id", "cluster_id"))
     assert got == {**{i: 0 for i in range(31)}, 50: 50, 51: 50}
@@ -75,6 +75,8 @@ def test_components_fuzzy_and_learned_matches(spark, tmp_path):
     assert mt.match_exact(copies, ["t"]).count() == 0
     assert pairs(mt.match_exact(copies, ["t"], mt.normalised), "record_id", "cluster_id") == {(1, 1), (2, 1)}
     rows = spark.createDataFrame([(i, i + 1, float(i % 2), float(i % 2)) for i in range(40)], "left_id long, right_id long, same double, label double")
+    assert measures.measured(rows, "before")["rows"] == 40  # an observation leaves the session what a forest must not hold
+    assert mt.MatchModel(["same"]).fit(rows).transform(rows).where("matched").count() == 20
     assert mt.MatchModel(["same"], "forest").fit(rows).transform(rows).where("matched").count() == 20
 
 
