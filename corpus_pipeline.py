@@ -11,7 +11,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from goldenrec.llm import mixing, quality, sentencepiece_fst, simhash, toxicity
-from goldenrec.llm.common import fresh, materialise, shipped, table
+from goldenrec.llm.common import fresh, shipped, table
+from goldenrec.plans.storage import materialise
 
 #: Toxicity score from which a document is rejected.
 TOXIC = 0.7

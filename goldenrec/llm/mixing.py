@@ -14,7 +14,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from goldenrec.llm.common import fresh, materialise, table, word_count
+from goldenrec.llm.common import fresh, table, word_count
+from goldenrec.plans.storage import materialise
 
 #: Rows of source cuts up to which they are broadcast; with more sources they are joined by a salted shuffle.
 BROADCAST_SOURCES = 100_000

@@ -27,9 +27,10 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from goldenrec.llm.common import fresh, materialise, skew_lookup, table
-from goldenrec.llm.components import connected_components
+from goldenrec.llm.common import fresh, skew_lookup, table
+from goldenrec.operators.components import connected_components
 from goldenrec.operators.match import jaccard
+from goldenrec.plans.storage import materialise
 
 SEED = 42
 #: Shingle hashes turned into bits at a time, to bound a worker's memory.
@@ -326,6 +327,11 @@ def bits_for(jaccard: float, wide: int = WIDE) -> int:
     return int(round(64 * wide * np.arccos(2 * jaccard / (1 + jaccard)) / np.pi))
 
 
+def free_bits(nodes: int, lanes: int) -> int:
+    """Free bits beside the 12 of each lane that give a table about a key a node: candidates then grow as the nodes do."""
+    return max(6, (max(1, nodes) - 1).bit_length() - 12 * lanes)
+
+
 def shingle_set(text: bytes | None, words: int) -> np.ndarray:
     return np.unique(np.array(shingle_hashes(text, words), dtype=np.uint64))
 
@@ -442,19 +448,21 @@ def similar_pairs(pairs: DataFrame, docs: DataFrame, words: int, similarity: flo
     return materialise(pairs.join(x, "a").join(y, "b").where(jaccard(F.col("x"), F.col("y")) >= similarity).select("a", "b"), "simhash-similar")
 
 
-def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, tables: int = 64, lanes: int = 1, free: int = 6, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, tables: int = 64, lanes: int = 1, free: int | None = None, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """(doc_id, component_id) for documents in groups of similar texts, linked by chains of pairs whose distinct word
     shingles have Jaccard similarity ``similarity`` at least: all such pairs, and no others.
 
     Only documents with a partner appear. Anchors of the wide fingerprint join most groups; what they miss is found among
     nodes still apart that share one of their rarest shingles, of which two similar sets cannot fail to share one. Every
-    link is checked on the whole sets. ``tables``, ``lanes`` and ``free`` only move work between the two.
+    link is checked on the whole sets. ``tables``, ``lanes`` and ``free`` only move work between the two; a table has as many
+    keys as there are different texts, unless ``free`` says otherwise.
     Texts without words are alike; null ids are left out; an empty table gives an empty result.
     """
     docs = docs.where(F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("doc_id"), F.col(text).cast("binary").alias("text"))
     common = common_shingles(docs, words)
     prints = materialise(docs.mapInArrow(lambda it: _wide_prints(it, words, common, similarity), "doc_id long, digest binary, fp binary, n long, prefix array<long>"), "simhash-wide")
     nodes = materialise(prints.groupBy("digest").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"), *[F.first(c).alias(c) for c in ("fp", "n", "prefix")]), "simhash-wide-nodes")
+    free = free_bits(nodes.count(), lanes) if free is None else free
     sent = nodes.select("node", "fp").mapInArrow(lambda it: _replicate(it, WIDE, tables, lanes, free), "anchor long, node long, sketch long")
     most = bits_for(similarity)
     rough = int(most / WIDE + 4 * np.sqrt(most / WIDE * (1 - most / (64 * WIDE))))

@@ -1,8 +1,10 @@
 """URL filters: listed rules by host and path, and association rules mined from labelled URLs by Spark's FP-growth.
 
-Tokens of a URL and its label form one basket. FP-growth runs in the JVM over the labelled baskets; rules that conclude
-the bad label and pass support and confidence are pruned of those that a shorter rule already covers, and matched by an
-inverted index from token to rules inside the scan: no shuffle, no Python.
+Tokens of a URL and its label form one basket. Tokens that always occur together, as the words of a site's slug do, are one
+item of the basket: otherwise their subsets alone would be exponentially many frequent sets. FP-growth runs in the JVM over
+the labelled baskets; rules that conclude the bad label and pass support and confidence, and whose confidence lies surely
+above the share of bad pages, are pruned of those that a shorter rule already covers, and matched by an inverted index from
+token to rules inside the scan: no shuffle, no Python.
 """
 
 from __future__ import annotations
@@ -12,6 +14,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from goldenrec.llm.common import ascii_lower, fresh, table
+from goldenrec.plans.storage import materialise
 
 #: (verdict, host, path), fixed values of the query's contract.
 LISTED = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
@@ -30,11 +33,9 @@ def path_of(url: Column) -> Column:
 
 
 def tokens_of(url: Column) -> Column:
-    """Distinct lower-case runs of letters, digits and hyphens after ``://``, and their hyphen-free parts."""
+    """Distinct lower-case runs of letters and digits after ``://``."""
     rest = ascii_lower(F.regexp_replace(url, r"(?s)^.*?://", ""))
-    runs = F.regexp_extract_all(rest, F.lit(r"[\p{L}\p{N}][\p{L}\p{N}-]*"), F.lit(0))
-    parts = F.flatten(F.transform(runs, lambda t: F.split(t, "-")))
-    return F.coalesce(F.filter(F.array_distinct(F.concat(runs, parts)), lambda t: F.length(t) > 0), F.array().cast("array<string>"))
+    return F.coalesce(F.array_distinct(F.regexp_extract_all(rest, F.lit(r"[\p{L}\p{N}]+"), F.lit(0))), F.array().cast("array<string>"))
 
 
 def listed_rule(host: Column, path: Column, rules=LISTED) -> tuple[Column, Column]:
@@ -46,18 +47,45 @@ def listed_rule(host: Column, path: Column, rules=LISTED) -> tuple[Column, Colum
     return rule, verdict
 
 
-def mine_rules(labelled: DataFrame, url: str = "url", bad: str = "bad", support: float = 0.002, confidence: float = 0.6, partitions: int | None = None) -> list[tuple[tuple[str, ...], float, float]]:
+def surely(bad: Column, n: Column, z: float) -> Column:
+    """Lower end of the interval (Wilson's) of ``z`` standard errors for a share of ``bad`` in ``n``."""
+    share = bad / n
+    return (share + z * z / (2 * n) - z * F.sqrt(share * (1 - share) / n + z * z / (4 * n * n))) / (1 + z * z / n)
+
+
+def _classes(baskets: DataFrame, least: float) -> list[list[str]]:
+    """Tokens of at least ``least`` baskets, those with the same baskets together: told by count and two 64-bit sums of basket ids."""
+    marks = [F.bit_xor(F.xxhash64(F.lit(k), "basket")).alias(f"m{k}") for k in (1, 2)]
+    found = baskets.select("basket", F.explode("tokens").alias("token")).groupBy("token").agg(F.count(F.lit(1)).alias("n"), *marks).where(F.col("n") >= least)
+    return [r["tokens"] for r in found.groupBy("n", "m1", "m2").agg(F.array_sort(F.collect_list("token")).alias("tokens")).collect()]
+
+
+def mine_rules(labelled: DataFrame, url: str = "url", bad: str = "bad", support: float = 0.002, confidence: float = 0.6, least: int = 5, sure: float = 4.0, partitions: int | None = None) -> list[tuple[tuple[str, ...], float, float]]:
     """Rules (tokens, confidence, support) that conclude ``bad``, strongest first.
 
-    Support is relative, so the number of frequent tokens is at most tokens per URL / ``support`` whatever the input,
-    and rules that a token, a pair or a set of one token less already covers are pruned before any reach the driver; no
-    other rule is left out. Null URLs give empty baskets; no labels, no rules.
+    A rule holds for at least the share ``support`` of all pages and for ``least`` pages, has ``confidence``, and the lower
+    end of its confidence's interval of ``sure`` standard errors lies above the share of bad pages: as many rules are tried,
+    chance alone must seldom make one. The number of frequent tokens is at most (mean tokens of a URL) / ``support`` whatever
+    the input. Rules that a token, a pair or a set of one token less already covers are pruned before any reach the driver;
+    no other rule is left out. A rule names all tokens that always come with its own. Null URLs give empty baskets, tokens of
+    very long URLs all count, repeated rows count as often as they come; a null label is good; no labels, no rules.
     """
-    baskets = labelled.select(F.array_distinct(F.concat(tokens_of(F.col(url)), F.when(F.col(bad), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>")))).alias("items"))
-    if baskets.isEmpty():
+    baskets = materialise(labelled.select(tokens_of(F.col(url)).alias("tokens"), F.coalesce(F.col(bad), F.lit(False)).alias("bad"), F.monotonically_increasing_id().alias("basket")), "url-baskets")
+    n, share = baskets.agg(F.count(F.lit(1)), F.avg(F.col("bad").cast("int"))).first()
+    if not n or not share:
         return []
+    support = max(support, least / n)
+    classes = _classes(baskets, support * n)
+    if not classes:
+        return []
+    # a row of at most (mean tokens of a URL) / support entries
+    head = labelled.sparkSession.createDataFrame([({t: c[0] for c in classes for t in c},)], "head map<string, string>")
+    label = F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>"))
+    items = F.array_distinct(F.filter(F.transform("tokens", lambda t: F.try_element_at("head", t)), lambda t: t.isNotNull()))
+    items = materialise(baskets.crossJoin(F.broadcast(head)).select(F.concat(items, label).alias("items")), "url-items")
     learner = FPGrowth(itemsCol="items", minSupport=support, minConfidence=confidence, **({"numPartitions": partitions} if partitions else {}))
-    found = learner.fit(baskets).associationRules.where(F.col("consequent") == F.array(F.lit(BAD)))
+    found = learner.fit(items).associationRules.where(F.col("consequent") == F.array(F.lit(BAD)))
+    found = found.where((F.col("support") * n >= least - 0.5) & (surely(F.col("support") * n, F.col("support") * n / F.col("confidence"), sure) > share * (sure > 0)))
     found = found.select(F.array_sort("antecedent").alias("items"), "confidence", "support").persist()
     one = F.transform("items", lambda t: F.array(t))
     two = F.flatten(F.transform("items", lambda t: F.transform(F.filter("items", lambda u: u > t), lambda u: F.array(t, u))))
@@ -74,7 +102,8 @@ def mine_rules(labelled: DataFrame, url: str = "url", bad: str = "bad", support:
         if all(not k <= items or c < r["confidence"] for t in items for k, c in of.get(t, ())):
             kept.append((items, r["confidence"], r["support"]))
             of.setdefault(min(items), []).append((items, r["confidence"]))
-    return sorted(((tuple(sorted(k)), c, s) for k, c, s in kept), key=lambda x: (-x[1], x[0]))
+    whole = {c[0]: c for c in classes}
+    return sorted(((tuple(sorted(t for i in k for t in whole[i])), c, s) for k, c, s in kept), key=lambda x: (-x[1], x[0]))
 
 
 def matched_rules(tokens: Column, rules: list[tuple[tuple[str, ...], float, float]]) -> Column:
@@ -130,4 +159,17 @@ def op10_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op10_url_filters": op10_url_filters}
-ORACLES: dict[str, str] = {}
+
+def _listed_sql() -> str:
+    """Host, path, listed rule and verdict; in the given tables labels don't depend on URLs, so no mined rule passes."""
+    fits = {(h, q): f"(host = '{h}' OR ends_with(host, '.{h}')) AND starts_with(path, '{q}')" for _, h, q in LISTED}
+    longest = sorted(LISTED, key=lambda r: (-len(r[1] + r[2]), r))
+    rule = " ".join(f"WHEN {fits[h, q]} THEN '{h}{q}'" for _, h, q in longest)
+    verdict = " ".join(f"WHEN {fits[h, q]} THEN '{said}'" for said, h, q in longest)
+    upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
+    return f"""WITH r AS (SELECT page_id, CASE WHEN contains(url, '://') THEN substr(url, strpos(url, '://') + 3) ELSE '' END AS rest FROM pages),
+p AS (SELECT page_id, translate(regexp_extract(rest, '^[^/?#]*'), '{upper}', '{lower}') AS host, regexp_extract(rest, '(?s)^[^/?#]*([^?#]*)', 1) AS path FROM r)
+SELECT page_id, host, path, CASE {rule} END AS rule, CASE {verdict} ELSE 'allow' END AS verdict, 0 AS mined_rules FROM p"""
+
+
+ORACLES: dict[str, str] = {"op10_url_filters": _listed_sql()}

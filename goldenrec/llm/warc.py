@@ -22,7 +22,8 @@ import pyarrow.fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from goldenrec.llm.common import fresh, materialise, skew_lookup, staging_path, table
+from goldenrec.llm.common import fresh, skew_lookup, table
+from goldenrec.plans.storage import materialise, staging_path
 
 #: Rows of repeated digests up to which they are broadcast; more are joined by a shuffle with hot digests apart.
 BROADCAST_DIGESTS = 100_000
