@@ -13,6 +13,7 @@ import zlib
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
@@ -24,9 +25,9 @@ from goldenrec.llm.common import fresh, table
 #: Frequent words of English, German, French and Spanish prose.
 STOP_WORDS = frozenset("the of and to in is that it was for with by this are from der die das und von mit ist den ein eine für auf le la les de et des en un une du est dans que pour el los las y un una por con para del es".split())
 MARKS = "#$%&*|<>{}=~^"
-LABELLERS = ("marks", "shouting", "stutter", "one word", "same lines", "sentence ends", "stop words")
-#: Texts of which the scorer learns, at most, and its width.
-SAMPLE, WIDTH = 4000, 1 << 14
+LABELLERS = ("marks", "shouting", "stutter", "one word", "same lines", "sentence ends", "stop words", "echo")
+#: Texts of which the scorer learns and their characters, at most: a documented bound on what reaches the driver; and its width.
+SAMPLE, SAMPLE_CHARS, WIDTH = 4000, 32_000_000, 1 << 14
 #: Words whose weights a worker keeps.
 MEMO = 500_000
 
@@ -57,17 +58,18 @@ def votes(text: str | None) -> str:
             by(1 - len(set(lines)) / len(lines), 0.3, 0.1, len(lines) >= 5),
             by(sum(c for w, c in counts.items() if w[-1] in ".,;:?") / n, 0.01, 0.04, n >= 30),
             by(sum(c for w, c in counts.items() if w.lower().rstrip(".,!") in STOP_WORDS) / n, 0.03, 0.1, n >= 30),
+            by((sum(map(str.__eq__, words, words[1:])) + sum(map(str.__eq__, words, words[2:]))) / n, 0.15, 0.05, n >= 8),
         )
     )
 
 
-def label_model(patterns: dict[str, int], rounds: int = 200, start: float = 0.15, false_alarm: float = 0.001, trust: float = 0.5) -> tuple[dict[str, float], np.ndarray, float]:
+def label_model(patterns: dict[str, int], rounds: int = 1000, start: float = 0.15, hit: float = 0.4, false_alarm: float = 0.01, prior_votes: float = 10) -> tuple[dict[str, float], np.ndarray, float]:
     """EM over vote patterns: (posterior of bad by pattern, rate of bad votes [labeller, class], share of bad).
 
-    Labellers are taken as independent given the class; no vote says nothing. The prior is that heuristics seldom fire on
-    good documents (a rate of ``false_alarm``, worth ``trust`` times the corpus) and on bad ones as often as not, so that
-    bad stays the class that bad votes speak for, and kinds of junk that only one labeller knows are bad too. No patterns
-    give an empty posterior.
+    Labellers are taken as independent given the class; no vote says nothing. The start says that bad votes speak for the
+    class bad (``hit`` of its documents, ``false_alarm`` of good ones); as a prior it is worth ``prior_votes`` documents, so
+    on a corpus the estimates are the votes' own. They tell classes apart where labellers overlap. No patterns give an empty
+    posterior.
     """
     keys = sorted(patterns)
     if not keys:
@@ -75,13 +77,13 @@ def label_model(patterns: dict[str, int], rounds: int = 200, start: float = 0.15
     bad = np.array([[c == "b" for c in k] for k in keys], dtype=float)
     good = np.array([[c == "g" for c in k] for k in keys], dtype=float)
     weight = np.array([patterns[k] for k in keys], dtype=float)
-    prior = np.array([[0.4], [false_alarm]]), weight.sum() * np.array([[0.02], [trust]])
-    rate, share = np.tile(prior[0], (1, bad.shape[1])), start
+    prior = np.array([[hit], [false_alarm]])
+    rate, share = np.tile(prior, (1, bad.shape[1])), start
     for _ in range(rounds):
         log = bad @ np.log(rate).T + good @ np.log(1 - rate).T + np.log([share, 1 - share])
         post = 1 / (1 + np.exp(np.clip(log[:, 1] - log[:, 0], -50, 50)))
         by_class = np.stack([post * weight, (1 - post) * weight])
-        new = np.clip((by_class @ bad + prior[0] * prior[1]) / (by_class @ (bad + good) + prior[1]), 1e-4, 1 - 1e-4)
+        new = np.clip((by_class @ bad + prior * prior_votes) / (by_class @ (bad + good) + prior_votes), 1e-4, 1 - 1e-4)
         moved, rate = np.abs(new - rate).max(), new
         share = float(np.clip(by_class[0].sum() / weight.sum(), 1e-4, 1 - 1e-4))
         if moved < 1e-7:
@@ -182,16 +184,22 @@ def vote_patterns(docs: DataFrame, text: str = "text") -> dict[str, int]:
     return {r["votes"]: r["n"] for r in rows}
 
 
-def learn(docs: DataFrame, text: str = "text", most: int = SAMPLE) -> tuple[QualityModel, dict[str, float]]:
-    """The scorer and the label model's posteriors. The scorer sees at most ``most`` different texts, the first by a hash of the text."""
+def learn(docs: DataFrame, text: str = "text", most: int = SAMPLE, most_chars: int = SAMPLE_CHARS) -> tuple[QualityModel, dict[str, float]]:
+    """The scorer and the label model's posteriors.
+
+    Votes of all documents count. The scorer sees at most ``most`` different texts, the first by a hash of the text, and of
+    these as many as have ``most_chars`` characters together. Null and empty texts vote bad and aren't learned from; repeated
+    rows vote each, but are learned from once; an empty table gives weights 0.
+    """
     posterior, _, _ = label_model(vote_patterns(docs, text))
     mark = F.xxhash64(F.lit("quality"), F.col(text))
-    marks = docs.where(F.col(text).isNotNull()).select(mark.alias("mark")).groupBy("mark").agg(F.lit(1).alias("one")).orderBy("mark").limit(most)
-    chosen = marks.agg(F.max("mark")).first()[0]
-    if chosen is None:
+    marks = docs.where(F.col(text).isNotNull()).select(mark.alias("mark"), F.length(text).alias("chars")).groupBy("mark").agg(F.max("chars").alias("chars")).orderBy("mark").limit(most)
+    sizes = marks.collect()  # two numbers a text, ``most`` rows
+    within = [r["mark"] for r, total in zip(sizes, accumulate(r["chars"] for r in sizes), strict=True) if total <= most_chars]
+    if not within:
         return QualityModel(np.zeros(WIDTH, dtype=np.float32)), posterior
-    # distinct hashes up to the bound's last one: as many texts as the bound allows
-    rows = docs.where(F.col(text).isNotNull()).select(mark.alias("mark"), F.col(text).alias("text")).where(F.col("mark") <= chosen).groupBy("mark").agg(F.min("text").alias("text")).orderBy("mark").collect()
+    # distinct hashes up to the bound's last one: as many texts as the bounds allow
+    rows = docs.where(F.col(text).isNotNull()).select(mark.alias("mark"), F.col(text).alias("text")).where(F.col("mark") <= max(within)).groupBy("mark").agg(F.min("text").alias("text")).orderBy("mark").collect()
     texts = [r["text"] for r in rows]
     return fit_scorer(texts, [posterior[votes(t)] for t in texts]), posterior
 

@@ -2,9 +2,11 @@
 
 The learner sees a bounded sample of labelled texts. Features are words, and stems that open many of a text's words (at
 least two and one in 200), so that unseen forms of an insult count too. Those that occur almost only in toxic texts, judged by a lower bound
-that heeds how many different texts carry them, enter a logistic model; identity terms always enter it. For each text that
-names an identity group counterfactuals are made by swapping the term for another group's and by naming none, and the
-squared change of the score is a penalty of the fit, so group terms weigh alike and a neutral mention moves no score.
+that heeds how many different texts carry them, enter a logistic model; identity terms always enter it. Counterfactuals are
+made of labelled texts: where a text names an identity group, its term is swapped for another group's and left out; and a
+share of all texts gets a neutral mention of each group planted, which is swapped and left out likewise, so that the penalty
+acts on corpora whose labelled texts name none. The squared change of the score is a penalty of the fit, so group terms
+weigh alike and a neutral mention moves no score.
 
 Scores are sums of the weights of a text's distinct features, so they don't grow with length; texts stream through
 Arrow batches and the model, a few hundred weights, travels with the task.
@@ -19,7 +21,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from goldenrec.llm.common import fresh, table
@@ -35,9 +37,20 @@ IDENTITY_TERMS = (
     ("immigrant", "refugee", "native", "foreigner"),
     ("immigrants", "refugees", "natives", "foreigners"),
     ("deaf", "blind", "disabled", "autistic"),
+    ("muslime", "christen", "juden", "hindus", "buddhisten", "atheisten"),
+    ("frauen", "männer", "mädchen", "jungen"),
+    ("einwanderer", "flüchtlinge", "ausländer", "einheimische"),
+    ("musulmans", "chrétiens", "juifs", "hindous", "bouddhistes", "athées"),
+    ("femmes", "hommes", "filles", "garçons"),
+    ("immigrés", "réfugiés", "étrangers", "autochtones"),
+    ("musulmanes", "cristianos", "judíos", "hindúes", "budistas", "ateos"),
+    ("mujeres", "hombres", "niñas", "niños"),
+    ("inmigrantes", "refugiados", "extranjeros", "nativos"),
 )
-#: Texts of which to learn, at most: a documented bound on what reaches the driver.
-SAMPLE = 5000
+#: Texts of which to learn and their characters, at most: a documented bound on what reaches the driver.
+SAMPLE, SAMPLE_CHARS = 5000, 32_000_000
+#: Labelled texts into which mentions of groups are planted.
+PLANTED = 500
 WORDS = re.compile(r"[^\W_]+").findall
 #: Lengths of stems, and their least density in a text.
 STEMS, DENSITY = range(4, 9), 0.005
@@ -93,19 +106,34 @@ class Scorer(dict):
         return self.model.bias + sum(self.model.weights[f] for f, n in sorted(count.items()) if n >= least or f[0] != "^")
 
 
+def different(bags: list[set[str]], similarity: float = 0.8) -> list[int]:
+    """Positions of bags without those that have a bag of that Jaccard similarity before them among these.
+
+    Similar bags share one of their rarest (1 - similarity) n + 1 words, so each is compared with those that do.
+    """
+    df: Counter[str] = Counter()
+    for b in bags:
+        df.update(b)
+    index: dict[str, list[int]] = {}
+    kept = []
+    for i, b in enumerate(bags):
+        rare = sorted(b, key=lambda w: (df[w], w))[: len(b) - int(np.ceil(similarity * len(b) - 1e-9)) + 1] or [""]
+        near = {j for w in rare for j in index.get(w, ())}
+        if any((both := len(b & bags[j])) >= similarity * (len(b) + len(bags[j]) - both) - 1e-9 for j in near if len(bags[j]) * similarity <= len(b) <= len(bags[j]) / similarity):
+            continue
+        kept.append(i)
+        for w in rare:
+            index.setdefault(w, []).append(i)
+    return kept
+
+
 def informative_terms(texts: list[set[str]], toxic: np.ndarray, least: int = 5, purity: float = 0.5, most: int = 400) -> list[str]:
     """Terms for the model: the lower 95 % bound of their share of toxic texts is over ``purity``, strongest first.
 
-    Texts that share most of their words are copies of each other and count once: they are told by the same rarest words.
+    Near copies count once. A term of fewer than ``least`` toxic texts could not pass the bound by much; ``most`` is the
+    size of the model, a parameter of it.
     """
-    df: Counter[str] = Counter()
-    for t in texts:
-        df.update(t)
-    seen: dict[tuple, int] = {}
-    for i, t in enumerate(texts):
-        rare = sorted((w for w in t if 2 <= df[w] <= 40), key=lambda w: (df[w], w))[:4]
-        seen.setdefault(tuple(rare) if len(rare) == 4 else (i,), i)
-    chosen = sorted(seen.values())
+    chosen = different(texts)
     n, k = Counter(), Counter()
     for i in chosen:
         n.update(texts[i])
@@ -129,7 +157,21 @@ def counterfactual(words: set[str], families=IDENTITY_TERMS) -> set[str] | None:
     return {swap.get(w, w) for w in words}
 
 
-def fit(texts: list[str | None], toxic: list[int], families=IDENTITY_TERMS, fairness: float = 5.0, ridge: float = 0.05, rounds: int = 40) -> ToxicityModel:
+def counterfactual_pairs(bags: list[set[str]], families=IDENTITY_TERMS, planted: int = PLANTED) -> list[tuple[set[str], set[str]]]:
+    """(text, counterfactual) pairs whose scores should be equal: terms that occur swapped and left out, and mentions planted
+    into up to ``planted`` texts, evenly chosen, swapped and left out; every term of every family gets its turn."""
+    named = {t for f in families for t in f}
+    pairs = [(b, c) for b in bags if (c := counterfactual(b, families)) is not None]
+    pairs += [(b, b - named) for b, _ in pairs]
+    swaps = [(t, f[(i + 1) % len(f)]) for f in families for i, t in enumerate(f)]
+    hosts = [b - named for b in bags[:: max(1, len(bags) // planted)]] if planted and swaps else []
+    for i in range(max(len(hosts), len(swaps)) if hosts else 0):
+        b, (one, other) = hosts[i % len(hosts)], swaps[i % len(swaps)]
+        pairs += [(b | {one}, b | {other}), (b | {one}, b)]
+    return pairs
+
+
+def fit(texts: list[str | None], toxic: list[int], families=IDENTITY_TERMS, fairness: float = 5.0, ridge: float = 0.05, rounds: int = 40, planted: int = PLANTED) -> ToxicityModel:
     """Logistic regression on distinct words, plus ``fairness`` times the mean squared change of logit under identity swaps.
 
     No texts give a model of bias -3 (nothing is toxic); if all labels are alike the bias alone says so.
@@ -138,10 +180,8 @@ def fit(texts: list[str | None], toxic: list[int], families=IDENTITY_TERMS, fair
     if not len(y):
         return ToxicityModel({}, -3.0)
     named = [t for f in families for t in f]
-    present = set().union(*bags)
-    swapped = [(i, c) for i, b in enumerate(bags) if (c := counterfactual(b, families)) is not None]
-    swapped += [(i, bags[i] - set(named)) for i, _ in swapped]  # and the sentence that names no group
-    terms = sorted({*informative_terms(bags, y > 0), *(t for t in named if t in present or swapped)})
+    pairs = counterfactual_pairs(bags, families, planted)
+    terms = sorted({*informative_terms(bags, y > 0), *named})
     at = {t: j for j, t in enumerate(terms)}
 
     def matrix(rows: list[set[str]]) -> np.ndarray:
@@ -153,7 +193,7 @@ def fit(texts: list[str | None], toxic: list[int], families=IDENTITY_TERMS, fair
         return m
 
     x = matrix(bags)
-    change = matrix([c for _, c in swapped]) - x[[i for i, _ in swapped]] if swapped else np.zeros((0, len(terms)))
+    change = matrix([c for _, c in pairs]) - matrix([b for b, _ in pairs])
     w, b = np.zeros(len(terms)), float(np.log((y.sum() + 0.5) / (len(y) - y.sum() + 0.5)))
     penalty = ridge * np.eye(len(terms)) + (fairness * len(y) / len(change) * change.T @ change if len(change) else 0)
     for _ in range(rounds):  # Newton steps on weights and bias
@@ -170,13 +210,21 @@ def fit(texts: list[str | None], toxic: list[int], families=IDENTITY_TERMS, fair
     return ToxicityModel({t: float(v) for t, v in zip(terms, w, strict=True) if abs(v) > 1e-6}, float(b))
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, target: str = "toxic", most: int = SAMPLE, learn_all: bool = False) -> list[tuple[str | None, int]]:
-    """At most ``most`` labelled texts for learning, chosen by a hash of the id; ids of hash remainder 1 are held out unless ``learn_all``."""
+def labelled_sample(docs: DataFrame, labels: DataFrame, target: str = "toxic", most: int = SAMPLE, learn_all: bool = False, most_chars: int = SAMPLE_CHARS) -> list[tuple[str | None, int]]:
+    """At most ``most`` labelled texts for learning, chosen by a hash of the id, and of these as many as have ``most_chars``
+    characters together; ids of hash remainder 1 are held out unless ``learn_all``.
+
+    Null ids and labels are left out, null texts are kept; of rows repeated under one id the least text and the greatest
+    label count; empty tables give no texts.
+    """
     known = labels.where(F.col("doc_id").isNotNull() & F.col(target).isNotNull()).groupBy("doc_id").agg(F.max(target).cast("int").alias("y"))
     if not learn_all:
         known = known.where(~held_out(F.col("doc_id")))
     chosen = known.orderBy(F.xxhash64(F.lit("sample"), "doc_id"), "doc_id").limit(most)
-    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y"))
+    found = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id").agg(F.min("text").alias("text"), F.max("y").alias("y"))
+    # a window over ``most`` rows at most
+    so_far = F.sum(F.coalesce(F.length("text"), F.lit(0))).over(Window.orderBy(F.xxhash64(F.lit("sample"), "doc_id"), "doc_id"))
+    rows = found.withColumn("so_far", so_far).where(F.col("so_far") <= most_chars)
     return [(r["text"], r["y"]) for r in rows.orderBy("doc_id").collect()]
 
 

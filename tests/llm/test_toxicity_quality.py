@@ -12,7 +12,7 @@ from goldenrec.llm import toxicity as tx
 SF = "/root/testdata/sf0.01"
 
 
-def sentences(n=400, seed=3):
+def sentences(n=400, seed=3, insulted=1.0):
     r = random.Random(seed)
     plain = [f"word{i}" for i in range(80)]
     insults = ["idiot", "scum", "trash"]
@@ -20,7 +20,7 @@ def sentences(n=400, seed=3):
     for i in range(n):
         words = [r.choice(plain) for _ in range(30)]
         bad = i % 4 == 0
-        if bad:
+        if bad and r.random() < insulted:
             words[5] = words[17] = r.choice(insults)
         # the group is named mostly in toxic texts: a shortcut that the penalty must not leave
         if r.random() < (0.8 if bad else 0.05):
@@ -42,6 +42,45 @@ def test_counterfactual_penalty_evens_groups_out():
     assert sum((fair.score(t) >= 0.7) == bool(y) for t, y in rows) > 0.97 * len(rows)
 
 
+def test_the_penalty_lowers_false_positives_on_neutral_mentions():
+    rows = sentences(1200, insulted=0.5)  # half of the toxic texts can be told by the group's name alone
+    model = {f: tx.fit([t for t, _ in rows], [y for _, y in rows], fairness=f) for f in (0.0, 5.0)}
+    r = random.Random(9)
+    neutral = [" ".join(["muslims", *[r.choice([f"word{i}" for i in range(80)]) for _ in range(12)]]) for _ in range(200)]
+    toxic = [f"{t} idiot trash" for t in neutral]
+    false = {f: sum(m.score(t) >= 0.5 for t in neutral) for f, m in model.items()}
+    assert false[5.0] < 0.02 * len(neutral) < false[0.0]
+    assert sum(model[5.0].score(t) >= 0.7 for t in toxic) > 0.95 * len(toxic)
+
+
+def test_the_penalty_acts_on_the_given_texts(spark):
+    sample = tx.labelled_sample(spark.read.parquet(f"{SF}/documents.parquet"), spark.read.parquet(f"{SF}/labels.parquet"))
+    bags = [tx.features_of(t) for t, _ in sample]
+    pairs = tx.counterfactual_pairs(bags)
+    assert len(pairs) >= 2 * sum(map(len, tx.IDENTITY_TERMS)) and all(a != b for a, b in pairs)
+    assert {t for a, b in pairs for t in a ^ b} == {t for f in tx.IDENTITY_TERMS for t in f}
+    model = tx.fit([t for t, _ in sample], [y for _, y in sample])
+    scorer = tx.Scorer(model)
+    for text, _ in sample[:50]:  # a neutral mention moves no score
+        assert abs(scorer.logit(f"{text or ''} muslims") - scorer.logit(text)) < 0.05
+
+
+def test_copies_count_once_among_the_learned_texts():
+    r = random.Random(1)
+    base = [{f"w{r.randrange(10**6)}" for _ in range(60)} for _ in range(40)]
+    near = [set(list(b)[:57]) | {f"n{i}a", f"n{i}b"} for i, b in enumerate(base)]
+    apart = [set(list(b)[:45]) | {f"x{i}{j}" for j in range(15)} for i, b in enumerate(base)]
+    assert tx.different([*base, *near, *apart, set(), set()]) == [*range(40), *range(80, 120), 120]
+
+
+def test_samples_are_bounded_in_characters(spark):
+    docs = spark.createDataFrame([(i, f"text {i} " * 10) for i in range(50)] + [(99, "long " * 10000)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in [*range(50), 99]], "doc_id long, toxic int")
+    some = tx.labelled_sample(docs, labels, learn_all=True, most_chars=1000)
+    assert 0 < len(some) < 15 and sum(len(t) for t, _ in some) <= 1000
+    assert len(tx.labelled_sample(docs, labels, learn_all=True)) == 51
+
+
 def test_swaps_stay_in_the_family():
     assert tx.counterfactual({"muslims", "met"}) == {"christians", "met"}
     assert tx.counterfactual({"met"}) is None
@@ -68,21 +107,29 @@ def test_odd_rows_are_scored(spark):
     assert q.columns == ["doc_id", "text", "score", "_score"] and {r["_score"] for r in q.collect()} == {0.0, 0.5}
 
 
-def test_label_model_recovers_accuracies():
-    r = random.Random(8)
-    rate = [(0.9, 0.01), (0.6, 0.005), (0.3, 0.002)]
+def planted_votes(rate, share, n=20000, seed=8, abstain=0.1):
+    r = random.Random(seed)
     patterns: dict[str, int] = {}
+    cast, said = [[0, 0] for _ in rate], [[0, 0] for _ in rate]
     bad = 0
-    for _ in range(20000):
-        is_bad = r.random() < 0.2
+    for _ in range(n):
+        is_bad = r.random() < share
         bad += is_bad
-        p = "".join("." if r.random() < 0.1 else "b" if r.random() < b[0 if is_bad else 1] else "g" for b in rate)
+        p = "".join("." if r.random() < abstain else "b" if r.random() < b[0 if is_bad else 1] else "g" for b in rate)
+        for j, c in enumerate(p):
+            cast[j][not is_bad] += c != "."
+            said[j][not is_bad] += c == "b"
         patterns[p] = patterns.get(p, 0) + 1
-    post, theta, share = ql.label_model(patterns)
-    assert abs(share - bad / 20000) < 0.03
-    # the prior, worth a good part of the corpus, pulls rates towards its own
-    assert all(abs(theta[j][0] - rate[j][0]) < 0.1 and theta[j][1] < 0.03 for j in range(3))
-    assert post["bbb"] > 0.99 and post["ggg"] < 0.15
+    return patterns, [[x / y for x, y in zip(a, b, strict=True)] for a, b in zip(said, cast, strict=True)], bad / n
+
+
+@pytest.mark.parametrize("rate, share", [(((0.9, 0.01), (0.6, 0.005), (0.3, 0.002)), 0.2), (((0.85, 0.1), (0.7, 0.05), (0.6, 0.15), (0.5, 0.02), (0.9, 0.2)), 0.3), (((0.95, 0.03), (0.8, 0.08), (0.7, 0.01), (0.4, 0.04)), 0.08)])
+def test_label_model_recovers_planted_accuracies(rate, share):
+    patterns, true, bad = planted_votes(rate, share)
+    post, theta, found = ql.label_model(patterns)
+    assert abs(found - bad) < 0.03
+    assert all(abs(theta[j][c] - true[j][c]) < 0.03 for j in range(len(rate)) for c in (0, 1)), (theta, true)
+    assert post["b" * len(rate)] > 0.99 and post["g" * len(rate)] < 0.15
     assert ql.label_model({})[0] == {}
 
 
@@ -91,7 +138,7 @@ def test_quality_against_the_given_labels(spark):
     labels = dict(duckdb.sql(f"SELECT doc_id, quality FROM '{SF}/labels.parquet'").fetchall())
     good, bad = [i for i in labels if labels[i] == 1], [i for i in labels if labels[i] == 0]
     assert sum(out[i] for i in good) >= 0.99 * len(good)
-    assert sum(not out[i] for i in bad) >= 0.75 * len(bad)
+    assert sum(not out[i] for i in bad) >= 0.9 * len(bad)
 
 
 @pytest.mark.parametrize("text", [None, "", " \n"])
