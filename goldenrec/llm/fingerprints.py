@@ -2,18 +2,20 @@
 
 The lexicon holds the terms whose document frequency lies in a band: neither so common that they tell nothing nor so rare
 that an edit adds or removes them. A document's distinct lexicon terms are sorted and hashed once for each of several
-randomised subsets of the lexicon, and the fingerprint is the list of these hashes. Subsets keep different shares of the
-lexicon, so that for texts of any length some subsets hold few of their terms; the share of subsets on which two
-fingerprints agree then falls off with the share of terms that differ, as a similarity should.
+randomised subsets of the lexicon, and the fingerprint is the list of these hashes, with that of all terms in front. Subsets
+keep different shares of the lexicon, so that for texts of any length some subsets hold about one of their terms: two texts
+agree there with the probability that a term of either is a term of both. Likeness is the agreement at the share that shows
+most of it.
 
 Frequencies are counted over all documents by partial aggregation. A band that starts at a share ``low`` of all documents
 has at most (mean distinct terms) / ``low`` terms however large the corpus, so the lexicon is small enough to travel with
-the plan, as a bitmap over hashed terms; membership is then a look-up within the scan, without a join.
+the plan, as a cuckoo table: a term is in it if and only if it stands in one of two places, a look-up without a join.
 """
 
 from __future__ import annotations
 
-import numpy as np
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -21,15 +23,16 @@ from goldenrec.llm.common import fresh, table
 
 #: The band of document frequencies as shares of all documents, and the least documents a lexicon term has.
 LOW, HIGH, LEAST = 0.004, 0.25, 2
-#: Subsets: the whole lexicon, and in each of some draws those that keep shares of it of these negated binary logarithms.
-DRAWS, SHARES = 10, (5, 6, 7, 8, 9, 10)
-SUBSETS = 1 + DRAWS * len(SHARES)
-#: Bytes of the lexicon's bitmap: seven slots to a byte of an ASCII string.
-BYTES = 1 << 17
-#: Fewest lexicon terms of a text; texts with fewer use all their terms.
-FEW = 3
-#: Ids are cut at so many quantiles, and between them evenly, into ranges of about so many rows.
-QUANTILES, RANGE_ROWS = 128, 4000
+#: Draws of subsets; each has one of each share of the lexicon, by these negated binary logarithms.
+DRAWS, SHARES = 12, (1, 3, 5, 7, 9)
+#: Draws that the bits of one hash of a term give, and the bits of each.
+DRAWS_A_HASH, DRAW_BITS = 6, 10
+#: The hashes of a fingerprint: all terms, the whole lexicon, the subsets.
+SUBSETS = 2 + DRAWS * len(SHARES)
+#: Most terms of a lexicon; the band keeps it far below.
+LEXICON = 2_000_000
+#: Ids are cut at so many quantiles, and between them evenly, into ranges of about so many rows; so many ranges are linked at a time.
+QUANTILES, RANGE_ROWS, LINKED = 128, 1000, 1000
 #: Hex digits of a subset's hash in the fingerprint.
 HEX = 6
 
@@ -40,43 +43,80 @@ def terms(text: Column) -> Column:
     return F.array_remove(F.array_distinct(F.transform(words, lambda w: F.xxhash64(w))), F.xxhash64(F.lit("")))
 
 
-def _place(term: Column) -> tuple[Column, Column]:
-    """Byte and bit of a term's slot."""
-    return F.pmod(term, F.lit(BYTES)), F.pmod(F.shiftright(term, 20), F.lit(7))
-
-
 def frequencies(docs: DataFrame, text: str = "text") -> DataFrame:
     """(term, df) over all documents."""
     return docs.select(F.explode(terms(F.col(text))).alias("term")).groupBy("term").agg(F.count(F.lit(1)).alias("df"))
 
 
-def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH, text: str = "text") -> bytes:
-    """The band's terms as a bitmap of seven slots a byte; a term outside the band that shares a slot counts as in it, in every text alike.
+@dataclass(frozen=True)
+class Lexicon:
+    """A cuckoo table of term hashes: a term stands in its first or second place, other places hold ``empty``."""
+
+    table: tuple[int, ...]
+    empty: int
+
+    @property
+    def terms(self) -> set[int]:
+        return set(self.table) - {self.empty}
+
+    def holds(self, term: Column, table: Column) -> Column:
+        first, second = (F.get(table, F.pmod(h, F.lit(len(self.table))).cast("int")) for h in (term, F.shiftright(term, 20)))
+        return (first == term) | (second == term)
 
-    At most (mean distinct terms) / ``low`` slots are set, so what reaches the driver does not grow with the corpus.
+    def column(self) -> Column:
+        return F.split(F.lit(",".join(map(str, self.table))), ",").cast("array<bigint>")
+
+
+def cuckoo(found: list[int]) -> Lexicon:
+    """The table of distinct ``found``, at least two and a half times as large; it doubles when a term finds no place."""
+    empty = next(x for x in range(len(found) + 1) if x not in set(found))
+    size = 1 << max(4, (5 * len(found) // 2).bit_length())
+    while True:
+        table = [empty] * size
+        for term in found:
+            at = term % size
+            for _ in range(500):
+                term, table[at] = table[at], term
+                if term == empty:
+                    break
+                at = (term >> 20) % size if at == term % size else term % size
+            else:
+                break
+        else:
+            return Lexicon(tuple(table), empty)
+        size *= 2
+
+
+def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH, text: str = "text") -> Lexicon:
+    """The band's terms: at most (mean distinct terms) / ``low``, so what reaches the driver does not grow with the corpus.
+
+    Null texts count as documents without terms; repeated rows count each; an empty table has an empty lexicon.
     """
     n = docs.count()
-    byte, bit = _place(F.col("term"))
     band = frequencies(docs, text).where((F.col("df") >= F.lit(max(LEAST, low * n))) & (F.col("df") <= F.lit(high * n)))
-    slots = band.select(byte.cast("int").alias("byte"), bit.cast("int").alias("bit")).distinct().collect()
-    bitmap = np.zeros(BYTES, dtype=np.uint8)
-    for r in slots:
-        bitmap[r["byte"]] |= 1 << r["bit"]
-    return bitmap.tobytes()
+    found = sorted(r["term"] for r in band.select("term").limit(LEXICON + 1).collect())
+    if len(found) > LEXICON:
+        raise ValueError(f"over {LEXICON} terms lie in the band from {low} to {high}")
+    return cuckoo(found)
 
 
-def _member(term: Column, bitmap: Column) -> Column:
-    byte, bit = _place(term)
-    return F.bit_get(F.ascii(F.substring(bitmap, byte.cast("int") + 1, F.lit(1)).cast("string")), bit.cast("int")) == 1
+def fingerprint_array(text: Column, words: Lexicon) -> Column:
+    """A hash of all terms, of those in the lexicon, and of those in each subset; null where there are none."""
+    table = words.column()
+    # one-element arrays give each step a name, so that it is evaluated once
+    named = lambda c, f: F.transform(F.array(c), f)[0]
+    banded = lambda every: named(F.array_sort(F.filter(every, lambda t: words.holds(t, table))), lambda own: F.concat(F.array(_hash(every), _hash(own)), *_families(own)))
+    return named(F.array_sort(terms(text)), banded)
 
 
-def fingerprint_array(text: Column, bitmap: bytes) -> Column:
-    """A hash a subset; null where the subset holds none of the text's terms."""
-    word = F.lit(bytearray(bitmap))
-    # one-element arrays give each step a name, so that it is evaluated once
-    in_band = lambda own: F.array_sort(F.transform(F.array(F.filter(own, lambda t: _member(t, word))), lambda b: F.when(F.size(b) >= FEW, b).otherwise(own))[0])
-    sorted_ = F.transform(F.array(terms(text)), in_band)
-    return F.transform(sorted_, lambda own: F.concat(F.array(_hash(own)), *[_draw(own, k) for k in range(DRAWS)]))[0]
+def _families(own: Column) -> list[Column]:
+    """The draws' hashes: the first draws by bits of the terms, the next by bits of the terms' hashes."""
+    out = []
+    for family in range(-(-DRAWS // DRAWS_A_HASH)):
+        draws = range(min(DRAWS_A_HASH, DRAWS - family * DRAWS_A_HASH))
+        drawn = own if family == 0 else F.array_sort(F.transform(own, lambda t: F.xxhash64(F.lit(family), t)))  # noqa: B023
+        out.append(F.transform(F.array(drawn), lambda d: F.concat(*[_draw(d, k) for k in draws]))[0])  # noqa: B023
+    return out
 
 
 def _hash(kept: Column) -> Column:
@@ -84,11 +124,15 @@ def _hash(kept: Column) -> Column:
 
 
 def _draw(own: Column, k: int) -> Column:
-    """Hashes of the sorted terms in the subsets of draw ``k``: a term is in those of its shares whose low bits of a hash of
-    term and draw are all clear. The largest subset is filtered first, the smaller ones lie within it."""
-    low = lambda t, share: F.pmod(F.xxhash64(F.lit(k), t), F.lit(1 << share)) == 0
-    largest = F.filter(own, lambda t: low(t, SHARES[0]))
-    return F.transform(F.array(largest), lambda b: F.array(_hash(b), *[_hash(F.filter(b, lambda t: low(t, share))) for share in SHARES[1:]]))[0]
+    """Hashes of the sorted terms in the subsets of draw ``k``: a term is in those of its shares whose low bits of the draw's
+    are all clear. The largest subset is filtered first, the smaller ones lie within it."""
+
+    def step(kept: Column, shares: tuple[int, ...]) -> Column:
+        clear = lambda t: F.shiftright(t, k * DRAW_BITS).bitwiseAND(F.lit((1 << shares[0]) - 1)) == 0
+        more = (lambda b: F.concat(F.array(_hash(b)), step(b, shares[1:]))) if shares[1:] else (lambda b: F.array(_hash(b)))
+        return F.transform(F.array(F.filter(kept, clear)), more)[0]
+
+    return step(own, SHARES)
 
 
 def as_string(prints: Column) -> Column:
@@ -96,20 +140,30 @@ def as_string(prints: Column) -> Column:
     return F.concat_ws("", F.transform(prints, lambda h: F.coalesce(F.substring(F.lpad(F.lower(F.hex(h)), 16, "0"), 1, HEX), F.lit("-" * HEX))))
 
 
-def likeness(a: Column, b: Column, subsets: int = SUBSETS) -> Column:
-    """Share of equal hashes among the subsets that hold terms of either; 1 for equal fingerprints, also of empty texts."""
-    piece = lambda c, k: F.substring(c, k * HEX + 1, F.lit(HEX))
-    each, none = F.sequence(F.lit(0), F.lit(subsets - 1)), "-" * HEX
-    held = F.filter(each, lambda k: (piece(a, k) != none) | (piece(b, k) != none))
-    same = F.size(F.filter(held, lambda k: piece(a, k) == piece(b, k)))
-    return F.when(a == b, 1.0).otherwise(same / F.greatest(F.size(held), F.lit(1))).cast("double")
+def likeness(a: Column, b: Column) -> Column:
+    """The greatest agreement of any share: equal hashes over one more than the draws in which the share's subsets hold terms
+    of either text. 1 for equal fingerprints, also of empty texts."""
+    none, levels = "-" * HEX, len(SHARES)
+    each = F.sequence(F.lit(0), F.lit(SUBSETS - 3))
+    piece = lambda c, k: F.substring(c, (k + 2) * HEX + 1, F.lit(HEX))
+    # 0: held by neither, 1: differ, 2: equal
+    state = F.transform(each, lambda k: F.transform(F.array(F.struct(piece(a, k).alias("x"), piece(b, k).alias("y"))), lambda p: F.when(p["x"] != p["y"], 1).when(p["x"] == none, 0).otherwise(2))[0])
 
+    def best(s: Column) -> Column:
+        shares = []
+        for level in range(levels):
+            own = F.filter(s, lambda x, i: (i % levels == level) & (x > 0))  # noqa: B023
+            shares.append(F.transform(F.array(own), lambda o: F.size(F.filter(o, lambda x: x == 2)) / (F.size(o) + 1))[0])
+        return F.greatest(*shares)
 
-def fingerprint(docs: DataFrame, bitmap: bytes | None = None, text: str = "text") -> DataFrame:
+    return F.when(a == b, 1.0).otherwise(F.transform(F.array(state), best)[0]).cast("double")
+
+
+def fingerprint(docs: DataFrame, words: Lexicon | None = None, text: str = "text") -> DataFrame:
     """``docs`` with ``fingerprint`` (an underscore more if taken). Null texts are empty; texts without terms have all subsets empty;
-    equal texts have equal fingerprints, so repeated rows agree. Without a ``bitmap`` the lexicon is that of ``docs``."""
-    bitmap = lexicon(docs, text=text) if bitmap is None else bitmap
-    return docs.withColumn(fresh(docs.columns, "fingerprint")[0], as_string(fingerprint_array(F.col(text), bitmap)))
+    equal texts have equal fingerprints, so repeated rows agree. Without ``words`` the lexicon is that of ``docs``."""
+    words = lexicon(docs, text=text) if words is None else words
+    return docs.withColumn(fresh(docs.columns, "fingerprint")[0], as_string(fingerprint_array(F.col(text), words)))
 
 
 def _ranged(docs: DataFrame) -> DataFrame:
@@ -125,33 +179,47 @@ def _ranged(docs: DataFrame) -> DataFrame:
     return docs.withColumn("range", F.when(F.col("doc_id").isNull(), F.lit(last) + F.pmod(F.xxhash64("text"), F.lit(QUANTILES * fine))).otherwise(F.lit(last) - place))
 
 
-def with_next(docs: DataFrame, bitmap: bytes) -> DataFrame:
+def _following(ranges: DataFrame) -> DataFrame:
+    """(range, before): each of the distinct ``ranges`` with the one whose successor it is; the first succeeds the last.
+
+    Blocks of ranges are linked by themselves; only the blocks' first and last ranges, one row in ``LINKED`` times
+    ``RANGE_ROWS`` documents, meet in one window.
+    """
+    block = F.floor(F.col("range") / LINKED)
+    inner = ranges.withColumns({"block": block, "before": F.lag("range").over(Window.partitionBy(block).orderBy("range"))})
+    ends = ranges.groupBy(block.alias("block")).agg(F.min("range").alias("range"), F.max("range").alias("last"))
+    across = Window.orderBy("block")
+    firsts = ends.select("range", F.coalesce(F.lag("last").over(across), F.max("last").over(Window.partitionBy())).alias("before"))
+    return inner.where(F.col("before").isNotNull()).select("range", "before").unionByName(firsts)
+
+
+def with_next(docs: DataFrame, words: Lexicon) -> DataFrame:
     """``docs`` (doc_id, text) with fingerprint, next_text and next_fingerprint, in descending doc_id; the next of the last is the first.
 
     Each range of ids is ordered by itself; only its last row looks across, to the first row of the next range that has
-    rows, found by the ranges' largest ids. Ties go by text, null ids come last in an order of their own; a single row
-    is its own next.
+    rows. Ties go by text, null ids come last in an order of their own; a single row is its own next.
     """
-    ranged = _ranged(docs)
     inside = Window.partitionBy("range").orderBy(F.col("doc_id").desc_nulls_last(), "text")
-    prints = as_string(fingerprint_array(F.col("text"), bitmap))
+    prints = as_string(fingerprint_array(F.col("text"), words))
+    ranged = _ranged(docs).repartition("range").withColumn("place", F.row_number().over(inside))  # the one shuffle of texts, which both readers share
     rows = ranged.withColumn("fingerprint", prints).withColumns({"inner_text": F.lead("text").over(inside), "inner_print": F.lead("fingerprint").over(inside)})
-    tops = ranged.groupBy("range").agg(F.max("doc_id").alias("top"))  # a row a range
-    across = Window.orderBy("range")
-    tops = tops.withColumn("before", F.coalesce(F.lag("range").over(across), F.max("range").over(Window.partitionBy())))
-    firsts = ranged.alias("r").join(F.broadcast(tops.alias("t")), (F.col("r.range") == F.col("t.range")) & F.col("r.doc_id").eqNullSafe(F.col("t.top")))
-    heads = firsts.groupBy(F.col("t.before").alias("before")).agg(F.min("r.text").alias("text")).withColumn("fingerprint", prints).select("before", F.struct("text", "fingerprint").alias("head"))
+    firsts = ranged.where(F.col("place") == 1).select("range", "text")
+    links = _following(_ranged(docs.select("doc_id", "text")).select("range").distinct())
+    heads = firsts.join(links, "range").select("before", F.struct("text", prints.alias("fingerprint")).alias("head"))
     joined = rows.join(heads, (rows["range"] == heads["before"]) & rows["inner_text"].isNull(), "left")
     return joined.select("doc_id", "text", "fingerprint", F.coalesce("inner_text", "head.text").alias("next_text"), F.coalesce("inner_print", "head.fingerprint").alias("next_fingerprint"))
 
 
-def edited(docs: DataFrame, bitmap: bytes) -> DataFrame:
-    """Fingerprints of ``docs`` (doc_id, text) and of their edited texts, whose second half is the start of the next document."""
+def edited(docs: DataFrame, words: Lexicon) -> DataFrame:
+    """Fingerprints of ``docs`` (doc_id, text) and of their edited texts, whose second half is the start of the next document.
+
+    Null texts are empty; rows repeated under one id follow each other by text; an empty table gives an empty result.
+    """
     n = F.length("text")
     half = F.floor(n / 2).cast("int")
     new = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("next_text"), F.lit(1), half))
-    both = with_next(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")), bitmap).withColumn("edited", new)
-    both = both.withColumn("edited_fingerprint", as_string(fingerprint_array(F.col("edited"), bitmap)))
+    both = with_next(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")), words).withColumn("edited", new)
+    both = both.withColumn("edited_fingerprint", as_string(fingerprint_array(F.col("edited"), words)))
     return both.select("doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), "fingerprint", "edited_fingerprint", likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"), likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"))
 
 
