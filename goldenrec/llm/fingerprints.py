@@ -24,7 +24,7 @@ from goldenrec.llm.common import fresh, table
 #: The band of document frequencies as shares of all documents, and the least documents a lexicon term has.
 LOW, HIGH, LEAST = 0.004, 0.25, 2
 #: Draws of subsets; each has one of each share of the lexicon, by these negated binary logarithms.
-DRAWS, SHARES = 12, (1, 3, 5, 7, 9)
+DRAWS, SHARES = 18, (1, 3, 5, 7, 9)
 #: Draws that the bits of one hash of a term give, and the bits of each.
 DRAWS_A_HASH, DRAW_BITS = 6, 10
 #: The hashes of a fingerprint: all terms, the whole lexicon, the subsets.
@@ -50,7 +50,7 @@ def frequencies(docs: DataFrame, text: str = "text") -> DataFrame:
 
 @dataclass(frozen=True)
 class Lexicon:
-    """A cuckoo table of term hashes: a term stands in its first or second place, other places hold ``empty``."""
+    """A cuckoo table of term hashes: a term stands in its first or second place, other places hold ``empty``, which is no term."""
 
     table: tuple[int, ...]
     empty: int
@@ -68,9 +68,9 @@ class Lexicon:
 
 
 def cuckoo(found: list[int]) -> Lexicon:
-    """The table of distinct ``found``, at least two and a half times as large; it doubles when a term finds no place."""
+    """The table of distinct ``found``, more than twice as large; it doubles when a term finds no place."""
     empty = next(x for x in range(len(found) + 1) if x not in set(found))
-    size = 1 << max(4, (5 * len(found) // 2).bit_length())
+    size = 1 << max(4, (2 * len(found)).bit_length())
     while True:
         table = [empty] * size
         for term in found:
@@ -105,8 +105,8 @@ def fingerprint_array(text: Column, words: Lexicon) -> Column:
     table = words.column()
     # one-element arrays give each step a name, so that it is evaluated once
     named = lambda c, f: F.transform(F.array(c), f)[0]
-    banded = lambda every: named(F.array_sort(F.filter(every, lambda t: words.holds(t, table))), lambda own: F.concat(F.array(_hash(every), _hash(own)), *_families(own)))
-    return named(F.array_sort(terms(text)), banded)
+    banded = lambda every: named(F.sort_array(F.filter(every, lambda t: words.holds(t, table))), lambda own: F.concat(F.array(_hash(every), _hash(own)), *_families(own)))
+    return named(F.sort_array(terms(text)), banded)
 
 
 def _families(own: Column) -> list[Column]:
@@ -114,7 +114,7 @@ def _families(own: Column) -> list[Column]:
     out = []
     for family in range(-(-DRAWS // DRAWS_A_HASH)):
         draws = range(min(DRAWS_A_HASH, DRAWS - family * DRAWS_A_HASH))
-        drawn = own if family == 0 else F.array_sort(F.transform(own, lambda t: F.xxhash64(F.lit(family), t)))  # noqa: B023
+        drawn = own if family == 0 else F.sort_array(F.transform(own, lambda t: F.xxhash64(F.lit(family), t)))  # noqa: B023
         out.append(F.transform(F.array(drawn), lambda d: F.concat(*[_draw(d, k) for k in draws]))[0])  # noqa: B023
     return out
 
@@ -201,7 +201,8 @@ def with_next(docs: DataFrame, words: Lexicon) -> DataFrame:
     """
     inside = Window.partitionBy("range").orderBy(F.col("doc_id").desc_nulls_last(), "text")
     prints = as_string(fingerprint_array(F.col("text"), words))
-    ranged = _ranged(docs).repartition("range").withColumn("place", F.row_number().over(inside))  # the one shuffle of texts, which both readers share
+    ranged = _ranged(docs).repartition("range")  # the one shuffle of texts, which both readers share: a rank would be limited below it
+    ranged = ranged.withColumn("place", F.count(F.lit(1)).over(inside.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
     rows = ranged.withColumn("fingerprint", prints).withColumns({"inner_text": F.lead("text").over(inside), "inner_print": F.lead("fingerprint").over(inside)})
     firsts = ranged.where(F.col("place") == 1).select("range", "text")
     links = _following(_ranged(docs.select("doc_id", "text")).select("range").distinct())

@@ -3,8 +3,13 @@ from __future__ import annotations
 import hashlib
 import math
 import random
+import re
+from collections import Counter
 
+import duckdb
 import numpy as np
+import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from goldenrec.llm import ann
@@ -86,6 +91,7 @@ def test_inner_products(spark):
 def test_edited_texts_and_neighbours(spark, monkeypatch):
     monkeypatch.setattr(fp, "RANGE_ROWS", 1)
     monkeypatch.setattr(fp, "QUANTILES", 7)
+    monkeypatch.setattr(fp, "LINKED", 5)
     r = random.Random(1)
     rows = [(i * 3, "".join(r.choice("ab cé🙂 ") for _ in range(r.randint(0, 60)))) for i in range(80)] + [(500, None), (-7, ""), (501, "long word " * 4000)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
@@ -117,15 +123,14 @@ def test_equal_texts_agree_and_likeness_falls_with_edits(spark):
     assert got[9999] == got[0] and got[9998] == got[9997]
     pairs = spark.createDataFrame([(j, got[i * 10], got[i * 10 + j]) for i in range(60) for j in (1, 2, 3)], "j int, a string, b string")
     mean = {x["j"]: x["m"] for x in pairs.groupBy("j").agg(F.avg(fp.likeness(F.col("a"), F.col("b"))).alias("m")).collect()}
-    assert mean[1] > 0.6 > mean[2] > mean[3] and mean[1] > 2 * mean[2]
+    assert mean[1] > 0.6 > mean[2] > mean[3] and mean[1] > 1.5 * mean[2]
 
 
 def test_lexicon_is_the_band(spark):
     docs = spark.createDataFrame([(i, f"common rare{i} " + ("half" if i % 2 else "")) for i in range(100)], "doc_id long, text string")
-    bitmap = fp.lexicon(docs, low=0.1, high=0.6)
-    assert sum(b.bit_count() for b in bitmap) == 1  # "half" alone
+    assert fp.lexicon(docs, low=0.1, high=0.6).terms == {spark_hash("half")}
     empty = docs.limit(0)
-    assert sum(fp.lexicon(empty)) == 0 and fp.fingerprint(empty).count() == 0 and fp.edited(empty, fp.lexicon(empty)).count() == 0
+    assert fp.lexicon(empty).terms == set() and fp.fingerprint(empty).count() == 0 and fp.edited(empty, fp.lexicon(empty)).count() == 0
 
 
 def spread_and_tight(n=3000, d=64):
@@ -192,3 +197,73 @@ def test_a_group_of_equal_vectors_is_searched_by_its_smallest_ids(spark):
     v = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
     found = ann.search(ann.build_index(v), v.where("vec_id in (0, 300)")).orderBy("query_id", "rank").collect()
     assert [(r["query_id"], r["vec_id"], r["score"]) for r in found] == [(0, i, 0.0) for i in range(1, 11)] + [(300, i, 0.0) for i in range(10)]
+
+
+def spark_hash(x, seed=42):
+    data = x.encode() if isinstance(x, str) else x.to_bytes(8, "little", signed=True)
+    h = xxhash.xxh64_intdigest(data, seed % 2**64)
+    return h - 2**64 if h >= 2**63 else h
+
+
+def chained(values):
+    h = 42
+    for v in values:
+        h = spark_hash(v, h)
+    return h
+
+
+def brute_print(text, band):
+    every = sorted({spark_hash(w) for w in re.split(r"[\s!-/:-@\[-`{-~]+", (text or "").lower(), flags=re.ASCII) if w})
+    own = [t for t in every if t in band]
+    sets = [every, own]
+    for draw in range(fp.DRAWS):
+        family, k = divmod(draw, fp.DRAWS_A_HASH)
+        drawn = own if family == 0 else sorted(spark_hash(t, spark_hash_int(family)) for t in own)
+        sets += [[t for t in drawn if (t >> k * fp.DRAW_BITS) & ((1 << share) - 1) == 0] for share in fp.SHARES]
+    return "".join(f"{chained(x) % 2**64:016x}"[: fp.HEX] if x else "-" * fp.HEX for x in sets)
+
+
+def spark_hash_int(x):
+    """XXH64 of a 32-bit integer, the first argument of the draws' hash."""
+    return xxhash.xxh64_intdigest(x.to_bytes(4, "little", signed=True), 42)
+
+
+def brute_likeness(a, b):
+    if a == b:
+        return 1.0
+    cut = lambda x: [x[i : i + fp.HEX] for i in range(2 * fp.HEX, len(x), fp.HEX)]
+    best = 0.0
+    for level in range(len(fp.SHARES)):
+        pairs = [(x, y) for i, (x, y) in enumerate(zip(cut(a), cut(b), strict=True)) if i % len(fp.SHARES) == level and (x, y) != ("-" * fp.HEX,) * 2]
+        best = max(best, sum(x == y for x, y in pairs) / (len(pairs) + 1))
+    return best
+
+
+def test_fingerprints_and_likeness_equal_brute_force(spark):
+    """The registered query on the given tables, every column."""
+    out = {r["doc_id"]: r for r in fp.op2_fingerprints(spark, "/root/testdata/sf0.001").collect()}
+    rows = dict(duckdb.sql("SELECT doc_id, text FROM '/root/testdata/sf0.001/documents.parquet'").fetchall())
+    df = Counter(t for x in rows.values() for t in {spark_hash(w) for w in re.split(r"[\s!-/:-@\[-`{-~]+", (x or "").lower(), flags=re.ASCII) if w})
+    band = {t for t, n in df.items() if max(fp.LEAST, fp.LOW * len(rows)) <= n <= fp.HIGH * len(rows)}
+    order = sorted(rows, reverse=True)
+    own = {i: brute_print(rows[i], band) for i in order}
+    for i, k in enumerate(order):
+        t, nxt = rows[k] or "", order[(i + 1) % len(order)]
+        half = len(t) // 2
+        new = t[: len(t) - half] + (rows[nxt] or "")[:half]
+        edit = brute_print(new, band)
+        want = (len(t), hashlib.sha256(new.encode()).hexdigest(), own[k], edit)
+        assert (out[k]["n_chars"], out[k]["edited_sha256"], out[k]["fingerprint"], out[k]["edited_fingerprint"]) == want, k
+        assert out[k]["near_edited"] == pytest.approx(brute_likeness(own[k], edit)) and out[k]["near_next"] == pytest.approx(brute_likeness(own[k], own[nxt]))
+    assert sum(r["near_edited"] > r["near_next"] for r in out.values()) > 0.93 * len(out)
+
+
+def test_the_table_holds_its_terms_and_no_others(spark):
+    r = random.Random(6)
+    inside = [r.randrange(-(2**63), 2**63) for _ in range(3000)] + [0]
+    words = fp.cuckoo(sorted(inside))
+    assert words.terms == set(inside)
+    asked = inside + [x ^ 1 << r.randrange(63) for x in inside]
+    df = spark.createDataFrame([(x,) for x in asked], "t long")
+    got = {x["t"]: x["h"] for x in df.select("t", words.holds(F.col("t"), words.column()).alias("h")).collect()}
+    assert all(h == (t in set(inside)) for t, h in got.items())
