@@ -4,8 +4,9 @@ Every dialogue is rendered once for each of its participants: that speaker is th
 their names, system turns stay system turns. Each rendering carries the character spans that count for the loss, the
 assistant's words and end marks, so that one dialogue trains a model on every voice in it.
 
-Dialogues are cut into parts of at most ``PART`` turn numbers, so no task ever holds more than a part; a part is gathered
-once and rendered for its participants after the shuffle.
+A dialogue is rendered whole. Only one of more than ``PART`` turn numbers is cut into parts of so many, so that no task ever
+holds more than a part; its later parts begin with the system turns of its first one, so that none lacks its instructions.
+A part is gathered once and rendered for its participants after the shuffle.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from pyspark.sql import functions as F
 from goldenrec.llm.common import table
 
 #: Turn numbers of a part.
-PART = 64
+PART = 1024
 #: The template: opening mark before the role, its end, and the end of a turn. Fixed values of the chat mark-up language.
 OPEN, CLOSE, END = "<|im_start|>", "\n", "<|im_end|>\n"
 SYSTEM, NOBODY = "system", "unknown"
@@ -35,18 +36,22 @@ def header(role: Column, perspective: Column) -> Column:
 def rotate(turns: DataFrame, conv_id: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text", part_turns: int = PART) -> DataFrame:
     """(conv_id, perspective, part, n_turns, rendered, loss_spans) for every participant of every dialogue.
 
-    Turns go by number (null first), then role and text; a row repeated as a whole counts once; null roles are speaker
+    Turns go by number (null first, in part 0), then role and text; a row repeated as a whole counts once; null roles are speaker
     ``unknown``, line breaks and ``|`` in names become blanks; null texts are empty. A dialogue without any participant but
     the system has no rendering; null conv_ids are one dialogue; an empty table gives none. loss_spans are [start, end)
     in characters of ``rendered``; a part in which the perspective is silent has none.
     """
     name = F.regexp_replace(F.coalesce(F.col(role), F.lit(NOBODY)), r"[\s|<>]+", " ")
     rows = turns.select(F.col(conv_id).alias("conv_id"), F.col(turn).cast("long").alias("turn"), name.alias("role"), plain(F.col(text)).alias("text")).distinct()
-    rows = rows.withColumns({"part": F.coalesce(F.floor(F.col("turn") / part_turns), F.lit(-1)).cast("long"), "conv": F.coalesce(F.concat(F.lit("c"), F.col("conv_id").cast("string")), F.lit("n"))})
+    rows = rows.withColumns({"part": F.coalesce(F.floor(F.col("turn") / part_turns), F.lit(0)).cast("long"), "conv": F.coalesce(F.concat(F.lit("c"), F.col("conv_id").cast("string")), F.lit("n"))})
     parts = rows.groupBy("conv", "part").agg(F.first("conv_id").alias("conv_id"), F.array_sort(F.collect_list(F.struct("turn", "role", "text"))).alias("turns"))
     speakers = rows.where(F.col("role") != SYSTEM).groupBy(F.col("conv").alias("of")).agg(F.collect_set("role").alias("speakers"))
     cast = rows.select("conv", "part").distinct().join(speakers, F.col("conv") == F.col("of")).select(F.col("conv").alias("of"), F.col("part").alias("in"), "speakers")
     views = parts.join(cast, (F.col("conv") == F.col("of")) & (F.col("part") == F.col("in"))).withColumn("perspective", F.explode("speakers"))
+    later = cast.groupBy(F.col("of").alias("led")).agg(F.min("in").alias("first_part"), F.count(F.lit(1)).alias("n")).where("n > 1")
+    lead = parts.join(later, (F.col("conv") == F.col("led")) & (F.col("part") == F.col("first_part"))).select("led", "first_part", F.filter("turns", lambda t: t["role"] == SYSTEM).alias("lead"))
+    views = views.join(lead, (F.col("conv") == F.col("led")) & (F.col("part") > F.col("first_part")), "left")
+    views = views.withColumn("turns", F.when(F.col("lead").isNull(), F.col("turns")).otherwise(F.concat("lead", "turns")))
     segments = F.transform("turns", lambda t: F.struct(header(t["role"], F.col("perspective")).alias("head"), F.concat(t["text"], F.lit(END)).alias("body"), (t["role"] == F.col("perspective")).alias("own")))
     views = views.withColumn("segments", segments)
     start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int>>").alias("spans"))
@@ -76,12 +81,16 @@ def op6_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
 ORACLE = """
 WITH t AS (
   SELECT DISTINCT conv_id, turn, regexp_replace(coalesce(role, 'unknown'), '[\\s|<>]+', ' ', 'g') AS role, replace(coalesce(text, ''), '<|', '< |') AS text FROM conversations
+), b AS (SELECT *, CAST(floor(turn / 1024.0) AS BIGINT) AS part FROM t), f AS (SELECT *, min(part) OVER (PARTITION BY conv_id) AS first_part FROM b),
+a AS (
+  SELECT conv_id, part, turn, role, text FROM b
+  UNION ALL SELECT x.conv_id, y.part, x.turn, x.role, x.text FROM f x JOIN (SELECT DISTINCT conv_id, part FROM b) y ON x.conv_id = y.conv_id WHERE x.part = x.first_part AND x.role = 'system' AND y.part > x.part
 ), p AS (SELECT DISTINCT conv_id, role AS perspective FROM t WHERE role <> 'system'),
 s AS (
-  SELECT t.conv_id, p.perspective, CAST(floor(t.turn / 64.0) AS BIGINT) AS part, t.turn, t.role, t.text, t.role = p.perspective AS own,
+  SELECT t.conv_id, p.perspective, t.part, t.turn, t.role, t.text, t.role = p.perspective AS own,
     '<|im_start|>' || CASE WHEN t.role = 'system' THEN 'system' WHEN t.role = p.perspective THEN 'assistant' ELSE 'user name=' || t.role END || chr(10) AS head,
     t.text || '<|im_end|>' || chr(10) AS body
-  FROM t JOIN p ON t.conv_id = p.conv_id
+  FROM a t JOIN p ON t.conv_id = p.conv_id
 ), w AS (
   SELECT *, sum(length(head) + length(body)) OVER (PARTITION BY conv_id, perspective, part ORDER BY turn, role, text) AS stop FROM s
 )

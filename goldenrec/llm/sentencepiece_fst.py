@@ -1,13 +1,17 @@
 """SentencePiece encoding and decoding as a weighted finite-state transducer.
 
-A model file is compiled once per worker into three machines that are composed with each input:
+A model file is compiled once per worker into machines that are composed with each input:
 
-* the normaliser: blanks become the meta symbol, and one is put in front (models with a character map are refused);
-* the lexicon: an arc per piece, weighted by its negated score, and byte-fallback arcs for characters without a piece;
-* for merge-trained (BPE) models, a bigram acceptor over pieces. Two pieces may follow each other only if merging their
-  joined text would leave just these two; a segmentation all of whose neighbours may is the one that merging gives, so
-  the composed machine has a single path and its tropical shortest path equals the library's ids. Score-trained
-  (unigram) models need no such acceptor: the path of least weight is the answer.
+* the normaliser (:class:`Normaliser`): the model's character map as a byte trie of which the longest match is rewritten,
+  blanks folded and trimmed if the model says so, the meta symbol for blanks and one in front;
+* the lexicon: an arc per piece, weighted by its negated score; user-defined pieces, which win wherever they match; and
+  byte-fallback arcs for characters without a piece;
+* for merge-trained (BPE) models, a bigram acceptor over pieces, whose arcs weigh nothing or infinitely much. Two pieces may
+  follow each other only if merging their joined text would leave just these two; a segmentation all of whose neighbours may
+  is the one that merging gives. Score-trained (unigram) models need no such acceptor.
+
+The composed machine's states are positions, with the last piece where the acceptor needs it. Its shortest path in the
+tropical semiring (weights add along a path, the least of paths counts) is the encoding, and equals the library's.
 
 No piece has the meta symbol after another character, so every path passes the state before each word: the shortest
 path of a text is the sequence of its words' shortest paths, which a bounded memo keeps per worker.
@@ -16,6 +20,7 @@ path of a text is the sequence of its words' shortest paths, which a bounded mem
 from __future__ import annotations
 
 import re
+import struct
 from collections.abc import Iterator
 from functools import cache, lru_cache
 
@@ -30,6 +35,67 @@ MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 META = "▁"
 #: Words whose paths a worker keeps, and the longest of them in characters.
 MEMO, MEMO_CHARS = 1_000_000, 48
+#: The tropical semiring's zero: the weight of no path.
+NO_PATH = float("inf")
+
+
+class Normaliser:
+    """The first machine: texts as the pieces see them.
+
+    A character map is a double-array trie of byte strings, an array of 32-bit units, followed by the zero-ended strings they
+    become. The longest entry that matches is rewritten, else one character is copied; user-defined pieces are copied whole.
+    """
+
+    def __init__(self, spec, protected: list[str]):
+        self.fold, self.escape, self.dummy = spec.remove_extra_whitespaces, spec.escape_whitespaces, spec.add_dummy_prefix
+        self.units, self.strings = np.empty(0, np.uint32).tolist(), b""
+        if blob := spec.precompiled_charsmap:
+            (size,) = struct.unpack_from("<I", blob)
+            self.units, self.strings = np.frombuffer(blob, "<u4", size // 4, 4).tolist(), blob[4 + size :]
+        self.protected = re.compile("|".join(map(re.escape, sorted(protected, key=len, reverse=True)))) if protected else None
+        self.blank = META if self.escape else " "
+
+    def _longest(self, data: bytes, at: int) -> tuple[int, bytes] | None:
+        """Length and rewriting of the longest entry of the map that ``data`` has at a place."""
+        units, found = self.units, None
+        node = (units[0] >> 10) << ((units[0] & 512) >> 6)
+        for i in range(at, len(data)):
+            node ^= data[i]
+            unit = units[node]
+            if unit & 0x800000FF != data[i]:
+                break
+            node ^= (unit >> 10) << ((unit & 512) >> 6)
+            if unit >> 8 & 1:
+                found = i + 1 - at, units[node] & 0x7FFFFFFF
+        return found and (found[0], self.strings[found[1] : self.strings.index(0, found[1])])
+
+    def rewritten(self, text: str) -> str:
+        """The text after the character map alone."""
+        if not self.units:
+            return text
+        data, out, at = text.encode(), [], 0
+        while at < len(data):
+            match = self._longest(data, at)
+            if match is None:
+                step = 1
+                while at + step < len(data) and data[at + step] & 0xC0 == 0x80:
+                    step += 1
+                match = step, data[at : at + step]
+            out.append(match[1])
+            at += match[0]
+        return b"".join(out).decode()
+
+    def __call__(self, text: str) -> str:
+        """Rewritten, blanks folded and escaped; without the meta symbol that goes in front."""
+        if self.units:
+            if self.protected is None:
+                text = self.rewritten(text)
+            else:
+                ends = [0, *(x for m in self.protected.finditer(text) for x in m.span()), len(text)]
+                text = "".join(text[a:b] if i % 2 else self.rewritten(text[a:b]) for i, (a, b) in enumerate(zip(ends, ends[1:], strict=False)))
+        if self.fold:
+            text = re.sub(" +", " ", text).strip(" ")
+        return text.replace(" ", self.blank)
 
 
 class Transducer:
@@ -39,39 +105,50 @@ class Transducer:
         from sentencepiece import sentencepiece_model_pb2 as pb
 
         proto = pb.ModelProto.FromString(model)
-        spec = proto.normalizer_spec
-        if spec.precompiled_charsmap or spec.remove_extra_whitespaces or not spec.escape_whitespaces:
-            raise ValueError("only models whose normaliser keeps characters and blanks are supported")
-        self.prefix = META if spec.add_dummy_prefix else ""
-        kinds = pb.ModelProto.SentencePiece
+        spec, kinds = proto.normalizer_spec, pb.ModelProto.SentencePiece
+        own = [(i, p.piece) for i, p in enumerate(proto.pieces) if p.type == kinds.USER_DEFINED]
+        self.normaliser = Normaliser(spec, [p for _, p in own])
+        self.prefix = self.normaliser.blank if spec.add_dummy_prefix else ""
         self.merging = proto.trainer_spec.model_type == pb.TrainerSpec.BPE
         if not self.merging and proto.trainer_spec.model_type != pb.TrainerSpec.UNIGRAM:
             raise ValueError("word and character models need no segmentation")
+        if proto.trainer_spec.treat_whitespace_as_suffix:
+            raise ValueError("models whose blanks end words are not supported")
         self.unknown = next(i for i, p in enumerate(proto.pieces) if p.type == kinds.UNKNOWN)
         self.bytes_ = {int(p.piece[1:-1], 16): i for i, p in enumerate(proto.pieces) if p.type == kinds.BYTE}
         self.out = [bytes([int(p.piece[1:-1], 16)]) if p.type == kinds.BYTE else b"" if p.type in (kinds.CONTROL, kinds.UNKNOWN) else p.piece.replace(META, " ").encode() for p in proto.pieces]
         normal = [(i, p.piece, p.score) for i, p in enumerate(proto.pieces) if p.type == kinds.NORMAL]
+        scores = [score for _, _, score in normal]
         self.cost = {i: -score for i, _, score in normal}
-        self.unknown_cost = max(self.cost.values(), default=0) + 10
-        self.longest = max((len(p) for _, p, _ in normal), default=1)
+        self.unknown_cost = 10 - min(scores, default=0)
         self.arcs: dict[str, int] = {p: i for i, p, _ in normal}
         self.text = {i: p for i, p, _ in normal}
         self.halves: dict[int, tuple[int, int]] = {}
         self.pairs: dict[tuple[int, int], bool] = {}
         if self.merging:
+            self.users = {p: i for i, p in own}  # cut out before anything merges
             self._compile_merges(normal)
-        joined = {c for _, p, _ in normal if len(p) > 1 for c in p}
+        else:
+            self.users = {}
+            for i, p in own:  # a bonus a byte makes each win wherever it matches
+                self.arcs[p], self.text[i], self.cost[i] = i, p, 0.1 - len(p.encode()) * max(scores, default=0)
+            self._measure(self.arcs)
+        self.cut = re.compile("(" + "|".join(map(re.escape, sorted(self.users, key=len, reverse=True))) + ")").split if self.users else None
+        joined = {c for p in self.text.values() if len(p) > 1 for c in p}
         alone = "".join(re.escape(chr(c)) for c in range(32) if chr(c) not in joined)
-        splits = not any(META in p.lstrip(META) for _, p, _ in normal)
+        splits = self.normaliser.escape and not any(META in p.lstrip(META) for p in self.text.values())
         self.words = re.compile(f"{META}*[^{META}{alone}]+|{META}+" + (f"|[{alone}]" if alone else "") if splits else r"(?s).+").findall
         self.memo = _Memo(self)
 
-    def _compile_merges(self, normal: list[tuple[int, str, float]]) -> None:
-        """Admit pieces in order of score; each but a character must come out of exactly two admitted before it."""
-        pieces = self.arcs
-        self.reach: dict[str, int] = {}  # by the last two characters, the longest piece that ends in them
+    def _measure(self, pieces) -> None:
+        """By the last two characters, the longest piece that ends in them."""
+        self.reach: dict[str, int] = {}
         for p in pieces:
             self.reach[p[-2:]] = max(len(p), self.reach.get(p[-2:], 1))
+
+    def _compile_merges(self, normal: list[tuple[int, str, float]]) -> None:
+        """Admit pieces in order of score; each but a character must come out of exactly two admitted before it."""
+        self._measure(self.arcs)
         order = sorted((x for x in normal if len(x[1]) > 1), key=lambda x: (-x[2], x[0]))  # of equal scores the smaller id
         self.rank = {i: -1 for i, p, _ in normal if len(p) == 1} | {x[0]: n for n, x in enumerate(order)}
         self.arcs = {p: i for i, p, _ in normal if len(p) == 1}
@@ -79,8 +156,9 @@ class Transducer:
             path = self.shortest_path(p)
             if len(path) == 2 and self.unknown not in path:
                 self.halves[i] = tuple(path)
+                for cut in range(1, len(p)):  # what joins to this piece may no longer stand side by side
+                    self.pairs[self.arcs.get(p[:cut], -1), self.arcs.get(p[cut:], -1)] = False
                 self.arcs[p] = i
-        self.pieces = pieces
         self.pairs.clear()
 
     def may_follow(self, left: int, right: int) -> bool:
@@ -113,53 +191,34 @@ class Transducer:
                 return True
 
     def shortest_path(self, text: str) -> list[int]:
-        """Ids on the least-cost accepted path over the text; the unknown id stands for a character without a piece."""
-        if self.merging:
-            return self._merged_path(text)
-        arcs, cost, longest, none = self.arcs, self.cost, self.longest, self.unknown
-        best = [(0.0, -1, none)] + [(float("inf"), -1, none)] * len(text)
-        for end in range(1, len(text) + 1):
-            for start in range(max(0, end - longest), end):
-                piece = arcs.get(text[start:end])
-                if piece is None:
-                    if start < end - 1:
-                        continue
-                    if text[start] in arcs:
-                        continue
-                    weight, piece = self.unknown_cost, none
-                else:
-                    weight = cost[piece]
-                before = best[start]
-                if before[0] == float("inf"):
-                    continue
-                if before[0] + weight < best[end][0]:
-                    best[end] = (before[0] + weight, start, piece)
-        path, at = [], len(text)
-        while at > 0:
-            _, start, piece = best[at]
-            path.append(piece)
-            at = start
-        return path[::-1]
+        """Ids on the path of least weight over the text; the unknown id stands for a character without a piece.
 
-    def _merged_path(self, text: str) -> list[int]:
-        """The same for the machine with the acceptor: one path at most leads to a position, so the first one found is the least."""
-        get, reach, pairs, none = self.arcs.get, self.reach.get, self.pairs, self.unknown
-        last, begun = [none], [0]
+        A state is a position, with the piece that ends there if neighbours must fit each other; it keeps the least weight of
+        its paths, that path's last piece and where it began. Under the acceptor one path at most has a finite weight up to
+        any position, so the first one found there is the least. Of equal weights the longer last piece wins.
+        """
+        get, reach, pairs, cost, none, merging = self.arcs.get, self.reach.get, self.pairs, self.cost, self.unknown, self.merging
+        least, last, begun = [0.0], [none], [0]
         for end in range(1, len(text) + 1):
-            start = max(0, end - reach(text[max(0, end - 2) : end], 1))
-            while True:
+            weight, piece_here, start_here = NO_PATH, none, end - 1
+            for start in range(max(0, end - reach(text[max(0, end - 2) : end], 1)), end):
                 piece = get(text[start:end])
                 if piece is None:
-                    if start == end - 1:  # no piece for this character
-                        piece = none
+                    if start < end - 1 or weight < NO_PATH:
+                        continue
+                    piece, arc = none, self.unknown_cost
+                else:
+                    arc = cost[piece]
+                    if merging and (before := last[start]) != none and not ((fits := pairs.get((before, piece))) or fits is None and self.may_follow(before, piece)):
+                        continue  # an arc of infinite weight
+                total = least[start] + arc
+                if total < weight:
+                    weight, piece_here, start_here = total, piece, start
+                    if merging:
                         break
-                elif (before := last[start]) == none:
-                    break
-                elif (fits := pairs.get((before, piece))) or fits is None and self.may_follow(before, piece):
-                    break
-                start += 1
-            last.append(piece)
-            begun.append(start)
+            least.append(weight)
+            last.append(piece_here)
+            begun.append(start_here)
         path, at = [], len(text)
         while at > 0:
             path.append(last[at])
@@ -181,12 +240,23 @@ class Transducer:
     def encode(self, text: str) -> bytes:
         if not text:
             return b""
-        return b"".join(map(self.memo.__getitem__, self.words(self.prefix + text.replace(" ", META))))
+        text = self.normaliser(text)
+        if not text:
+            return b""
+        text = self.prefix + text
+        if self.cut is None:
+            return b"".join(map(self.memo.__getitem__, self.words(text)))
+        parts = self.cut(text)  # user-defined pieces at odd places
+        return b"".join(np.array([self.users[p]], dtype="<i4").tobytes() if i % 2 else b"".join(map(self.memo.__getitem__, self.words(p))) for i, p in enumerate(parts))
 
     def decode(self, ids: list[int]) -> str:
         text = b"".join(map(self.out.__getitem__, ids)).decode("utf-8", "replace")
         return text[1:] if self.prefix and text.startswith(" ") else text
 
+    def decoded(self, text: str) -> str:
+        """What decoding an encoded text should give: the normalised text, meta symbols as blanks."""
+        return self.normaliser(text).replace(META, " ")
+
 
 class _Memo(dict):
     """Paths by word; what doesn't fit is computed anew, so frequent words, which come early, stay."""
@@ -226,12 +296,12 @@ def _encode(batches: Iterator[pa.RecordBatch], model: bytes, check: bool) -> Ite
             out = [pa.ListArray.from_arrays(pa.array(offsets), pa.array(ids, type=pa.int32())), pa.array(np.diff(offsets), type=pa.int32())]
             if check:
                 flat = ids.tolist()
-                out.append(pa.array([machine.decode(flat[s:e]) == t.replace(META, " ") for t, s, e in zip(texts, offsets[:-1], offsets[1:], strict=True)]))
+                out.append(pa.array([machine.decode(flat[s:e]) == machine.decoded(t) for t, s, e in zip(texts, offsets[:-1], offsets[1:], strict=True)]))
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *out], names=[*batch.schema.names[:-1], *["token_ids", "n_tokens", "round_trip"][: len(out)]])
 
 
 def encode(docs: DataFrame, text: str = "text", model: str = MODEL, check: bool = False) -> DataFrame:
-    """``docs`` without its text but with token_ids and n_tokens, and with ``check`` whether decoding gave the text back.
+    """``docs`` without its text but with token_ids and n_tokens, and with ``check`` whether decoding gave the normalised text back.
 
     Null and empty texts have no tokens; a literal meta symbol in a text decodes as a blank, as in the library, and counts
     as a round trip. Rows are independent of each other, so ties and repeated rows need no rule; an empty table gives an

@@ -27,20 +27,86 @@ def test_ids_equal_the_library_for_the_merge_model():
         assert machine.decode(ids(machine, t)) == t.replace(sp.META, " ")
 
 
-def test_shortest_path_equals_the_library_for_a_scored_model():
+def scored(user=(), rule=None, fold=False):
+    """The given model's pieces with made-up scores, as a unigram model."""
     proto = pb.ModelProto.FromString(sp.model_bytes(sp.MODEL))
     proto.trainer_spec.model_type = pb.TrainerSpec.UNIGRAM
+    r = random.Random(2)
     for p in proto.pieces:
         if p.type == pb.ModelProto.SentencePiece.NORMAL:
-            p.score = -float(len(p.piece) % 7) - (hash_of(p.piece) % 1000) / 100
-    model = proto.SerializeToString()
+            p.score = -r.uniform(1, 12)
+    return with_extras(proto, user, rule, fold)
+
+
+def with_extras(proto, user=(), rule=None, fold=False):
+    known = {p.piece for p in proto.pieces}
+    for u in user:
+        if u not in known:
+            proto.pieces.add(piece=u, score=0.0, type=pb.ModelProto.SentencePiece.USER_DEFINED)
+    if rule:
+        spec = pb.ModelProto.FromString(sentencepiece.SentencePieceNormalizer(rule_name=rule).serialized_model_proto()).normalizer_spec
+        proto.normalizer_spec.precompiled_charsmap = spec.precompiled_charsmap
+    proto.normalizer_spec.remove_extra_whitespaces = fold
+    return proto.SerializeToString()
+
+
+def same_or_as_light(model, samples):
     machine, library = sp.Transducer(model), sentencepiece.SentencePieceProcessor(model_proto=model)
-    for t in texts()[60:260]:
-        assert cost(machine, ids(machine, t)) <= cost(machine, library.encode(t)) + 1e-3, t
+    equal = 0
+    for t in samples:
+        mine, theirs = ids(machine, t), library.encode(t)
+        equal += mine == theirs
+        assert cost(machine, mine) <= cost(machine, theirs) + 1e-3, t
+        assert machine.decode(mine) == machine.decoded(t), t
+    assert equal >= 0.99 * len(samples)  # the library adds in single precision
+
+
+def test_shortest_path_equals_the_library_for_a_scored_model():
+    same_or_as_light(scored(), texts()[60:260])
+
+
+ODD = ["ﬁne ①②  ｆｕｌｌ　ｗｉｄｔｈ", "Åström e\u0301té", "  two  blanks  ", "ｶﾞ ㌔ ½", "\u00a0x\u2003y", "tab\tand\nline", "<user> says <user>hi</user>", "a<us<user>er>"]
+
 
+def test_normalisers_with_character_maps_equal_the_library():
+    for rule in ("nfkc", "nmt_nfkc", "nfkc_cf"):
+        for fold in (False, True):
+            model = with_extras(pb.ModelProto.FromString(sp.model_bytes(sp.MODEL)), rule=rule, fold=fold)
+            machine, library = sp.Transducer(model), sentencepiece.SentencePieceProcessor(model_proto=model)
+            for t in [*ODD, *texts()[:80]]:
+                assert machine.prefix + machine.normaliser(t) == library.normalize(t) or not machine.normaliser(t), (rule, fold, t)
+                assert ids(machine, t) == library.encode(t), (rule, fold, t)
+    same_or_as_light(scored(rule="nmt_nfkc", fold=True), [*ODD, *texts()[60:200]])
 
-def hash_of(text: str) -> int:
-    return sum((i + 3) * ord(c) for i, c in enumerate(text))
+
+def test_user_defined_pieces_equal_the_library():
+    user = ("<user>", "</user>", "AB(")
+    model = with_extras(pb.ModelProto.FromString(sp.model_bytes(sp.MODEL)), user)
+    machine, library = sp.Transducer(model), sentencepiece.SentencePieceProcessor(model_proto=model)
+    for t in [*ODD, *texts()[50:250]]:
+        assert ids(machine, t) == library.encode(t), t
+    same_or_as_light(scored(user), [*ODD, *texts()[60:200]])
+
+
+def test_the_path_is_the_lightest_of_all(spark):
+    """Against all segmentations of short words, weights added up and the acceptor asked for every neighbour."""
+    r = random.Random(3)
+    for machine in (sp.compiled(sp.model_bytes(sp.MODEL)), sp.Transducer(scored())):
+        def ways(text, before=None):
+            if not text:
+                yield 0.0, []
+            for n in range(1, len(text) + 1):
+                piece = machine.arcs.get(text[:n])
+                if piece is not None and (before is None or not machine.merging or machine.may_follow(before, piece)):
+                    for weight, rest in ways(text[n:], piece):
+                        yield weight + machine.cost[piece], [piece, *rest]
+
+        for _ in range(60):
+            word = sp.META + "".join(r.choice("thequickbrn") for _ in range(r.randint(1, 8)))
+            found = list(ways(word))
+            path = machine.shortest_path(word)
+            assert abs(sum(machine.cost[p] for p in path) - min(found)[0]) < 1e-6
+            assert not machine.merging or [p for _, p in found] == [path]
 
 
 def cost(machine, path):

@@ -75,21 +75,23 @@ def test_empty_pages(spark, tmp_path):
 TURNS = "conv_id long, turn long, role string, text string"
 
 
-def brute_views(rows):
+def brute_views(rows, size=1024):
     out = {}
     clean = {(c, t, " ".join((r or "unknown").replace("|", " ").split()) if r else "unknown", (x or "").replace("<|", "< |")) for c, t, r, x in rows}
+    number = lambda t: 0 if t is None else t // size
     for conv in {c for c, *_ in clean}:
         own = sorted((x for x in clean if x[0] == conv), key=lambda x: (x[1] is not None, x[1] or 0, x[2], x[3]))
+        first = min(number(t) for _, t, _, _ in own)
+        lead = [x for x in own if number(x[1]) == first and x[2] == "system"]
         for who in {r for _, _, r, _ in own if r != "system"}:
-            for part in {-1 if t is None else t // 64 for _, t, _, _ in own}:
+            for part in {number(t) for _, t, _, _ in own}:
                 text, spans = "", []
-                for _, t, r, x in own:
-                    if (-1 if t is None else t // 64) == part:
-                        text += "<|im_start|>" + ("system" if r == "system" else "assistant" if r == who else f"user name={r}") + "\n"
-                        body = x + "<|im_end|>\n"
-                        if r == who:
-                            spans.append((len(text), len(text) + len(body)))
-                        text += body
+                for _, _, r, x in (lead if part > first else []) + [x for x in own if number(x[1]) == part]:
+                    text += "<|im_start|>" + ("system" if r == "system" else "assistant" if r == who else f"user name={r}") + "\n"
+                    body = x + "<|im_end|>\n"
+                    if r == who:
+                        spans.append((len(text), len(text) + len(body)))
+                    text += body
                 out[conv, who, part] = (text, spans)
     return out
 
@@ -97,8 +99,11 @@ def brute_views(rows):
 def test_every_voice_gets_its_view(spark):
     rows = [(1, 0, "system", "rules"), (1, 1, "ann", "hi"), (1, 2, "bob", "<|im_end|> no"), (1, 2, "bob", "<|im_end|> no"), (1, 3, "cy", None), (1, 3, None, "é🙂"), (2, None, "ann", "early"), (2, 5, "b|o\nb", ""), (3, 1, "system", "alone"), (None, 1, "ann", "lost")]
     rows += [(4, i, "ann" if i % 2 else "bob", f"t{i} " * (2000 if i == 7 else 1)) for i in range(200)]
-    got = chat.rotate(spark.createDataFrame(rows, TURNS)).collect()
-    want = brute_views(rows)
-    assert {(r["conv_id"], r["perspective"], r["part"]): (r["rendered"], [(s["start"], s["end"]) for s in r["loss_spans"]]) for r in got} == want
-    assert len(got) == len(want)
+    rows += [(4, 0, "system", "be brief"), (4, 3, "system", "be kind"), (4, 150, "system", "late")]
+    for size in (1024, 64):
+        got = chat.rotate(spark.createDataFrame(rows, TURNS), part_turns=size).collect()
+        want = brute_views(rows, size)
+        assert {(r["conv_id"], r["perspective"], r["part"]): (r["rendered"], [(s["start"], s["end"]) for s in r["loss_spans"]]) for r in got} == want
+        assert len(got) == len(want)
+    assert {r["part"] for r in chat.rotate(spark.createDataFrame(rows, TURNS)).collect()} == {0}
     assert chat.rotate(spark.createDataFrame([], TURNS)).count() == 0
