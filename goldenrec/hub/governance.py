@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from goldenrec.model import Metamodel
+
 # -- drafts ----------------------------------------------------------------------------------------------------------
 
 DRAFT = "draft_id string, target_kind string, target_id string, revision int, payload string, status string"
@@ -59,6 +62,23 @@ def draft_merge(base: DataFrame, mine: DataFrame, theirs: DataFrame, key: str, a
     return rows.select(F.col(f"a.{key}").alias(key), F.inline(F.array(*cells))).where(F.col("resolution").isNotNull())
 
 
+def publish_model(model: Metamodel, drafts: DataFrame) -> Metamodel:
+    """The next revision of the model with the newest open model drafts' registries, JSON as in :meth:`Metamodel.to_json`; a
+    payload of null drops the target. Without such drafts the model stays. Drafts of a model are few, a row a registry."""
+    rows = newest_drafts(drafts).where("status = 'OPEN' AND target_kind = 'model'").orderBy("target_id").collect()
+    if not rows:
+        return model
+    said = {r["target_id"]: json.loads(r["payload"]) for r in rows}
+    new = Metamodel.from_json(json.dumps({"revision": 0, "registries": [p for p in said.values() if p]}))
+    return model.evolve(*new.registries, drop=tuple(t for t, p in said.items() if not p))
+
+
+def model_rows(spark: SparkSession, model: Metamodel) -> DataFrame:
+    """(revision, registry, attribute, kind) of a model."""
+    rows = [(model.revision, r.name, a.name, a.kind) for r in model.registries for a in r.attributes]
+    return spark.createDataFrame(rows, "revision int, registry string, attribute string, kind string")
+
+
 def drafts_from_conflicts(conflicts: DataFrame) -> DataFrame:
     """An open draft for each golden record with conflicting systems, for an operator to settle."""
     listed = conflicts.groupBy("golden_id").agg(F.array_sort(F.collect_list(F.struct("valid_from", "valid_to", "n_systems", "n_values"))).alias("conflicts"))
@@ -81,10 +101,43 @@ class Workflow:
             out = F.when((state == here) & (event == said), there).otherwise(out)
         return out
 
-    def advance(self, events: DataFrame, case: str, event: str, order: list[str]) -> DataFrame:
-        """The state of every case after all its events in order: an ordered fold per case."""
-        gathered = events.groupBy(case).agg(F.array_sort(F.collect_list(F.struct(*order, F.col(event).alias("event_")))).alias("es"))
-        return gathered.select(case, F.aggregate("es", F.lit(self.start), lambda s, e: self.step(s, e["event_"])).alias("state"))
+    @property
+    def states(self) -> list[str]:
+        return sorted({self.start, *(here for here, _ in self.transitions), *self.transitions.values()})
+
+    def advance(self, events: DataFrame, case: str, event: str, order: list[str], chunk: int = 1000) -> DataFrame:
+        """The state of every case after all its events in order.
+
+        A case's events are folded in chunks: each makes a map from any state before it to the state after it, and the maps
+        are folded in turn, so no task holds more of a long case than a chunk and its maps.
+        """
+        states = F.array(*[F.lit(s) for s in self.states])
+        numbered = events.withColumn("chunk_", F.floor((F.row_number().over(Window.partitionBy(case).orderBy(*order)) - 1) / chunk))
+        chunks = numbered.groupBy(case, "chunk_").agg(F.array_sort(F.collect_list(F.struct(*order, F.col(event).alias("event_")))).alias("es"))
+        after = F.transform(states, lambda s: F.aggregate("es", s, lambda x, e: self.step(x, e["event_"])))
+        maps = chunks.select(case, "chunk_", after.alias("after")).groupBy(case).agg(F.array_sort(F.collect_list(F.struct("chunk_", "after"))).alias("maps"))
+        through = F.aggregate("maps", F.lit(self.start), lambda s, m: F.get(m["after"], (F.array_position(states, s) - 1).cast("int")))
+        return maps.select(case, through.alias("state"))
+
+
+@dataclass
+class Activity:
+    """A learned step of a workflow: a fitted model scores the cases, and its verdicts are events of them.
+
+    Scores of ``sure`` or more are ``accepted``, those up to 1 - ``sure`` ``rejected``, the rest go to a person (``unsure``).
+    """
+
+    model: object
+    accepted: str = "accept"
+    rejected: str = "reject"
+    unsure: str = "review"
+    sure: float = 0.9
+
+    def events(self, cases: DataFrame, case: str, event: str, *order: Column) -> DataFrame:
+        """(case, event, order...) for rows of ``cases`` with the model's features."""
+        score = F.col("score")
+        said = F.when(score >= self.sure, self.accepted).when(score <= 1 - self.sure, self.rejected).otherwise(self.unsure)
+        return self.model.transform(cases).select(case, said.alias(event), *order)
 
 
 def sla_breaches(log: DataFrame, case: str, at: str, limit_us: int, tie: str) -> DataFrame:
@@ -162,6 +215,6 @@ def lineage_closure(edges: DataFrame, max_rounds: int = 20) -> DataFrame:
         step = frontier.alias("f").join(edges.alias("e"), F.col("f.to_dataset") == F.col("e.from_dataset")).select(F.col("f.from_dataset"), F.col("e.to_dataset")).distinct()
         frontier = step.join(known, ["from_dataset", "to_dataset"], "left_anti").withColumn("distance", F.lit(n))
         if frontier.isEmpty():
-            break
+            return known
         known = known.unionByName(frontier)
-    return known
+    raise RuntimeError(f"the chains are longer than {max_rounds}")

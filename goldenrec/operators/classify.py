@@ -14,9 +14,9 @@ def tree_paths(nodes: DataFrame, max_depth: int = 32) -> DataFrame:
     for _ in range(max_depth - 1):
         level = nodes.join(level.select(F.col("node_id").alias("up_"), "path"), F.col("parent_id") == F.col("up_")).select("node_id", F.array_append("path", F.col("node_id")).alias("path"))
         if level.isEmpty():
-            break
+            return out.withColumn("depth", F.size("path"))
         out = out.unionByName(level)
-    return out.withColumn("depth", F.size("path"))
+    raise RuntimeError(f"the tree is deeper than {max_depth - 1}")
 
 
 def ancestor_closure(paths: DataFrame) -> DataFrame:

@@ -56,6 +56,19 @@ def soft_delete_period(version: DataFrame, periods: DataFrame, operation: str, c
     return upsert(version, rows, operation, create_date)
 
 
+def enrich_links(store: Store, rows: DataFrame, operation: str, create_date: str, system: str = "enrichment") -> Store:
+    """The store with what enrichment rules found, ``rows`` (golden_id, valid_from, valid_to, attributes): a link a record,
+    flagged by is_enrichment, and a version a row. Links that sources sent have the flag false."""
+    own = rows.withColumns({"source_record_id": F.concat(F.lit(f"{system}-"), F.col("golden_id").cast("string")), "source_system": F.lit(system)})
+    flag = F.col("is_enrichment") if "is_enrichment" in store.source_record.columns else F.lit(False)
+    links = store.source_record.withColumn("is_enrichment", flag)
+    new = own.select("golden_id", "source_record_id", "source_system").distinct().withColumns({"status": F.lit(ACTIVE), "create_date": F.lit(create_date).cast("date"), "is_enrichment": F.lit(True)})
+    for c in store.version.columns:
+        if c not in own.columns and c not in ("revision", "create_date", "operation_id"):
+            own = own.withColumn(c, F.lit(ACTIVE) if c == "status" else F.lit(None).cast(store.version.schema[c].dataType))
+    return replace(store, source_record=links.unionByName(new, allowMissingColumns=True), version=upsert(store.version, own, operation, create_date))
+
+
 def purge(store: Store, ids: DataFrame, role: str) -> Store:
     """Remove golden records for good; only administrators may."""
     if role != "administrator":
@@ -86,12 +99,6 @@ def merge_golden(store: Store, clusters: DataFrame, operation: str) -> Store:
     return replace(store, golden=golden, source_record=moved)
 
 
-def repoint(v: DataFrame, clusters: DataFrame) -> DataFrame:
-    """Joined versions under their survivors' ids: what :func:`merge_golden` makes of the joined view."""
-    to = clusters.where("golden_id <> survivor_id").select(F.col("golden_id").alias("loser_"), F.col("survivor_id").alias("to_"))
-    return v.join(to, F.col("golden_id") == F.col("loser_"), "left").withColumn("golden_id", F.coalesce("to_", "golden_id")).drop("loser_", "to_")
-
-
 def cancel_operation(store: Store, operation: str, scope: str = "version") -> Store:
     """The store without one operation's effect: its versions (earlier revisions show again) or the records that it created."""
     if scope == "version":

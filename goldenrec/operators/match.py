@@ -7,10 +7,12 @@ equality on a key, a band or a block, never from all pairs; the brute-force form
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import dataclass
+from functools import reduce
 from typing import Protocol
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from goldenrec.operators.components import connected_components
@@ -22,6 +24,73 @@ class MatchEngine(Protocol):
         """(left_id, right_id, score, rule) of a match projection with a record_id."""
 
 
+@dataclass(frozen=True)
+class ExactEngine:
+    """Equality on keys: each record of a cluster is linked with the cluster's smallest."""
+
+    keys: tuple[str, ...]
+    normalise: Callable[[Column], Column] | None = None
+
+    def links(self, records: DataFrame) -> DataFrame:
+        return star_links(match_exact(records, list(self.keys), self.normalise))
+
+
+@dataclass(frozen=True)
+class TextEngine:
+    """Similar texts: all pairs by rare shingles, or most of them by MinHash bands (``banded``)."""
+
+    field: str = "text"
+    threshold: float = 0.7
+    banded: bool = False
+
+    def links(self, records: DataFrame) -> DataFrame:
+        return (match_text_lsh if self.banded else match_text)(records, self.field, self.threshold)
+
+
+@dataclass(frozen=True)
+class VectorEngine:
+    field: str = "embedding"
+    threshold: float = 0.35
+
+    def links(self, records: DataFrame) -> DataFrame:
+        return match_vectors(records, self.field, self.threshold)
+
+
+@dataclass(frozen=True)
+class LearnedEngine:
+    """A pair classifier over candidates that share a block, each paired with its block's smallest record."""
+
+    model: MatchModel
+    block: tuple[str, ...]
+    features: Callable[[DataFrame], DataFrame]
+
+    def links(self, records: DataFrame) -> DataFrame:
+        firsts = records.groupBy(*self.block).agg(F.min(F.struct("record_id", *[c for c in records.columns if c != "record_id"])).alias("first_"))
+        pairs = records.join(firsts, list(self.block)).where(F.col("record_id") != F.col("first_.record_id"))
+        found = self.model.transform(self.features(pairs)).where("matched")
+        return found.select("left_id", "right_id", "score", F.lit("learned").alias("rule"))
+
+
+def run_engines(records: DataFrame, *engines: MatchEngine) -> DataFrame:
+    """(left_id, right_id, score, rules): the links of all engines, the best score of each and who found it."""
+    links = reduce(DataFrame.unionByName, [e.links(records).select("left_id", "right_id", "score", "rule") for e in engines])
+    return links.groupBy("left_id", "right_id").agg(F.max("score").alias("score"), F.array_sort(F.collect_set("rule")).alias("rules"))
+
+
+def match_drafts(records: DataFrame, drafts: DataFrame, keys: list[str], schema: str, normalise: Callable[[Column], Column] | None = None) -> DataFrame:
+    """(draft_id, record_id, n_records): drafts whose payload has the keys of records, the smallest of these and their number.
+
+    ``records`` is a match projection; the newest open revision of a draft counts. A draft needs no record of its own, so
+    one can be told to be a duplicate before it is published. Null keys match nothing.
+    """
+    w = Window.partitionBy("draft_id").orderBy(F.desc("revision"))
+    newest = drafts.withColumn("rank_", F.row_number().over(w)).where("rank_ = 1 AND status = 'OPEN' AND target_kind = 'record'")
+    said = newest.select("draft_id", F.from_json("payload", schema).alias("p")).select("draft_id", *[F.col(f"p.{k}").alias(k) for k in keys])
+    clean = [(normalise(F.col(k)) if normalise else F.col(k)).alias(f"{k}__") for k in keys]
+    of = records.select("record_id", *clean).groupBy(*[f"{k}__" for k in keys]).agg(F.min("record_id").alias("record_id"), F.count(F.lit(1)).alias("n_records"))
+    return said.select("draft_id", *clean).join(of, [f"{k}__" for k in keys]).select("draft_id", "record_id", "n_records")
+
+
 def match_projection(df: DataFrame, record_id: str, fields: dict[str, Column]) -> DataFrame:
     """The narrow frame that matching reads: record_id and the matching fields."""
     return df.select(F.col(record_id).alias("record_id"), *[c.alias(n) for n, c in fields.items()])

@@ -32,10 +32,13 @@ def best_offer(offers: DataFrame, item: str = "item_id", price: str = "unit_c",
     return best.select(item, "b.supplier_id", "b.unit_c")
 
 
-def cycle_time(log: DataFrame, case: str, at: str, cohort: Column) -> DataFrame:
-    """(cohort, n, avg_us): cases and the mean of last minus first event, whole microseconds."""
-    spans = log.groupBy(case).agg(F.min(at).alias("a"), F.max(at).alias("b"))
-    return spans.groupBy(cohort.alias("cohort")).agg(F.count(F.lit(1)).alias("n"), F.floor(F.avg(F.timestamp_diff("MICROSECOND", F.col("a"), F.col("b")))).cast("long").alias("avg_us"))
+def cycle_time(log: DataFrame, case: str, at: str, order: str, kind: str, begin: str, end: str, cohort: Column) -> DataFrame:
+    """(cohort, n, avg_us): events of kind ``begin`` that an ``end`` of the same case follows, and the mean time to it in whole microseconds."""
+    rows = log.where(F.col(kind).isin(begin, end))
+    ahead = Window.partitionBy(case).orderBy(at, order).rowsBetween(1, Window.unboundedFollowing)
+    done = rows.withColumn("done_", F.min(F.when(F.col(kind) == end, F.col(at))).over(ahead)).where((F.col(kind) == begin) & F.col("done_").isNotNull())
+    mean = F.floor(F.sum(F.timestamp_diff("MICROSECOND", F.col(at), F.col("done_"))) / F.count(F.lit(1))).cast("long")
+    return done.groupBy(cohort.alias("cohort")).agg(F.count(F.lit(1)).alias("n"), mean.alias("avg_us"))
 
 
 def coverage(v: DataFrame) -> DataFrame:

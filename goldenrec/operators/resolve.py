@@ -8,6 +8,7 @@ orders are total, so results don't depend on row order or partitions.
 from __future__ import annotations
 
 from collections.abc import Mapping
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -25,11 +26,6 @@ def _checked(weights: Weights) -> Weights:
     return weights
 
 
-def weights_of(table: DataFrame) -> dict[str, int]:
-    """A weight table (source_system, weight) as a mapping. It has one row a source system and is part of the model, not of the data."""
-    return {r["source_system"]: r["weight"] for r in table.select("source_system", "weight").collect()}
-
-
 def weight_column(weights: Weights, default: int = 0) -> Column:
     """The weight of the row's system as an expression: no join, no broadcast."""
     out = F.lit(default)
@@ -44,12 +40,6 @@ def _pick(rows: DataFrame, keys: list[str], weight: Column) -> DataFrame:
     return rows.withColumn("rank_", F.row_number().over(order)).where("rank_ = 1").drop("rank_")
 
 
-def newest_per_system(overlaid: DataFrame) -> DataFrame:
-    """In each period the newest row of each system, by creation date."""
-    order = Window.partitionBy("golden_id", "period_from", "source_system").orderBy(F.desc("create_date"), F.desc("revision"), "source_record_id")
-    return overlaid.withColumn("rank_", F.row_number().over(order)).where("rank_ = 1").drop("rank_")
-
-
 def _finish(out: DataFrame, attrs: list[str], more: list[str], coalesce: bool) -> DataFrame:
     out = out.select("golden_id", *attrs, F.col("period_from").alias("valid_from"), F.col("period_to").alias("valid_to"), *more)
     return tl.coalesce_periods(out, ["golden_id"], [*attrs, *more], "valid_from", "valid_to") if coalesce else out
@@ -113,6 +103,19 @@ def golden_as_of(v: DataFrame, tau: str, kappa: str | None = None, mode: str = "
     return out.select("golden_id", *attrs)
 
 
+@dataclass(frozen=True)
+class SourcePolicy:
+    """Which system is the record's source for a registry; registries without one are resolved by weight."""
+
+    systems: Mapping[str, str]
+    source_weights: Weights
+
+    def resolve(self, registry: str, v: DataFrame, **options) -> DataFrame:
+        if registry in self.systems:
+            return sor_only(v, self.systems[registry], **options)
+        return resolve_by_record(v, self.source_weights, **options)
+
+
 # -- baselines -------------------------------------------------------------------------------------------------------
 
 
@@ -182,8 +185,14 @@ def conflicts(v: DataFrame, attribute: str, kappa: str | None = None) -> DataFra
 
 
 def resolve_reference_set(edges: DataFrame, how: str = "intersect", weights: Weights | None = None) -> DataFrame:
-    """(golden_id, members) from (golden_id, source_system, member) rows: what all systems that speak agree on, what any says, or the heaviest system's set."""
-    pairs = edges.select("golden_id", "source_system", "member").distinct()
+    """(golden_id, members) from (golden_id, source_system, member) rows; a null member says that the system's set is empty.
+
+    ``intersect``: what all systems with members agree on; ``union``: what any says. ``record``: the heaviest system's set,
+    even if it is empty (no row then). ``attribute``: the set, as one attribute, of the heaviest system that has one, in order
+    of ``weights`` (the attribute's own), then of newest create_date where the rows carry it.
+    """
+    every = edges.select("golden_id", "source_system", "member").distinct()
+    pairs = every.where(F.col("member").isNotNull())
     if how == "union":
         chosen = pairs.select("golden_id", "member").distinct()
     elif how == "intersect":
@@ -191,7 +200,11 @@ def resolve_reference_set(edges: DataFrame, how: str = "intersect", weights: Wei
         said = pairs.groupBy("golden_id", "member").agg(F.count(F.lit(1)).alias("n_"))
         chosen = said.join(systems, "golden_id").where("n_ = all_").select("golden_id", "member")
     elif how in ("record", "attribute"):
-        top = pairs.select("golden_id", "source_system").distinct().withColumn("rank_", F.row_number().over(Window.partitionBy("golden_id").orderBy(weight_column(weights or {}).desc(), "source_system"))).where("rank_ = 1").drop("rank_")
+        speak = edges if how == "record" else edges.where(F.col("member").isNotNull())
+        newest = F.max("create_date") if how == "attribute" and "create_date" in edges.columns else F.lit(None).cast("date")
+        systems = speak.groupBy("golden_id", "source_system").agg(newest.alias("newest_"))
+        first = Window.partitionBy("golden_id").orderBy(weight_column(weights or {}).desc(), F.desc_nulls_last("newest_"), "source_system")
+        top = systems.withColumn("rank_", F.row_number().over(first)).where("rank_ = 1").select("golden_id", "source_system")
         chosen = pairs.join(top, ["golden_id", "source_system"], "left_semi").select("golden_id", "member")
     else:
         raise ValueError(f"how is intersect, union, record or attribute, not {how}")

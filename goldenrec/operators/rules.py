@@ -8,6 +8,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from goldenrec.plans.rewrites import checked_broadcast
+
 #: Rows of a lookup up to which it is broadcast.
 BROADCAST_ROWS = 200_000
 
@@ -150,3 +152,40 @@ def infer_semantic_type(df: DataFrame, share: float = 0.95) -> DataFrame:
     for c, t in reversed(named):
         best[c] = F.when((F.col(f"`{c}|n`") > 0) & (F.col(f"`{c}|{t}`") >= share * F.col(f"`{c}|n`")), t).otherwise(best[c])
     return counts.select(F.inline(F.array(*[F.struct(F.lit(c).alias("column_name"), best[c].alias("semantic_type")) for c in df.columns])))
+
+
+def enum_lookup(df: DataFrame, column: str, values: DataFrame, label: str) -> DataFrame:
+    """``df`` with the label of an enumeration's code from ``values`` (code, label), and ``<label>_known``: false for other codes; null codes have none."""
+    names = checked_broadcast(values.select(F.col("code").alias("code_"), F.col("label").alias("label_")))
+    out = df.join(names, F.col(column) == F.col("code_"), "left")
+    return out.withColumns({label: F.col("label_"), f"{label}_known": F.when(F.col(column).isNotNull(), F.col("code_").isNotNull())}).drop("code_", "label_")
+
+
+def match_schemas(left: DataFrame, right: DataFrame) -> DataFrame:
+    """(left_column, right_column, score): each left column's best right one, by names and values in equal parts.
+
+    Names by edit distance of what follows a prefix, values by Jaccard similarity of the columns' distinct values as text.
+    All distinct values meet by equality; pairs of columns are as many as the schemas have.
+    """
+    bare = lambda c: F.lower(F.regexp_replace(c, "^[^_]*_", ""))
+    sides = []
+    for df, name in ((left, "l"), (right, "r")):
+        cells = F.explode(F.array(*[F.struct(F.lit(c).alias("c"), F.col(c).cast("string").alias("v")) for c in df.columns]))
+        sides.append(df.select(cells.alias("x")).where("x.v IS NOT NULL").groupBy(F.col("x.c").alias(name), F.col("x.v").alias("v")).agg(F.lit(1).alias("one")).drop("one"))
+    a, b = sides
+    both = a.join(b, "v").groupBy("l", "r").agg(F.count(F.lit(1)).alias("both"))
+    spark = left.sparkSession
+    names = spark.createDataFrame([(x, y) for x in left.columns for y in right.columns], "l string, r string")
+    rows = names.join(a.groupBy("l").agg(F.count(F.lit(1)).alias("n_l")), "l", "left").join(b.groupBy("r").agg(F.count(F.lit(1)).alias("n_r")), "r", "left").join(both, ["l", "r"], "left").fillna(0)
+    values = F.col("both") / F.greatest(F.col("n_l") + F.col("n_r") - F.col("both"), F.lit(1))
+    spelt = 1 - F.levenshtein(bare(F.col("l")), bare(F.col("r"))) / F.greatest(F.length(bare(F.col("l"))), F.length(bare(F.col("r"))), F.lit(1))
+    best = Window.partitionBy("l").orderBy(F.desc("score"), "r")
+    scored = rows.withColumn("score", F.round((values + spelt) / 2, 6))
+    return scored.withColumn("rank_", F.row_number().over(best)).where("rank_ = 1").select(F.col("l").alias("left_column"), F.col("r").alias("right_column"), "score")
+
+
+def complete_table(df: DataFrame, other: DataFrame, key: str, columns: list[str]) -> DataFrame:
+    """``df`` with nulls of ``columns`` filled from the row of ``other`` with the same key, the first by value where it has several."""
+    found = other.groupBy(F.col(key).alias("key_")).agg(*[F.min(c).alias(f"{c}__") for c in columns])
+    out = df.join(found, F.col(key) == F.col("key_"), "left")
+    return out.withColumns({c: F.coalesce(F.col(c), F.col(f"{c}__")) for c in columns}).select(*df.columns)

@@ -61,11 +61,6 @@ def well_formed(v: DataFrame) -> DataFrame:
     return v.where(F.col("valid_from").isNotNull() & F.col("valid_to").isNotNull() & (F.col("valid_from") < F.col("valid_to")))
 
 
-def quarantine(v: DataFrame) -> DataFrame:
-    """Versions that no period can be built from: an end is null or the start isn't before the end."""
-    return v.where(F.col("valid_from").isNull() | F.col("valid_to").isNull() | (F.col("valid_from") >= F.col("valid_to")))
-
-
 def elementary_periods(v: DataFrame) -> DataFrame:
     """(golden_id, period_from, period_to) between neighbouring ends of any surviving version of a golden record."""
     ends = well_formed(v).select("golden_id", F.explode(F.array("valid_from", "valid_to")).alias("period_from")).distinct()

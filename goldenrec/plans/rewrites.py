@@ -1,6 +1,5 @@
 """Plan builders for what the optimizer cannot see: point queries, predicates on golden values, and hot records.
 
-* A filter on a period column sits above windows, so it never reaches the scan: a point query is planned as such instead.
 * A predicate on a golden attribute can only hold for records that have a version with such a value: those ids are found
   first. Not for predicates that null or other values can meet.
 * A golden record with very many versions makes quadratically many slices: its time axis is cut into buckets, each resolved
@@ -17,11 +16,6 @@ from pyspark.sql import functions as F
 from goldenrec.operators import timeline as tl
 
 
-def golden_at(v: DataFrame, tau: str, golden_at_instant: Callable[[DataFrame, str], DataFrame]) -> DataFrame:
-    """R1: the state at an instant, by the point form rather than a filtered timeline."""
-    return golden_at_instant(v, tau)
-
-
 def golden_where(v: DataFrame, selects: Column, resolve: Callable[[DataFrame], DataFrame]) -> DataFrame:
     """R2: golden periods that meet a predicate on attributes; only records with a version that meets it are resolved.
 
@@ -63,12 +57,6 @@ def checked_broadcast(df: DataFrame, most: int = 200_000) -> DataFrame:
     return F.broadcast(df) if df.limit(most + 1).count() <= most else df
 
 
-def bucketed(df: DataFrame, table: str, buckets: int = 64, key: str = "golden_id") -> DataFrame:
-    """Save as a table bucketed and sorted by the key: joins and windows on it then need no shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(table)
-    return df.sparkSession.table(table)
-
-
 def exchanges(df: DataFrame) -> int:
     """Shuffles in the physical plan, before adaptive changes."""
     return df._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")

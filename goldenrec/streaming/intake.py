@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from goldenrec.plans.rewrites import checked_broadcast
 
 
 def stream_versions(spark: SparkSession, path: str, schema: T.StructType, per_trigger: int = 1) -> DataFrame:
@@ -64,7 +65,7 @@ def attributed(purchases: DataFrame, clicks: DataFrame, within: str = "1 hour")
 def subscribe(changes: DataFrame, subscriptions: DataFrame, topic: str = "event_type", value: str = "value") -> DataFrame:
     """Changes for each subscriber: (subscriber, topic, min_value) rows decide; works on batches and streams alike."""
     s = subscriptions.select("subscriber", F.col("topic").alias("topic_"), "min_value")
-    return changes.join(F.broadcast(s), (F.col(topic) == F.col("topic_")) & (F.col(value) >= F.col("min_value"))).drop("topic_", "min_value")
+    return changes.join(checked_broadcast(s), (F.col(topic) == F.col("topic_")) & (F.col(value) >= F.col("min_value"))).drop("topic_", "min_value")
 
 
 def running_totals(events: DataFrame) -> DataFrame:

@@ -10,6 +10,7 @@ from goldenrec.operators import classify as cl
 from goldenrec.operators import measures as ms
 from goldenrec.operators import rules as ru
 from goldenrec.operators import timeline as tl
+from goldenrec.plans.rewrites import checked_broadcast
 from goldenrec.sources import registries as reg
 from goldenrec.sources.registries import cents, table
 from goldenrec.streaming import intake
@@ -139,7 +140,12 @@ def uc5_account_view(spark, d):
     c = table(spark, d, "customer").select("c_custkey", "c_name")
     rows = c.join(o, F.col("c_custkey") == F.col("o_custkey"), "left").join(e, F.col("c_custkey") == F.col("user_id"), "left")
     doc = F.to_json(F.struct(F.col("c_custkey").alias("client"), F.col("c_name").alias("name"), "orders", F.coalesce("n_events", F.lit(0)).alias("events")))
-    return rows.select(F.col("c_custkey").alias("client_id"), F.coalesce(F.size("orders"), F.lit(0)).alias("n_orders"), doc.alias("account_json"))
+    said = rows.select(F.col("c_custkey").alias("client_id"), doc.alias("account_json"))
+    # read back, as its receivers would
+    back = F.from_json("account_json", "client long, name string, orders array<struct<o_orderdate:timestamp_ntz,o_orderkey:long,cents:long>>, events long")
+    read = said.select("client_id", back.alias("a"))
+    spent = F.aggregate(F.coalesce("a.orders", F.array().cast("array<struct<o_orderdate:timestamp_ntz,o_orderkey:long,cents:long>>")), F.lit(0).cast("long"), lambda t, o: t + o["cents"])
+    return read.select("client_id", F.col("a.name").alias("name"), F.coalesce(F.size("a.orders"), F.lit(0)).alias("n_orders"), spent.alias("spent_c"), F.col("a.orders")[0]["o_orderkey"].alias("first_order"), F.col("a.events").alias("n_events"))
 
 
 def account_access() -> Access:
@@ -148,7 +154,7 @@ def account_access() -> Access:
 
 def uc5_authorised_view(spark, d):
     n = table(spark, d, "nation").join(table(spark, d, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
-    rows = table(spark, d, "customer").join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey"))
+    rows = table(spark, d, "customer").join(checked_broadcast(n), F.col("c_nationkey") == F.col("n_nationkey"))
     view = rows.select(F.col("c_custkey").alias("client_id"), F.col("c_name").alias("name"), F.col("n_name").alias("nation"), F.col("r_name").alias("region"), "c_acctbal")
     return account_access().authorise("operator", "read", "client", view)
 
@@ -197,12 +203,9 @@ def uc6_ultimate_parent(spark, d):
 
 def uc6_cycle_time(spark, d):
     """Every signup to the same user's next purchase; cohorts by the signup's date."""
-    e = table(spark, d, "events").select("user_id", "event_id", "ts", "event_type").where(F.col("event_type").isin("signup", "purchase"))
-    ahead = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(1, Window.unboundedFollowing)
-    nxt = F.min(F.when(F.col("event_type") == "purchase", F.col("ts"))).over(ahead)
-    rows = e.withColumn("done", nxt).where((F.col("event_type") == "signup") & F.col("done").isNotNull())
+    e = table(spark, d, "events").select("user_id", "event_id", "ts", "event_type")
     cohort = F.when(F.col("ts") < F.lit("2024-01-16").cast("timestamp_ntz"), "before").otherwise("after")
-    return rows.groupBy(cohort.alias("cohort")).agg(F.count(F.lit(1)).alias("n"), F.floor(F.sum(F.timestamp_diff("MICROSECOND", F.col("ts"), F.col("done"))) / F.count(F.lit(1))).cast("long").alias("avg_us"))
+    return ms.cycle_time(e, "user_id", "ts", "event_id", "event_type", "signup", "purchase", cohort)
 
 
 def uc6_inventory(spark, d):
@@ -245,6 +248,7 @@ def _profile(name: str, columns: str) -> list[str]:
 
 
 ORACLES = {
+    "uc5_account_view": "SELECT c_custkey AS client_id, c_name AS name, CAST(count(o_orderkey) AS INTEGER) AS n_orders, CAST(coalesce(sum(CAST(floor(o_totalprice * 100 + 0.5) AS BIGINT)), 0) AS BIGINT) AS spent_c, arg_min(o_orderkey, (o_orderdate, o_orderkey)) AS first_order, (SELECT count(*) FROM events WHERE user_id = c_custkey) AS n_events FROM customer LEFT JOIN orders ON o_custkey = c_custkey GROUP BY c_custkey, c_name",
     "uc1_standardise_parts": f"SELECT p_partkey AS part_id, colour, noun, brand_no, size_band FROM ({_STD})",
     "uc1_classify_parts": f"SELECT p_partkey AS part_id, p_type || '/' || p_brand || '/' || noun AS node_path FROM ({_STD})",
     "uc1_class_rollup": f"SELECT p_type, p_brand, noun, count(*) AS n, CAST(sum({_C.format('p_retailprice')}) AS BIGINT) AS sum_price_cents, CAST(3 - grouping(p_type) - grouping(p_brand) - grouping(noun) AS INTEGER) AS level_no FROM ({_STD}) GROUP BY ROLLUP (p_type, p_brand, noun)",

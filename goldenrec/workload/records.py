@@ -17,6 +17,7 @@ from goldenrec.operators import resolve as rs
 from goldenrec.operators import rules as ru
 from goldenrec.operators import timeline as tl
 from goldenrec.plans import rewrites as rw
+from goldenrec.plans.storage import staging_path
 from goldenrec.sources import registries as reg
 from goldenrec.sources.registries import cents, table
 from goldenrec.workload import sql as s
@@ -267,8 +268,15 @@ def match_text_near(spark, d):
     return mt.match_text(_docs(spark, d), "text", 0.7).select("left_id", "right_id")
 
 
+def _against(found, truth):
+    """One row: whether 95 of 100 true links were found, and the number of false ones."""
+    q = mt.match_quality(found, truth)
+    return q.select((F.col("tp") >= 0.95 * (F.col("tp") + F.col("fn"))).alias("found_95"), F.col("fp").alias("false_links"))
+
+
 def match_text_lsh(spark, d):
-    return mt.match_text_lsh(_docs(spark, d), "text", 0.7).select("left_id", "right_id")
+    """MinHash bands against the exact text match."""
+    return _against(mt.match_text_lsh(_docs(spark, d), "text", 0.7), mt.match_text(_docs(spark, d), "text", 0.7))
 
 
 def match_components(spark, d):
@@ -281,18 +289,22 @@ def _vectors(spark, d):
     return mt.match_projection(table(spark, d, "embeddings"), "vec_id", {"embedding": F.col("embedding")})
 
 
-def match_vectors(spark, d):
+def match_vectors_all_pairs(spark, d):
+    """The measure of the banded match, for small tables."""
     return mt.match_vectors_bruteforce(_vectors(spark, d)).select("left_id", "right_id")
 
 
-def match_vectors_lsh(spark, d):
-    return mt.match_vectors(_vectors(spark, d)).select("left_id", "right_id")
+def match_vectors(spark, d):
+    """The banded vector match against all pairs."""
+    return _against(mt.match_vectors(_vectors(spark, d)), mt.match_vectors_bruteforce(_vectors(spark, d)))
 
 
 def match_quality(spark, d):
-    """Counts of the banded vector match against all pairs."""
-    v = _vectors(spark, d)
-    return mt.match_quality(mt.match_vectors(v), mt.match_vectors_bruteforce(v))
+    """Counts of a match of parts by name and brand against one by name, brand and type."""
+    p = table(spark, d, "part")
+    records = mt.match_projection(p, "p_partkey", {"name": F.col("p_name"), "brand": F.col("p_brand"), "kind": F.col("p_type")})
+    loose, strict = (mt.star_links(mt.match_exact(records, keys)) for keys in (["name", "brand"], ["name", "brand", "kind"]))
+    return mt.match_quality(loose, strict)
 
 
 def match_rules(spark, d):
@@ -328,11 +340,11 @@ MATCHING = {
     "match_exact_documents": (lambda p, d: mt.match_exact(_docs(p, d), ["text"]), "SELECT record_id, cluster_id FROM (SELECT doc_id AS record_id, min(doc_id) OVER o AS cluster_id, count(*) OVER o AS n FROM documents WINDOW o AS (PARTITION BY text)) WHERE n > 1"),
     "match_normalised_documents": (lambda p, d: mt.match_exact(_docs(p, d), ["text"], mt.normalised), f"WITH {_NORM} SELECT record_id, cluster_id FROM (SELECT doc_id AS record_id, min(doc_id) OVER o AS cluster_id, count(*) OVER o AS k FROM n WINDOW o AS (PARTITION BY t)) WHERE k > 1"),
     "match_text_near": (match_text_near, f"WITH {_SH} SELECT * FROM near"),
-    "match_text_lsh": (match_text_lsh, None),
+    "match_text_lsh": (match_text_lsh, "SELECT TRUE AS found_95, 0 AS false_links"),
     "match_components": (match_components, _LINKS),
-    "match_vectors": (match_vectors, _COS),
-    "match_vectors_lsh": (match_vectors_lsh, None),
-    "match_quality": (match_quality, None),
+    "match_vectors": (match_vectors, "SELECT TRUE AS found_95, 0 AS false_links"),
+    "match_vectors_all_pairs": (match_vectors_all_pairs, _COS),
+    "match_quality": (match_quality, "WITH k AS (SELECT p_partkey AS r, min(p_partkey) OVER (PARTITION BY p_name, p_brand) AS a, min(p_partkey) OVER (PARTITION BY p_name, p_brand, p_type) AS b FROM part) SELECT count(*) FILTER (WHERE a <> r AND b <> r AND a = b) AS tp, count(*) FILTER (WHERE a <> r AND (b = r OR a <> b)) AS fp, count(*) FILTER (WHERE b <> r AND a <> b) AS fn FROM k"),
     "match_rules": (match_rules, f"WITH RECURSIVE {_PARTS} SELECT p AS record_id, min(q) AS cluster_id FROM r GROUP BY p"),
     "match_fuzzy": (match_fuzzy, "SELECT a.s_suppkey AS left_id, b.s_suppkey AS right_id FROM supplier a JOIN supplier b ON a.s_nationkey = b.s_nationkey AND a.s_suppkey < b.s_suppkey WHERE levenshtein(a.s_name, b.s_name) <= 1"),
     "match_learned": (match_learned, "SELECT b.f AS left_id, p.p_partkey AS right_id FROM part p JOIN (SELECT p_name, min(p_partkey) AS f FROM part GROUP BY p_name) b ON p.p_name = b.p_name JOIN part q ON q.p_partkey = b.f WHERE p.p_partkey <> b.f AND p.p_brand = q.p_brand AND p.p_type = q.p_type"),
@@ -444,7 +456,7 @@ def style_centralised(spark, d):
 
 def style_coexistence(spark, d):
     n = table(spark, d, "nation").select("n_nationkey", "n_regionkey")
-    c = table(spark, d, "customer").join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey")).select(F.col("c_custkey").alias("client_id"), "c_nationkey", "n_regionkey", cents(F.col("c_acctbal")).alias("balance_c"))
+    c = table(spark, d, "customer").join(rw.checked_broadcast(n), F.col("c_nationkey") == F.col("n_nationkey")).select(F.col("c_custkey").alias("client_id"), "c_nationkey", "n_regionkey", cents(F.col("c_acctbal")).alias("balance_c"))
     far, near = c.where("n_regionkey = 0"), c.where("n_regionkey <> 0")
     columns = ["client_id", "balance_c"]
     central = st.CentralHub("client_id")
@@ -538,8 +550,12 @@ def plan_value_predicate(spark, d):
 
 
 def stream_activity(spark, d):
-    """Activity versions resolved by record, the newest event of any type winning."""
-    return rs.resolve_by_record(reg.activity(table(spark, d, "events")), {})
+    """A stream of events, taken in as activity versions and resolved by record, the newest event of any type winning."""
+    path = staging_path(spark, "activity")
+    stream = spark.readStream.schema(table(spark, d, "events").schema).option("pathGlobFilter", "events.parquet").parquet(d)
+    versions = reg.activity(stream)
+    versions.writeStream.format("parquet").option("path", path).option("checkpointLocation", f"{path}-state").trigger(availableNow=True).start().awaitTermination()
+    return rs.resolve_by_record(spark.read.schema(versions.schema).parquet(path), {})
 
 
 def src_pages_title(spark, d):

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES: tuple[str, ...] = ("workload.golden", "workload.cases", "workload.records")
+MODULES: tuple[str, ...] = ("workload.golden", "workload.cases", "workload.records", "workload.engine")
 
 
 def queries() -> dict:

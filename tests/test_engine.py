@@ -90,7 +90,7 @@ def test_text_matches_are_exact(spark):
 def test_vector_bands_find_most_pairs(spark):
     v = mt.match_projection(reg.table(spark, SF, "embeddings").where("vec_id < 200"), "vec_id", {"embedding": F.col("embedding")})
     counts = mt.match_quality(mt.match_vectors(v), mt.match_vectors_bruteforce(v)).first()
-    assert counts["fp"] == 0 and counts["tp"] >= 0.85 * (counts["tp"] + counts["fn"])
+    assert counts["fp"] == 0 and counts["tp"] >= 0.95 * (counts["tp"] + counts["fn"])
 
 
 def test_references_and_trees(spark):
