@@ -206,7 +206,8 @@ def with_next(docs: DataFrame, words: Lexicon) -> DataFrame:
     rows = ranged.withColumn("fingerprint", prints).withColumns({"inner_text": F.lead("text").over(inside), "inner_print": F.lead("fingerprint").over(inside)})
     firsts = ranged.where(F.col("place") == 1).select("range", "text")
     links = _following(_ranged(docs.select("doc_id", "text")).select("range").distinct())
-    heads = firsts.join(links, "range").select("before", F.struct("text", prints.alias("fingerprint")).alias("head"))
+    # null-safe: an inferred filter below the shuffle would make it another one
+    heads = firsts.join(links, firsts["range"].eqNullSafe(links["range"])).select("before", F.struct("text", prints.alias("fingerprint")).alias("head"))
     joined = rows.join(heads, (rows["range"] == heads["before"]) & rows["inner_text"].isNull(), "left")
     return joined.select("doc_id", "text", "fingerprint", F.coalesce("inner_text", "head.text").alias("next_text"), F.coalesce("inner_print", "head.fingerprint").alias("next_fingerprint"))
 
