@@ -19,6 +19,7 @@ TOXIC = 0.7
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """``docs`` without texts that score ``TOXIC`` or more. Null and empty texts stay, repeated rows fare alike, an empty table stays empty."""
     sample = toxicity.labelled_sample(docs, table(spark, sf_dir, "labels"))
     model = toxicity.fit([t for t, _ in sample], [y for _, y in sample])
     name = fresh(docs.columns, "score")[0]
@@ -26,20 +27,24 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """``docs`` without texts that the learned scorer holds for bad. Texts without words go, repeated rows fare alike, an empty table stays empty."""
     model, _ = quality.learn(docs)
     name = fresh(docs.columns, "score")[0]
     return quality.score(docs, model).where(quality.kept(F.col(name))).select(*docs.columns)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The smallest id of each group of similar texts. Rows with a null id stay, of rows repeated under one id one stays, texts without words are one group."""
     return simhash.drop_near_duplicates(docs, words=5, similarity=0.8)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each row as often as the mix takes it. Null sources are one source, texts without words weigh nothing, rows alike in id and text are taken alike."""
     return mixing.epochs(docs)
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """token_ids, n_tokens and round_trip in place of the text, a row for each row; null and empty texts have no tokens."""
     return sentencepiece_fst.encode(docs, check=True)
 
 

@@ -37,6 +37,8 @@ SEED = 42
 CHUNK = 200_000
 #: Distinct fingerprints at one anchor up to which all pairs are compared; in larger groups trees are grown instead.
 GROUP = 32
+#: Rows at anchors or rare shingles that one task takes, about: a worker holds them all.
+ROWS_A_TASK = 250_000
 #: Odd multipliers that spread one shingle hash over further 64-bit words of a wide fingerprint.
 STEP = 0x9E3779B97F4A7C15
 
@@ -287,12 +289,17 @@ def _graft(up: dict[int, int], kept: list[tuple[int, int]], a: list[int], b: lis
             kept.append((x, y))
 
 
+def dealt(rows: DataFrame, key: str, n: int) -> DataFrame:
+    """``rows``, ``n`` of them, dealt by a key to as many tasks as keep a worker's memory small."""
+    return rows.repartition(max(2 * rows.sparkSession.sparkContext.defaultParallelism, -(-n // ROWS_A_TASK)), key)
+
+
 def near_links(nodes: DataFrame, threshold: int = 2) -> DataFrame:
     """(a, b) links between distinct 64-bit fingerprints (node = fp: long) within ``threshold`` <= 3 bits, as spanning forests of the anchors."""
     if not 0 <= threshold <= 3:
         raise ValueError("halves of 32 bits are exact for thresholds up to 3")
     sent = nodes.select("node", F.col("node").alias("fp")).mapInArrow(lambda it: _replicate(it, 1), "anchor long, node long, sketch long")
-    return sent.repartition("anchor").mapInArrow(lambda it: _compare(it, threshold), "a long, b long")
+    return dealt(sent, "anchor", 34 * nodes.count()).mapInArrow(lambda it: _compare(it, threshold), "a long, b long")
 
 
 def near_components(docs: DataFrame, words: int = 3, threshold: int = 2, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
@@ -462,16 +469,17 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, ta
     common = common_shingles(docs, words)
     prints = materialise(docs.mapInArrow(lambda it: _wide_prints(it, words, common, similarity), "doc_id long, digest binary, fp binary, n long, prefix array<long>"), "simhash-wide")
     nodes = materialise(prints.groupBy("digest").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"), *[F.first(c).alias(c) for c in ("fp", "n", "prefix")]), "simhash-wide-nodes")
-    free = free_bits(nodes.count(), lanes) if free is None else free
+    many, prefixes = nodes.agg(F.count(F.lit(1)), F.sum(F.size("prefix"))).first()
+    free = free_bits(many, lanes) if free is None else free
     sent = nodes.select("node", "fp").mapInArrow(lambda it: _replicate(it, WIDE, tables, lanes, free), "anchor long, node long, sketch long")
     most = bits_for(similarity)
     rough = int(most / WIDE + 4 * np.sqrt(most / WIDE * (1 - most / (64 * WIDE))))
-    met = sent.repartition("anchor").mapInArrow(lambda it: _meet(it, rough), "anchor long, node long")
+    met = dealt(sent, "anchor", many * tables).mapInArrow(lambda it: _meet(it, rough), "anchor long, node long")
     whole = met.join(nodes.select("node", "fp"), "node").select("anchor", "node", "fp")
     close = similar_pairs(whole.repartition("anchor").mapInArrow(lambda it: _compare(it, most), "a long, b long"), docs, words, similarity)
     joined = connected_components(close)
     keys = nodes.join(joined, "node", "left").select("node", "n", F.coalesce("component", "node").alias("comp"), F.posexplode("prefix").alias("place", "key")).select("key", "node", "n", "place", "comp")
-    apart = keys.repartition("key").mapInArrow(lambda it: _prefix_pairs(it, similarity), "a long, b long")
+    apart = dealt(keys, "key", prefixes or 0).mapInArrow(lambda it: _prefix_pairs(it, similarity), "a long, b long")
     groups = connected_components(close.unionByName(similar_pairs(apart, docs, words, similarity)))
     classes = nodes.join(groups, "node", "left").where((F.col("copies") > 1) | F.col("component").isNotNull()).select("digest", F.coalesce("component", "node").alias("component_id"))
     return skew_lookup(prints.select("doc_id", "digest"), materialise(classes, "simhash-classes"), "digest").where(F.col("component_id").isNotNull()).select("doc_id", "component_id")

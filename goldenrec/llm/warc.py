@@ -213,7 +213,11 @@ def with_revisits(pages: DataFrame, at_least: int = 0, page_id: str = "page_id",
 
 
 def write_archives(pages: DataFrame, folder: str, page_id: str = "page_id", url: str = "url", html: str = "html", at_least: int = 0, level: int = LEVEL) -> DataFrame:
-    """Write pages as monolithic archives under ``folder``; returns the committed manifest (archive, records)."""
+    """Write pages as monolithic archives under ``folder``; returns the committed manifest (archive, records).
+
+    Null payloads are empty; rows repeated under one id are a record each; an empty table gives an empty manifest; columns
+    other than the three named aren't read.
+    """
     leader = fresh(pages.columns, "leader")[0]
     rows = with_revisits(pages, at_least, page_id, html).select(F.col(page_id).cast("long").alias("a"), F.col(url).alias("b"), F.coalesce(F.col(html), F.lit("")).cast("binary").alias("c"), F.col(leader).cast("long").alias("d"))
 
@@ -226,7 +230,8 @@ def write_archives(pages: DataFrame, folder: str, page_id: str = "page_id", url:
 
 
 def normalise_archives(manifest: DataFrame, folder: str, level: int = LEVEL) -> DataFrame:
-    """Normalise the archives of a manifest; returns the committed manifest (archive, index, records). Records in equal those out."""
+    """Normalise the archives of a manifest; returns the committed manifest (archive, index, records). Records in equal those
+    out, repeated ids too; an empty manifest gives an empty one."""
 
     def rewrite(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -290,4 +295,12 @@ def op5_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op5_warc": op5_warc}
-ORACLES: dict[str, str] = {}
+#: Digests in base 32: eight groups of five hex digits give four characters each.
+ORACLE = """
+WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS payload FROM pages), d AS (SELECT page_id, octet_length(payload) AS n, sha1(payload) AS h, max(page_id) OVER (PARTITION BY payload) AS leader FROM p),
+k AS (SELECT *, list_transform(range(0, 8), lambda g: CAST('0x' || substr(h, CAST(5 * g + 1 AS INTEGER), 5) AS BIGINT)) AS g FROM d)
+SELECT page_id, CAST(n AS BIGINT) AS payload_bytes, array_to_string(list_transform(range(0, 32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', CAST((g[CAST(i // 4 + 1 AS INTEGER)] >> CAST(15 - 5 * (i % 4) AS INTEGER)) & 31 AS INTEGER) + 1, 1)), '') AS payload_digest,
+  CASE WHEN page_id = leader THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> leader THEN leader END AS refers_to FROM k
+"""
+
+ORACLES = {"op5_warc": ORACLE}
