@@ -246,11 +246,33 @@ def _vector_pairs(banded: DataFrame | None, threshold: float, on: list[str], x:
 
 
 def match_fuzzy(records: DataFrame, field: str, block: list[Column], max_dist: int = 2) -> DataFrame:
-    """Links within a block (say, a phonetic code) whose fields are at most ``max_dist`` edits apart."""
-    rows = records.select("record_id", F.col(field).alias("f"), F.struct(*[c.alias(f"b{i}") for i, c in enumerate(block)]).alias("block"))
-    a, b = rows.alias("a"), rows.alias("b")
-    near = a.join(b, (F.col("a.block") == F.col("b.block")) & (F.col("a.record_id") < F.col("b.record_id"))).withColumn("d", F.levenshtein(F.col("a.f"), F.col("b.f"), max_dist))
-    return near.where("d >= 0").select(F.col("a.record_id").alias("left_id"), F.col("b.record_id").alias("right_id"), (1 - F.col("d") / F.greatest(F.length("a.f"), F.length("b.f"), F.lit(1))).alias("score"), F.lit("fuzzy").alias("rule"))
+    """Links within a block (say, a phonetic code) whose fields are at most ``max_dist`` edits apart.
+
+    Cut into one piece more than there are edits, a field has a piece that no edit touches: the other field holds it at the
+    same place but for ``max_dist``. So candidates meet by block, length and piece, and only they are compared. Null fields match nothing.
+    """
+    rows = records.where(F.col(field).isNotNull()).select("record_id", F.col(field).alias("f"), F.xxhash64(*block).alias("b"), F.length(field).alias("n"))
+    pieces = max_dist + 1
+    index = rows.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(max_dist))))
+    start, size = _piece(F.col("n"), F.col("i"), pieces)
+    index = index.select("record_id", "f", "b", F.col("n").alias("l"), "i", F.substring("f", start + 1, size).alias("piece"))
+    probe = rows.withColumn("l", F.explode(F.sequence(F.greatest(F.col("n") - max_dist, F.lit(0)), F.col("n")))).withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(max_dist))))
+    start, size = _piece(F.col("l"), F.col("i"), pieces)
+    probe = probe.withColumns({"at": F.explode(F.transform(F.sequence(F.lit(-max_dist), F.lit(max_dist)), lambda x: x + start)), "size": size}).where((F.col("at") >= 0) & (F.col("at") + F.col("size") <= F.col("n")))
+    probe = probe.select("record_id", "f", "b", "n", "l", "i", F.substring("f", F.col("at") + 1, F.col("size")).alias("piece")).distinct()
+    x, y = index.alias("x"), probe.alias("y")
+    same = [F.col(f"x.{c}") == F.col(f"y.{c}") for c in ("b", "l", "i", "piece")]
+    # of equal lengths the smaller id is the left one; a shorter field meets a longer one once, whichever its id
+    once = (F.col("y.l") < F.col("y.n")) | (F.col("x.record_id") < F.col("y.record_id"))
+    met = x.join(y, reduce(Column.__and__, same) & once).select(F.least("x.record_id", "y.record_id").alias("left_id"), F.greatest("x.record_id", "y.record_id").alias("right_id"), F.col("x.f").alias("u"), F.col("y.f").alias("v")).distinct()
+    near = met.withColumn("d", F.levenshtein("u", "v", max_dist)).where("d >= 0")
+    return near.select("left_id", "right_id", (1 - F.col("d") / F.greatest(F.length("u"), F.length("v"), F.lit(1))).alias("score"), F.lit("fuzzy").alias("rule"))
+
+
+def _piece(n: Column, i: Column, pieces: int) -> tuple[Column, Column]:
+    """Start and size of piece ``i`` of a text of length ``n``: pieces are as equal as can be, the larger ones last."""
+    base, small = F.floor(n / pieces).cast("int"), F.lit(pieces) - F.pmod(n, F.lit(pieces))
+    return i * base + F.greatest(i - small, F.lit(0)), base + (i >= small).cast("int")
 
 
 # -- learned ---------------------------------------------------------------------------------------------------------

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -197,3 +199,22 @@ def test_stream_reports(spark, tmp_path):
     got = pairs(run(intake.attributed(buys, clicks, "6 hours"), "attr", "append"), "purchase_id", "click_id")
     e = events.alias("p").join(events.alias("c"), F.expr("p.user_id = c.user_id AND p.event_type = 'purchase' AND c.event_type = 'click' AND c.ts <= p.ts AND c.ts >= p.ts - INTERVAL 6 HOURS"))
     assert got == pairs(e.select(F.col("p.event_id").alias("purchase_id"), F.col("c.event_id").alias("click_id")), "purchase_id", "click_id")
+
+
+def test_fuzzy_matches_equal_all_pairs(spark):
+    r = random.Random(3)
+
+    def edits(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a, 1):
+            last, row[0] = row[0], i
+            for j, y in enumerate(b, 1):
+                last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+        return row[-1]
+
+    words = ["".join(r.choice("abc") for _ in range(r.randint(0, 9))) for _ in range(120)] + [None]
+    rows = [(i, w, i % 2) for i, w in enumerate(words)]
+    df = spark.createDataFrame(rows, "record_id long, name string, half int")
+    for most in (0, 1, 2):
+        want = {(i, j) for i, a, p in rows for j, b, q in rows if i < j and p == q and a is not None and b is not None and edits(a, b) <= most}
+        assert pairs(mt.match_fuzzy(df, "name", [F.col("half")], most), "left_id", "right_id") == want
