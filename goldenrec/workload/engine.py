@@ -7,12 +7,15 @@ import json
 from pyspark.sql import functions as F
 
 from goldenrec.hub import governance as gv
-from goldenrec.model import Attribute, Metamodel, RegistryDef
+from goldenrec.hub import pipeline as pl
+from goldenrec.model import Attribute, Metamodel, RegistryDef, conform
 from goldenrec.operators import lifecycle as lc
 from goldenrec.operators import match as mt
 from goldenrec.operators import resolve as rs
 from goldenrec.operators import rules as ru
+from goldenrec.operators import timeline as tl
 from goldenrec.plans.storage import staging_path
+from goldenrec.sources import adapters as ad
 from goldenrec.sources import registries as reg
 from goldenrec.sources.registries import table
 from goldenrec.workload import sql as s
@@ -172,8 +175,49 @@ def offer_source_policy(spark, d):
     return rs.SourcePolicy({"offer": "S1"}, reg.OFFER_WEIGHTS).resolve("offer", reg.offers(spark, d))
 
 
+def src_delivery(spark, d):
+    """Rich clients delivered to a consumer as JSON files, moved to its columnar store and read there."""
+    base = staging_path(spark, "delivery")
+    c = table(spark, d, "customer").where("c_acctbal > 5000")
+    sent, kept = ad.FileAdapter(f"{base}/json", "json"), ad.FileAdapter(f"{base}/orc", "orc", partition_by=("c_mktsegment",))
+    ad.deliver(c, sent, "clients", ["c_custkey", "c_name", "c_mktsegment"])
+    ad.move(spark, sent, kept, ["clients"], {"clients": c.select("c_custkey", "c_name", "c_mktsegment").schema})
+    return kept.read(spark, "clients").select("c_custkey", "c_name", F.col("c_mktsegment").cast("string").alias("c_mktsegment"))
+
+
+def pipe_job(spark, d):
+    """A job of a model step, a sub-pipeline and a user's rule, run into a store; its log and what the model became."""
+    model = pl.ModelStep(lambda m: m.evolve(RegistryDef("rich", (Attribute("client_id", "long"),))), Metamodel())
+    rule = ru.register_rule("well off", lambda c: c >= 500_000)
+    c = table(spark, d, "customer").select(F.col("c_custkey").alias("client_id"), reg.cents(F.col("c_acctbal")).alias("balance_c"))
+    inner = pl.Pipeline((pl.Apply(lambda df: df.where(ru.user_rule("well off")(F.col("balance_c")))),))
+    job, store = pl.Job("select-rich", pl.Pipeline((model, pl.Call(inner), pl.ForEachRecord({"band": F.floor(F.col("balance_c") / 100_000)})))), ad.FileAdapter(staging_path(spark, "job"))
+    operation = job.run(c, lambda df: store.write(df, "rich"))
+    logged = job.operation_log(spark).select("operation_id", "kind", "actor")
+    return store.read(spark, "rich").groupBy("band").agg(F.count(F.lit(1)).alias("n")).withColumns({"operation_id": F.lit(operation), "model_revision": F.lit(model.model.revision)}).join(logged, "operation_id")
+
+
+def model_conform(spark, d):
+    """What of the customers breaks a model with a required number, an enumeration and a date that isn't there."""
+    client = RegistryDef("client", (Attribute("c_custkey", "long", required=True), Attribute("c_mktsegment", "enum", values=("BUILDING", "MACHINERY")), Attribute("c_name", "long"), Attribute("since", "date", required=True)))
+    return conform(table(spark, d, "customer"), client).select(F.explode("violations").alias("violation")).groupBy("violation").agg(F.count(F.lit(1)).alias("n"))
+
+
+def offer_arbitrary_first(spark, d):
+    """The floor's periods, whichever rows it took: as many as resolution has, each value one that some system gave."""
+    v = reg.offers(spark, d)
+    some = rs.arbitrary_first(v)
+    said = tl.overlaid(v).groupBy("golden_id", F.col("period_from").alias("valid_from")).agg(F.collect_set("price_cents").alias("prices"))
+    odd = ~F.coalesce(F.array_contains("prices", F.col("price_cents")), F.lit(True))
+    return some.join(said, ["golden_id", "valid_from"]).agg(F.count(F.lit(1)).alias("periods"), F.count_if(odd).alias("made_up"))
+
+
 _GOLDEN = s.query(s.W1, s.steps(), body=s.by_record(reg.OFFER_WEIGHTS, s.OFFER))
 _ALL = {
+    "src_delivery": (src_delivery, "SELECT c_custkey, c_name, c_mktsegment FROM customer WHERE c_acctbal > 5000"),
+    "pipe_job": (pipe_job, "SELECT 'select-rich-1' AS operation_id, 'select-rich' AS kind, 'system' AS actor, CAST(floor(b / 100000) AS BIGINT) AS band, count(*) AS n, 2 AS model_revision FROM (SELECT CAST(floor(c_acctbal * 100 + 0.5) AS BIGINT) AS b FROM customer) WHERE b >= 500000 GROUP BY floor(b / 100000)"),
+    "model_conform": (model_conform, "SELECT violation, count(*) AS n FROM (SELECT unnest(['c_name: type', 'since: required', CASE WHEN c_mktsegment NOT IN ('BUILDING', 'MACHINERY') THEN 'c_mktsegment: enum' END]) AS violation FROM customer) WHERE violation IS NOT NULL GROUP BY violation"),
+    "offer_arbitrary_first": (offer_arbitrary_first, s.query(s.W1, s.steps(), body="SELECT count(*) AS periods, 0 AS made_up FROM (SELECT DISTINCT golden_id, lo FROM act)")),
     "match_engines": (match_engines, _ENGINES),
     "match_drafts": (match_drafts, _DRAFTS),
     "workflow_learned": (workflow_learned, _LEARNED),
