@@ -9,6 +9,8 @@ token to rules inside the scan: no shuffle, no Python.
 
 from __future__ import annotations
 
+import json
+
 from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -60,6 +62,11 @@ def _classes(baskets: DataFrame, least: float) -> list[list[str]]:
     return [r["tokens"] for r in found.groupBy("n", "m1", "m2").agg(F.array_sort(F.collect_list("token")).alias("tokens")).collect()]
 
 
+def _one_row(near: DataFrame, name: str, value: dict | list, kind: str) -> DataFrame:
+    """A frame of one row that holds a value of the plan."""
+    return near.sparkSession.range(1).select(F.from_json(F.lit(json.dumps(value)), kind).alias(name))
+
+
 def mine_rules(labelled: DataFrame, url: str = "url", bad: str = "bad", support: float = 0.002, confidence: float = 0.6, least: int = 5, sure: float = 4.0, partitions: int | None = None) -> list[tuple[tuple[str, ...], float, float]]:
     """Rules (tokens, confidence, support) that conclude ``bad``, strongest first.
 
@@ -79,7 +86,7 @@ def mine_rules(labelled: DataFrame, url: str = "url", bad: str = "bad", support:
     if not classes:
         return []
     # a row of at most (mean tokens of a URL) / support entries
-    head = labelled.sparkSession.createDataFrame([({t: c[0] for c in classes for t in c},)], "head map<string, string>")
+    head = _one_row(labelled, "head", {t: c[0] for c in classes for t in c}, "map<string, string>")
     label = F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array().cast("array<string>"))
     items = F.array_distinct(F.filter(F.transform("tokens", lambda t: F.try_element_at("head", t)), lambda t: t.isNotNull()))
     items = materialise(baskets.crossJoin(F.broadcast(head)).select(F.concat(items, label).alias("items")), "url-items")
@@ -139,7 +146,7 @@ def judge_urls(pages: DataFrame, rules, listed=LISTED, url: str = "url") -> Data
         out = pages.withColumn(mined, matched_rules(tokens_of(F.col(url)), rules))
     else:
         posting, lengths = fresh([*pages.columns, mined], "posting", "lengths")
-        index = pages.sparkSession.createDataFrame([(rule_index(rules), [len(items) for items, _, _ in rules])], f"{posting} map<string, array<int>>, {lengths} array<int>")
+        index = _one_row(pages, posting, rule_index(rules), "map<string, array<int>>").crossJoin(_one_row(pages, lengths, [len(items) for items, _, _ in rules], "array<int>"))
         out = pages.crossJoin(F.broadcast(index)).withColumn(mined, _all_tokens_hit(tokens_of(F.col(url)), F.col(posting), F.col(lengths))).drop(posting, lengths)
     out = out.select(*pages.columns, host_of(F.col(url)).alias(host), path_of(F.col(url)).alias(path), mined)
     named, said = listed_rule(F.col(host), F.col(path), listed)
