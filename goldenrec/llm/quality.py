@@ -29,7 +29,7 @@ LABELLERS = ("marks", "shouting", "stutter", "one word", "same lines", "sentence
 #: Texts of which the scorer learns and their characters, at most: a documented bound on what reaches the driver; and its width.
 SAMPLE, SAMPLE_CHARS, WIDTH = 4000, 32_000_000, 1 << 14
 #: Words whose weights a worker keeps.
-MEMO = 500_000
+MEMO = 150_000
 
 
 def votes(text: str | None) -> str:

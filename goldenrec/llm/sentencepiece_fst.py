@@ -34,7 +34,7 @@ from goldenrec.llm.common import fresh, table
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 META = "▁"
 #: Words whose paths a worker keeps, and the longest of them in characters.
-MEMO, MEMO_CHARS = 1_000_000, 48
+MEMO, MEMO_CHARS = 200_000, 48
 #: The tropical semiring's zero: the weight of no path.
 NO_PATH = float("inf")
 
@@ -259,16 +259,22 @@ class Transducer:
 
 
 class _Memo(dict):
-    """Paths by word; what doesn't fit is computed anew, so frequent words, which come early, stay."""
+    """Paths by word in two generations: when the young one is half of what may be kept, it takes the old one's place, so
+    words that come again stay."""
 
     def __init__(self, machine: Transducer):
-        self.machine = machine
+        self.machine, self.old = machine, {}
 
     def __missing__(self, word: str) -> bytes:
-        path = self.machine.path_of_word(word)
-        if len(self) < MEMO and len(word) <= MEMO_CHARS:
+        path = self.old.get(word)
+        if path is None:
+            path = self.machine.path_of_word(word)
+        if len(word) <= MEMO_CHARS:
+            if len(self) >= MEMO // 2:
+                self.old = dict(self)
+                self.clear()
             self[word] = path
-        if len(self.machine.pairs) > 2_000_000:
+        if len(self.machine.pairs) > 500_000:
             self.machine.pairs.clear()
         return path
 

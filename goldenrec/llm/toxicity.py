@@ -55,7 +55,7 @@ WORDS = re.compile(r"[^\W_]+").findall
 #: Lengths of stems, and their least density in a text.
 STEMS, DENSITY = range(4, 9), 0.005
 #: Words whose features a worker keeps.
-MEMO = 500_000
+MEMO = 150_000
 
 
 def stems_of(word: str) -> list[str]:
