@@ -21,7 +21,7 @@ from goldenrec.plans.storage import materialise
 BROADCAST_SOURCES = 100_000
 SALTS = 64
 #: Slices of a round, and keys of a source up to which they are sorted.
-SLICES, SORTED = 256, 20_000
+SLICES, SORTED = 256, 2_000
 
 
 def quality_weight(text: Column) -> Column:
