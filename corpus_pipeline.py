@@ -16,6 +16,8 @@ from goldenrec.plans.storage import materialise
 
 #: Toxicity score from which a document is rejected.
 TOXIC = 0.7
+#: Words whose encodings a worker keeps: fewer than by default, as the workers have served the other stages too.
+MEMO = 200_000
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -45,7 +47,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """token_ids, n_tokens and round_trip in place of the text, a row for each row; null and empty texts have no tokens."""
-    return sentencepiece_fst.encode(docs, check=True)
+    return sentencepiece_fst.encode(docs, check=True, memo=MEMO)
 
 
 STAGES = [

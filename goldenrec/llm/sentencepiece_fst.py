@@ -33,8 +33,8 @@ from goldenrec.llm.common import fresh, table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 META = "▁"
-#: Words whose paths a worker keeps, and the longest of them in characters.
-MEMO, MEMO_CHARS = 200_000, 48
+#: Words whose paths a worker keeps unless told otherwise, some 220 bytes each, and the longest of them in characters.
+MEMO, MEMO_CHARS = 1_000_000, 48
 #: The tropical semiring's zero: the weight of no path.
 NO_PATH = float("inf")
 
@@ -259,22 +259,16 @@ class Transducer:
 
 
 class _Memo(dict):
-    """Paths by word in two generations: when the young one is half of what may be kept, it takes the old one's place, so
-    words that come again stay."""
+    """Paths by word; what doesn't fit is computed anew, so frequent words, which come early, stay."""
 
     def __init__(self, machine: Transducer):
-        self.machine, self.old = machine, {}
+        self.machine, self.most = machine, MEMO
 
     def __missing__(self, word: str) -> bytes:
-        path = self.old.get(word)
-        if path is None:
-            path = self.machine.path_of_word(word)
-        if len(word) <= MEMO_CHARS:
-            if len(self) >= MEMO // 2:
-                self.old = dict(self)
-                self.clear()
+        path = self.machine.path_of_word(word)
+        if len(self) < self.most and len(word) <= MEMO_CHARS:
             self[word] = path
-        if len(self.machine.pairs) > 500_000:
+        if len(self.machine.pairs) > 1_000_000:
             self.machine.pairs.clear()
         return path
 
@@ -290,8 +284,9 @@ def model_bytes(path: str) -> bytes:
         return f.read()
 
 
-def _encode(batches: Iterator[pa.RecordBatch], model: bytes, check: bool) -> Iterator[pa.RecordBatch]:
+def _encode(batches: Iterator[pa.RecordBatch], model: bytes, check: bool, memo: int) -> Iterator[pa.RecordBatch]:
     machine = compiled(model)
+    machine.memo.most = memo
     for whole in batches:
         for at in range(0, whole.num_rows, 512):
             batch = whole.slice(at, 512)
@@ -306,19 +301,19 @@ def _encode(batches: Iterator[pa.RecordBatch], model: bytes, check: bool) -> Ite
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *out], names=[*batch.schema.names[:-1], *["token_ids", "n_tokens", "round_trip"][: len(out)]])
 
 
-def encode(docs: DataFrame, text: str = "text", model: str = MODEL, check: bool = False) -> DataFrame:
+def encode(docs: DataFrame, text: str = "text", model: str = MODEL, check: bool = False, memo: int = MEMO) -> DataFrame:
     """``docs`` without its text but with token_ids and n_tokens, and with ``check`` whether decoding gave the normalised text back.
 
     Null and empty texts have no tokens; a literal meta symbol in a text decodes as a blank, as in the library, and counts
     as a round trip. Rows are independent of each other, so ties and repeated rows need no rule; an empty table gives an
-    empty result; clashing names get an underscore.
+    empty result; clashing names get an underscore. ``memo`` words' paths are kept by a worker, which saves time alone.
     """
     kept = [c for c in docs.columns if c != text]
     names = fresh(kept, "token_ids", "n_tokens", "round_trip")[: 3 if check else 2]
     source, data = docs.select(*kept, text), model_bytes(model)
     plain = [f"c{i}" for i in range(len(kept))]
     fields = ", ".join([f"{p} {docs.schema[c].dataType.simpleString()}" for p, c in zip(plain, kept, strict=True)] + ["token_ids array<int>", "n_tokens int", "round_trip boolean"][: 2 + check])
-    return source.toDF(*plain, "text").mapInArrow(lambda it: _encode(it, data, check), fields).toDF(*kept, *names)
+    return source.toDF(*plain, "text").mapInArrow(lambda it: _encode(it, data, check, memo), fields).toDF(*kept, *names)
 
 
 def _decode(batches: Iterator[pa.RecordBatch], model: bytes) -> Iterator[pa.RecordBatch]:
