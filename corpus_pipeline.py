@@ -17,7 +17,7 @@ from goldenrec.plans.storage import materialise
 #: Toxicity score from which a document is rejected.
 TOXIC = 0.7
 #: Words whose encodings a worker keeps: fewer than by default, as the workers have served the other stages too.
-MEMO = 200_000
+MEMO = 100_000
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -268,7 +268,7 @@ class _Memo(dict):
         path = self.machine.path_of_word(word)
         if len(self) < self.most and len(word) <= MEMO_CHARS:
             self[word] = path
-        if len(self.machine.pairs) > 1_000_000:
+        if len(self.machine.pairs) > 250_000:
             self.machine.pairs.clear()
         return path
 
