@@ -157,12 +157,13 @@ class Scorer(dict):
 
 def fit_scorer(texts: list[str | None], bad: list[float], epochs: int = 12, rate: float = 1.0, decay: float = 1e-5, seed: int = 3) -> QualityModel:
     """Logistic regression on soft labels (probability of bad) by AdaGrad over the hashed features; no texts: all weights 0, score 0.5."""
-    rows = [features(t) for t in texts]
-    at = [np.fromiter(r.keys(), dtype=np.int64, count=len(r)) for r in rows]
-    value = [np.fromiter(r.values(), dtype=float, count=len(r)) for r in rows]
+    at, value = [], []
+    for r in map(features, texts):  # one dictionary at a time: 4,000 of them take a driver's memory
+        at.append(np.fromiter(r.keys(), dtype=np.int32, count=len(r)))
+        value.append(np.fromiter(r.values(), dtype=float, count=len(r)))
     w, seen, draw = np.zeros(WIDTH), np.full(WIDTH, 1e-2), np.random.default_rng(seed)
     for _ in range(epochs):
-        for i in draw.permutation(len(rows)):
+        for i in draw.permutation(len(at)):
             p = 1 / (1 + np.exp(-np.clip(value[i] @ w[at[i]], -30, 30)))
             g = (p - bad[i]) * value[i] + decay * w[at[i]]
             seen[at[i]] += g * g
@@ -201,6 +202,7 @@ def learn(docs: DataFrame, text: str = "text", most: int = SAMPLE, most_chars: i
     # distinct hashes up to the bound's last one: as many texts as the bounds allow
     rows = docs.where(F.col(text).isNotNull()).select(mark.alias("mark"), F.col(text).alias("text")).where(F.col("mark") <= max(within)).groupBy("mark").agg(F.min("text").alias("text")).orderBy("mark").collect()
     texts = [r["text"] for r in rows]
+    del rows
     return fit_scorer(texts, [posterior[votes(t)] for t in texts]), posterior
 
 

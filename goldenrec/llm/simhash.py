@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from goldenrec.llm.common import fresh, skew_lookup, table
 from goldenrec.operators.components import connected_components
 from goldenrec.operators.match import jaccard
-from goldenrec.plans.storage import materialise
+from goldenrec.plans.storage import discard, materialise
 
 SEED = 42
 #: Shingle hashes turned into bits at a time, to bound a worker's memory.
@@ -452,7 +452,10 @@ def similar_pairs(pairs: DataFrame, docs: DataFrame, words: int, similarity: flo
     texts = docs.join(F.broadcast(ends) if ends.count() <= FEW else ends, "doc_id", "left_semi")
     sets = materialise(texts.mapInArrow(lambda it: _sets(it, words), "doc_id long, hashes array<long>"), "simhash-sets")
     x, y = sets.select(F.col("doc_id").alias("a"), F.col("hashes").alias("x")), sets.select(F.col("doc_id").alias("b"), F.col("hashes").alias("y"))
-    return materialise(pairs.join(x, "a").join(y, "b").where(jaccard(F.col("x"), F.col("y")) >= similarity).select("a", "b"), "simhash-similar")
+    found = materialise(pairs.join(x, "a").join(y, "b").where(jaccard(F.col("x"), F.col("y")) >= similarity).select("a", "b"), "simhash-similar")
+    for staged in (pairs, ends, sets):
+        discard(staged)
+    return found
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, tables: int = 64, lanes: int = 1, free: int | None = None, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
@@ -469,6 +472,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, ta
     common = common_shingles(docs, words)
     prints = materialise(docs.mapInArrow(lambda it: _wide_prints(it, words, common, similarity), "doc_id long, digest binary, fp binary, n long, prefix array<long>"), "simhash-wide")
     nodes = materialise(prints.groupBy("digest").agg(F.min("doc_id").alias("node"), F.count(F.lit(1)).alias("copies"), *[F.first(c).alias(c) for c in ("fp", "n", "prefix")]), "simhash-wide-nodes")
+    names = materialise(prints.select("doc_id", "digest"), "simhash-names")
+    discard(prints)
     many, prefixes = nodes.agg(F.count(F.lit(1)), F.sum(F.size("prefix"))).first()
     free = free_bits(many, lanes) if free is None else free
     sent = nodes.select("node", "fp").mapInArrow(lambda it: _replicate(it, WIDE, tables, lanes, free), "anchor long, node long, sketch long")
@@ -482,7 +487,7 @@ def near_duplicates(docs: DataFrame, words: int = 5, similarity: float = 0.8, ta
     apart = dealt(keys, "key", prefixes or 0).mapInArrow(lambda it: _prefix_pairs(it, similarity), "a long, b long")
     groups = connected_components(close.unionByName(similar_pairs(apart, docs, words, similarity)))
     classes = nodes.join(groups, "node", "left").where((F.col("copies") > 1) | F.col("component").isNotNull()).select("digest", F.coalesce("component", "node").alias("component_id"))
-    return skew_lookup(prints.select("doc_id", "digest"), materialise(classes, "simhash-classes"), "digest").where(F.col("component_id").isNotNull()).select("doc_id", "component_id")
+    return skew_lookup(names, materialise(classes, "simhash-classes"), "digest").where(F.col("component_id").isNotNull()).select("doc_id", "component_id")
 
 
 def drop_near_duplicates(docs: DataFrame, doc_id: str = "doc_id", **options) -> DataFrame:
