@@ -7,7 +7,7 @@ import pytest
 from goldenrec import workloads
 
 SF = "/root/testdata/sf0.001"
-MOVED = ["catalog_profile", "ex_city_timeline", "ex_city_timeline_2018", "ex_city_timeline_2019", "ex_city_timeline_literal", "ex_person_attribute", "ex_person_latest", "ex_person_periods", "ex_person_record"]
+MOVED = ["catalog_profile", "ex_city_probe", "ex_city_timeline", "ex_city_timeline_2018", "ex_city_timeline_2019", "ex_city_timeline_literal", "ex_person_attribute", "ex_person_latest", "ex_person_periods", "ex_person_record"]
 
 
 @pytest.mark.parametrize("name", MOVED)
