@@ -4,6 +4,7 @@ from collections import Counter
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 
 import corpus_pipeline as cp
 from goldenrec.llm import sentencepiece_fst as sp
@@ -55,3 +56,19 @@ def test_the_last_stage_decodes_what_it_encoded(spark):
     docs = spark.createDataFrame([(1, "Some words,  and more of them."), (2, None)], "doc_id long, text string")
     name, stage = cp.STAGES[-1]
     assert "decoding" in name and {r["doc_id"]: r["round_trip"] for r in stage(spark, docs, SF).collect()} == {1: True, 2: True}
+
+
+def test_workers_get_few_bytes_at_once(spark):
+    session = spark.newSession()
+    docs = session.range(0, 2000, 1, 1).selectExpr("id AS doc_id", "repeat('word of a long text ', 1000) AS text")
+    sizes = lambda it: (pa.RecordBatch.from_arrays([pa.array([b.nbytes])], ["n"]) for b in it)
+    cp.STAGES[-1][1](session, docs, SF)
+    got = [r["n"] for r in docs.mapInArrow(sizes, "n long").collect()]
+    assert sum(got) > 30_000_000 and max(got) < 6_000_000
+
+
+def test_a_session_s_own_bound_on_batches_stays(spark):
+    session = spark.newSession()
+    session.conf.set(cp.BATCH, "1m")
+    cp.STAGES[-1][1](session, session.range(1).selectExpr("id AS doc_id", "'a' AS text"), SF)
+    assert session.conf.get(cp.BATCH) in ("1m", str(1 << 20))
