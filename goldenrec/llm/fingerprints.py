@@ -9,13 +9,15 @@ most of it.
 
 Frequencies are counted over all documents by partial aggregation. A band that starts at a share ``low`` of all documents
 has at most (mean distinct terms) / ``low`` terms however large the corpus, so the lexicon is small enough to travel with
-the plan, as a cuckoo table: a term is in it if and only if it stands in one of two places, a look-up without a join.
+the plan, as a cuckoo table: a term is in it if and only if it stands in one of two places, a look-up without a join. Plans
+name the table as a subquery and hold the draws as one loop, so their descriptions stay short on the driver.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -63,8 +65,10 @@ class Lexicon:
         first, second = (F.get(table, F.pmod(h, F.lit(len(self.table))).cast("int")) for h in (term, F.shiftright(term, 20)))
         return (first == term) | (second == term)
 
-    def column(self) -> Column:
-        return F.split(F.lit(",".join(map(str, self.table))), ",").cast("array<bigint>")
+    def column(self, spark: SparkSession | None = None) -> Column:
+        """The table, as a subquery: a literal would be written out for each of its uses whenever Spark describes a plan."""
+        rows = pa.table({"table": pa.array([self.table], pa.list_(pa.int64()))})
+        return (spark or SparkSession.active()).createDataFrame(rows).scalar()
 
 
 def cuckoo(found: list[int]) -> Lexicon:
@@ -100,35 +104,33 @@ def lexicon(docs: DataFrame, low: float = LOW, high: float = HIGH, text: str = "
     return cuckoo(found)
 
 
-def fingerprint_array(text: Column, words: Lexicon) -> Column:
-    """A hash of all terms, of those in the lexicon, and of those in each subset; null where there are none."""
-    table = words.column()
+def fingerprint_array(text: Column, words: Lexicon, table: Column) -> Column:
+    """A hash of all terms, of those in the lexicon, and of those in each subset; null where there are none. ``table`` is a
+    column that holds the lexicon's."""
     # one-element arrays give each step a name, so that it is evaluated once
     named = lambda c, f: F.transform(F.array(c), f)[0]
-    banded = lambda every: named(F.sort_array(F.filter(every, lambda t: words.holds(t, table))), lambda own: F.concat(F.array(_hash(every), _hash(own)), *_families(own)))
-    return named(F.sort_array(terms(text)), banded)
+    banded = lambda every, held: named(F.sort_array(F.filter(every, lambda t: words.holds(t, held))), lambda own: F.concat(F.array(_hash(every), _hash(own)), _drawn(own)))
+    return named(table, lambda held: named(F.sort_array(terms(text)), lambda every: banded(every, held)))
 
 
-def _families(own: Column) -> list[Column]:
+def _drawn(own: Column) -> Column:
     """The draws' hashes: the first draws by bits of the terms, the next by bits of the terms' hashes."""
-    out = []
-    for family in range(-(-DRAWS // DRAWS_A_HASH)):
-        draws = range(min(DRAWS_A_HASH, DRAWS - family * DRAWS_A_HASH))
-        drawn = own if family == 0 else F.sort_array(F.transform(own, lambda t: F.xxhash64(F.lit(family), t)))  # noqa: B023
-        out.append(F.transform(F.array(drawn), lambda d: F.concat(*[_draw(d, k) for k in draws]))[0])  # noqa: B023
-    return out
+    hashed = [F.sort_array(F.transform(own, lambda t: F.xxhash64(F.lit(family), t))) for family in range(1, -(-DRAWS // DRAWS_A_HASH))]  # noqa: B023
+    bits = F.array(*[F.lit(k * DRAW_BITS) for k in range(DRAWS_A_HASH)])
+    every = F.flatten(F.transform(F.array(own, *hashed), lambda drawn: F.flatten(F.transform(bits, lambda bit: _draw(drawn, bit)))))
+    return F.slice(every, 1, DRAWS * len(SHARES))
 
 
 def _hash(kept: Column) -> Column:
     return F.when(F.size(kept) > 0, F.xxhash64(kept))
 
 
-def _draw(own: Column, k: int) -> Column:
-    """Hashes of the sorted terms in the subsets of draw ``k``: a term is in those of its shares whose low bits of the draw's
-    are all clear. The largest subset is filtered first, the smaller ones lie within it."""
+def _draw(own: Column, bit: Column) -> Column:
+    """Hashes of the sorted terms in the subsets of the draw from ``bit`` on: a term is in those of its shares whose low bits
+    of the draw's are all clear. The largest subset is filtered first, the smaller ones lie within it."""
 
     def step(kept: Column, shares: tuple[int, ...]) -> Column:
-        clear = lambda t: F.shiftright(t, k * DRAW_BITS).bitwiseAND(F.lit((1 << shares[0]) - 1)) == 0
+        clear = lambda t: F.call_function("shiftright", t, bit).bitwiseAND(F.lit((1 << shares[0]) - 1)) == 0
         more = (lambda b: F.concat(F.array(_hash(b)), step(b, shares[1:]))) if shares[1:] else (lambda b: F.array(_hash(b)))
         return F.transform(F.array(F.filter(kept, clear)), more)[0]
 
@@ -159,11 +161,19 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(a == b, 1.0).otherwise(F.transform(F.array(state), best)[0]).cast("double")
 
 
+def _printed(docs: DataFrame, words: Lexicon, text: str, name: str) -> DataFrame:
+    """``docs`` with the fingerprint of ``text`` as ``name``. Spark's analyser takes no subquery in a higher-order function, so
+    the table is a column of its own first. It is used once: where the optimiser merges the two projections, the subquery
+    stands in its place; where it keeps them apart (for edited texts), a row holds a copy of the table between them, no further."""
+    held = fresh(docs.columns, "table")[0]
+    return docs.withColumn(held, words.column(docs.sparkSession)).withColumn(name, as_string(fingerprint_array(F.col(text), words, F.col(held)))).drop(held)
+
+
 def fingerprint(docs: DataFrame, words: Lexicon | None = None, text: str = "text") -> DataFrame:
     """``docs`` with ``fingerprint`` (an underscore more if taken). Null texts are empty; texts without terms have all subsets empty;
     equal texts have equal fingerprints, so repeated rows agree. Without ``words`` the lexicon is that of ``docs``."""
     words = lexicon(docs, text=text) if words is None else words
-    return docs.withColumn(fresh(docs.columns, "fingerprint")[0], as_string(fingerprint_array(F.col(text), words)))
+    return _printed(docs, words, text, fresh(docs.columns, "fingerprint")[0])
 
 
 def _ranged(docs: DataFrame) -> DataFrame:
@@ -200,14 +210,14 @@ def with_next(docs: DataFrame, words: Lexicon) -> DataFrame:
     rows. Ties go by text, null ids come last in an order of their own; a single row is its own next.
     """
     inside = Window.partitionBy("range").orderBy(F.col("doc_id").desc_nulls_last(), "text")
-    prints = as_string(fingerprint_array(F.col("text"), words))
     ranged = _ranged(docs).repartition("range")  # the one shuffle of texts, which both readers share: a rank would be limited below it
     ranged = ranged.withColumn("place", F.count(F.lit(1)).over(inside.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
-    rows = ranged.withColumn("fingerprint", prints).withColumns({"inner_text": F.lead("text").over(inside), "inner_print": F.lead("fingerprint").over(inside)})
+    rows = _printed(ranged, words, "text", "fingerprint").withColumns({"inner_text": F.lead("text").over(inside), "inner_print": F.lead("fingerprint").over(inside)})
     firsts = ranged.where(F.col("place") == 1).select("range", "text")
     links = _following(_ranged(docs.select("doc_id", "text")).select("range").distinct())
     # null-safe: an inferred filter below the shuffle would make it another one
-    heads = firsts.join(links, firsts["range"].eqNullSafe(links["range"])).select("before", F.struct("text", prints.alias("fingerprint")).alias("head"))
+    heads = firsts.join(links, firsts["range"].eqNullSafe(links["range"])).select("before", "text")
+    heads = _printed(heads, words, "text", "fingerprint").select("before", F.struct("text", "fingerprint").alias("head"))
     joined = rows.join(heads, (rows["range"] == heads["before"]) & rows["inner_text"].isNull(), "left")
     return joined.select("doc_id", "text", "fingerprint", F.coalesce("inner_text", "head.text").alias("next_text"), F.coalesce("inner_print", "head.fingerprint").alias("next_fingerprint"))
 
@@ -221,7 +231,7 @@ def edited(docs: DataFrame, words: Lexicon) -> DataFrame:
     half = F.floor(n / 2).cast("int")
     new = F.concat(F.substring(F.col("text"), F.lit(1), n - half), F.substring(F.col("next_text"), F.lit(1), half))
     both = with_next(docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")), words).withColumn("edited", new)
-    both = both.withColumn("edited_fingerprint", as_string(fingerprint_array(F.col("edited"), words)))
+    both = _printed(both, words, "edited", "edited_fingerprint")
     return both.select("doc_id", F.length("text").cast("long").alias("n_chars"), F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), "fingerprint", "edited_fingerprint", likeness(F.col("fingerprint"), F.col("edited_fingerprint")).alias("near_edited"), likeness(F.col("fingerprint"), F.col("next_fingerprint")).alias("near_next"))
 
 

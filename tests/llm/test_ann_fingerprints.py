@@ -267,3 +267,15 @@ def test_the_table_holds_its_terms_and_no_others(spark):
     df = spark.createDataFrame([(x,) for x in asked], "t long")
     got = {x["t"]: x["h"] for x in df.select("t", words.holds(F.col("t"), words.column()).alias("h")).collect()}
     assert all(h == (t in set(inside)) for t, h in got.items())
+
+
+def test_plans_do_not_write_out_the_lexicon(spark):
+    """Spark describes a plan again and again on the driver; a table in it took most of the driver's memory."""
+    docs = spark.createDataFrame([(i, f"w{i} w{i + 1} w{i + 2}") for i in range(6)], "doc_id long, text string")
+    own = sorted({spark_hash(f"w{i}") for i in range(2, 7)})
+    words = fp.cuckoo(sorted({*own, *(spark_hash(i) for i in range(20_000))}))
+    out = fp.edited(docs, words)
+    plan = out._jdf.queryExecution().toString()
+    assert len(plan) < 500_000 and not any(str(t) in plan for t in own)
+    got = {r["doc_id"]: r["fingerprint"] for r in out.collect()}
+    assert got == {i: brute_print(f"w{i} w{i + 1} w{i + 2}", words.terms) for i in range(6)}
